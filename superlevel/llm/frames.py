@@ -7,6 +7,7 @@ import uuid
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -60,7 +61,7 @@ def text_buffers(column: pa.ChunkedArray | pa.Array) -> tuple[np.ndarray, np.nda
 
 def slices(batch: pa.RecordBatch | pa.Table, column: str, most: int = 4_000_000):
     """Row ranges (start, stop) with at most ``most`` bytes of text each, or a single longer row."""
-    sizes = pa.compute.binary_length(batch.column(column)).to_numpy(zero_copy_only=False).astype(np.int64)
+    sizes = pc.binary_length(batch.column(column)).to_numpy(zero_copy_only=False).astype(np.int64)
     ends = np.cumsum(sizes)
     at = 0
     while at < len(sizes):

@@ -12,6 +12,7 @@ import re
 from collections.abc import Iterator
 
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 
 from superlevel.llm.frames import only, slices
@@ -98,7 +99,7 @@ def token_counts(docs: DataFrame, vocabulary: str, limit: int = 4096, id_col: st
             for s, e in slices(batch, "text", batch_bytes):
                 part = batch.slice(s, e - s)
                 n = counter.count(part.column("text").to_pylist())
-                size = pa.compute.binary_length(part.column("text")).cast(pa.int64())
+                size = pc.binary_length(part.column("text")).cast(pa.int64())
                 yield pa.RecordBatch.from_arrays([part.column("doc_id"), size, pa.array(n, pa.int64()), pa.array([x > limit for x in n], pa.bool_())], ["doc_id", "n_bytes", "n_tokens", "over_limit"])
 
     return only(docs, id_col, text_col).mapInArrow(run, "doc_id long, n_bytes long, n_tokens long, over_limit boolean")
