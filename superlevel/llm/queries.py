@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from superlevel.llm import bpe, exact, quality, suffix_tree, token_counts, urls
+from superlevel.llm import bpe, exact, quality, suffix_array, suffix_tree, token_counts, urls
 
 #: The allow and block rules of op3 (verdict, host, path): fixed values.
 URL_RULES = [("allow", "org", "/"), ("block", "example.org", "/es/"), ("block", "example.org", "/en/1"), ("allow", "com", "/fr/"), ("block", "com", "/de/")]
@@ -45,6 +45,10 @@ def op6_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return suffix_tree.remove_repeats(table(spark, sf_dir, "documents"), 35, with_text=False)
 
 
+def op7_suffix_array(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return suffix_array.remove_repeats(table(spark, sf_dir, "documents"), 50, with_text=False)
+
+
 def op8_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     return token_counts.token_counts(table(spark, sf_dir, "documents"), vocabulary("piece_bpe_32k.model"))
 
@@ -55,6 +59,7 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op3_url_filter": op3_url_filter,
     "op4_quality": op4_quality,
     "op6_substring_dedup": op6_substring_dedup,
+    "op7_suffix_array": op7_suffix_array,
     "op8_token_counts": op8_token_counts,
 }
 
