@@ -25,7 +25,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from superlevel.llm.frames import in_blocks, n_blocks, only, stash, text_buffers
+from superlevel.llm.frames import in_blocks, n_blocks, only, slices, text_buffers
 from superlevel.llm.words import WIDE, Words, covered, find_words, mix, packed, unpacked, windows
 
 PREFIX = 8
@@ -74,7 +74,7 @@ def group_bounds(cells: dict[int, int], most: int) -> list[int]:
     return bounds
 
 
-def repeats(docs: DataFrame, window: int = 35, block_mb: float = 8.0, group_suffixes: int = 2_000_000, wide: bool = False, finish=None, schema: str = "doc_id long, start long, stop long") -> DataFrame:
+def repeats(docs: DataFrame, window: int = 35, block_mb: float = 5.0, group_suffixes: int = 1_500_000, wide: bool = False, finish=None, schema: str = "doc_id long, start long, stop long") -> DataFrame:
     """What ``finish(table, words, cover)`` makes of each block: by default one row for each maximal run of covered words.
 
     ``docs`` has doc_id and text. A word is covered if a window over it also starts anywhere else, in the same text or another.
@@ -87,10 +87,11 @@ def repeats(docs: DataFrame, window: int = 35, block_mb: float = 8.0, group_suff
     def census(batches):
         total = np.zeros(2**CELL_BITS, np.int64)
         for batch in batches:
-            words = find_words(*text_buffers(batch.column("text")))
-            at, _ = windows(words, window)
-            prefix = windows(words, min(PREFIX, window), fitting=False)[1][at]
-            total += np.bincount((prefix >> np.uint64(64 - CELL_BITS)).astype(np.int64), minlength=2**CELL_BITS)
+            for s, e in slices(batch, "text"):
+                words = find_words(*text_buffers(batch.column("text").slice(s, e - s)))
+                at, _ = windows(words, window)
+                prefix = windows(words, min(PREFIX, window), fitting=False)[1][at]
+                total += np.bincount((prefix >> np.uint64(64 - CELL_BITS)).astype(np.int64), minlength=2**CELL_BITS)
         cells = np.flatnonzero(total)
         yield pa.RecordBatch.from_arrays([pa.array(cells, pa.int32()), pa.array(total[cells], pa.int64())], ["cell", "n"])
 
