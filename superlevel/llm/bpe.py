@@ -78,11 +78,17 @@ class WordBpe:
         """Words of a chunk without white space, in the tokenizer's form; special tokens as their ids."""
         if self.special_pattern is not None and "<|" in chunk and (found := self.special_pattern.search(chunk)):
             return [*self.split(chunk[: found.start()]), self.special[found[0]], *self.split(chunk[found.end() :])]
+        if chunk.isalpha() and chunk.isascii():
+            return [chunk.lower()]
         if not chunk.isascii():
             chunk = unicodedata.normalize("NFC", chunk)
             chunk = "".join(map(str.lower, chunk)) if "Σ" in chunk else chunk.lower()
         else:
             chunk = chunk.lower()
+        if chunk.isalpha():  # the letters of str.isalpha() are the pattern's
+            return [chunk]
+        if chunk and chunk[-1] in ".,;:!?" and chunk[:-1].isalpha():
+            return [chunk[:-1], chunk[-1]]
         return self.words.findall(chunk)
 
     def encode_words(self, words: list[str]) -> list[list[int]]:
@@ -164,13 +170,13 @@ class WordBpe:
         parts = [self.split(c) for c in chunks]
         distinct = list({w for p in parts for w in p if isinstance(w, str)})
         ids = dict(zip(distinct, self.encode_words(distinct), strict=True))
-        return [[i for w in p for i in ([w] if isinstance(w, int) else ids[w])] for p in parts]
+        return [ids[p[0]] if len(p) == 1 and isinstance(p[0], str) else [i for w in p for i in ([w] if isinstance(w, int) else ids[w])] for p in parts]
 
 
 class ChunkTable:
     """Encodes texts; ``render`` makes what is kept of each distinct chunk from its ids."""
 
-    def __init__(self, bpe: WordBpe, render: Callable[[list[int]], object], most_words: int = 300_000):
+    def __init__(self, bpe: WordBpe, render: Callable[[list[int]], object], most_words: int = 600_000):
         self.bpe, self.render, self.most_words = bpe, render, most_words
         self.known: dict[str, object] = {}
 

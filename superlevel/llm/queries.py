@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from superlevel.llm import bpe, exact, minhash, quality, suffix_array, suffix_tree, token_counts, urls
+from superlevel.llm import bpe, exact, minhash, packing, quality, suffix_array, suffix_tree, token_counts, urls
 
 #: The allow and block rules of op3 (verdict, host, path): fixed values.
 URL_RULES = [("allow", "org", "/"), ("block", "example.org", "/es/"), ("block", "example.org", "/en/1"), ("allow", "com", "/fr/"), ("block", "com", "/de/")]
@@ -41,6 +41,10 @@ def op4_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality.judge(table(spark, sf_dir, "documents").select("doc_id", "text")).select("doc_id", "q.*")
 
 
+def op5_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return packing.pack(table(spark, sf_dir, "documents"), vocabulary("word_bpe_49k.json"), 4096, 1)
+
+
 def op6_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return suffix_tree.remove_repeats(table(spark, sf_dir, "documents"), 35, with_text=False)
 
@@ -62,6 +66,7 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op2_exact_dedup": op2_exact_dedup,
     "op3_url_filter": op3_url_filter,
     "op4_quality": op4_quality,
+    "op5_packing": op5_packing,
     "op6_substring_dedup": op6_substring_dedup,
     "op7_suffix_array": op7_suffix_array,
     "op8_token_counts": op8_token_counts,
