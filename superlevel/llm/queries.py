@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from superlevel.llm import bpe, exact, minhash, packing, quality, suffix_array, suffix_tree, token_counts, urls
+from superlevel.llm import bpe, exact, minhash, packing, ppm, quality, suffix_array, suffix_tree, token_counts, urls
 
 #: The allow and block rules of op3 (verdict, host, path): fixed values.
 URL_RULES = [("allow", "org", "/"), ("block", "example.org", "/es/"), ("block", "example.org", "/en/1"), ("allow", "com", "/fr/"), ("block", "com", "/de/")]
@@ -57,6 +57,10 @@ def op8_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     return token_counts.token_counts(table(spark, sf_dir, "documents"), vocabulary("piece_bpe_32k.model"))
 
 
+def op9_lm_scores(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return ppm.score(table(spark, sf_dir, "documents"))
+
+
 def op10_near_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:
     return minhash.near_duplicates(table(spark, sf_dir, "documents"), shingle=4, percent=80)
 
@@ -70,6 +74,7 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op6_substring_dedup": op6_substring_dedup,
     "op7_suffix_array": op7_suffix_array,
     "op8_token_counts": op8_token_counts,
+    "op9_lm_scores": op9_lm_scores,
     "op10_near_duplicates": op10_near_duplicates,
 }
 
