@@ -47,7 +47,8 @@ def exact_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
             .withColumn("_next", F.monotonically_increasing_id())
         )
         cells = stash(cells, "radix-cells")
-        met = digit.join(cells.withColumnsRenamed({"_group": "_g", "_digit": "_d", "_ended": "_e"}), (F.col("_group") == F.col("_g")) & (F.col("_digit") == F.col("_d")) & (F.col("_ended") == F.col("_e")), "left")
+        named = cells.withColumnsRenamed({"_group": "_g", "_digit": "_d", "_ended": "_e"}).hint("merge")  # the cells grow with the table
+        met = digit.join(named, (F.col("_group") == F.col("_g")) & (F.col("_digit") == F.col("_d")) & (F.col("_ended") == F.col("_e")), "left")
         alone = F.col("_size").isNull()
         met = stash_open(met, alone, done, carry)
         if met is None:
