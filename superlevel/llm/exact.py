@@ -11,7 +11,7 @@ to the shared folder.
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from superlevel.llm.frames import stash
@@ -23,11 +23,11 @@ FIRST, WIDER = 64, 8
 def exact_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", carry: list[str] | None = None, most_levels: int = 64) -> DataFrame:
     """Each row with keep_id (largest id of the rows with an equal text), group_size, kept and text_sha256.
 
-    Returns the id (as ``doc_id``), these four, and the columns named in ``carry`` under their own names. A null text
-    counts as empty. Rows may repeat an id, or have none: then one row of those with the largest id stays, whichever,
+    Returns the id (as ``doc_id``), these four, and the columns named in ``carry`` under their own names (where one clashes, the
+    result's own column stays). A null text counts as empty and is carried as null. Rows may repeat an id, or have none: then one row of those with the largest id stays, whichever,
     and null ids count as the smallest. An empty table gives an empty result.
     """
-    carry = list(carry or [])
+    carry = [c for c in (carry or []) if c not in ("doc_id", "keep_id", "group_size", "kept", "text_sha256")]
     text = F.coalesce(F.col(text_col), F.lit(""))
     state = docs.select(
         F.col(id_col).cast("long").alias("_id"),
@@ -35,7 +35,7 @@ def exact_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
         text.cast("binary").alias("_text"),
         F.sha2(text.cast("binary"), 256).alias("_sha"),
         F.lit(0).cast("long").alias("_group"),
-        *[F.struct(F.col(c)).alias(f"_carry{i}") for i, c in enumerate(carry)],
+        *[(F.col(f"`{c}`").isNull() if c == text_col else F.col(f"`{c}`")).alias(f"_carry{i}") for i, c in enumerate(carry)],
     )
     done, begin, end = [], 0, FIRST
     for _ in range(most_levels):
@@ -50,9 +50,7 @@ def exact_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
         named = cells.withColumnsRenamed({"_group": "_g", "_digit": "_d", "_ended": "_e"}).hint("merge")  # the cells grow with the table
         met = digit.join(named, (F.col("_group") == F.col("_g")) & (F.col("_digit") == F.col("_d")) & (F.col("_ended") == F.col("_e")), "left")
         alone = F.col("_size").isNull()
-        met = stash_open(met, alone, done, carry)
-        if met is None:
-            break
+        met = settle(met, alone, done, carry, text_col)
         state, begin, end = met, end, end * WIDER
         if not state.take(1):
             break
@@ -64,10 +62,10 @@ def exact_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
     return out
 
 
-def stash_open(met: DataFrame, alone, done: list[DataFrame], carry: list[str]) -> DataFrame | None:
-    """Write a level's rows once, in two parts: the decided ones go to ``done``, the others are returned."""
+def settle(met: DataFrame, alone: Column, done: list[DataFrame], carry: list[str], text_col: str) -> DataFrame:
+    """A level's decided rows go to ``done``; the others are written and returned."""
     decided = alone | F.col("_ended")
-    kept = [F.col(f"_carry{i}.{c}").alias(c) if "." not in c and "`" not in c else F.col(f"_carry{i}")[c].alias(c) for i, c in enumerate(carry)]
+    kept = [(F.when(~F.col(f"_carry{i}"), F.col("_text").cast("string")) if c == text_col else F.col(f"_carry{i}")).alias(c) for i, c in enumerate(carry)]
     result = [
         F.col("_id").alias("doc_id"),
         F.when(alone, F.col("_id")).otherwise(F.col("_keep")).alias("keep_id"),

@@ -32,12 +32,13 @@ RULES: list[tuple[str, str, str]] = [
 
 
 def measures(docs: DataFrame, text_col: str = "text") -> DataFrame:
-    """Adds the base measures and those of the rules as a struct ``m``; all other columns stay.
+    """The input's rows as a struct ``row`` and the base measures and those of the rules as a struct ``m``.
 
     Words in repeated 3-word windows: windows are sorted by hash within the document, neighbours with the same words mark their positions, and the
     three words of every marked window are counted once. This is done only where the windows' hashes aren't all distinct.
     """
-    text = F.coalesce(F.col(text_col), F.lit(""))
+    docs = docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("row"), F.coalesce(F.col(text_col), F.lit("")).alias("_text"))
+    text = F.col("_text")
     step = docs.withColumn("_words", F.array_remove(F.split(text, SPACES), ""))
     step = step.withColumn("_n", F.size("_words")).withColumn("_lines", F.filter(F.split(text, "\n"), lambda x: x.rlike("[^\\x20\\x09-\\x0D]")))
     step = step.withColumn("_hashes", F.when(F.col("_n") >= 4, F.transform(F.slice("_words", 1, F.col("_n") - 2), lambda x, i: F.xxhash64(x, F.get("_words", i + 1), F.get("_words", i + 2)))))
@@ -69,7 +70,7 @@ def measures(docs: DataFrame, text_col: str = "text") -> DataFrame:
         F.regexp_count(whole, F.lit("!")).cast("long").alias("n_bangs"),
         F.size(F.array_distinct("_words")).cast("long").alias("n_distinct"),
     )
-    return step.withColumn("m", m).drop("_words", "_n", "_lines", "_hashes", "_order", "_at")
+    return step.select("row", F.explode(F.array(m)).alias("m"))  # a generator: a filter above can't pull the measures' expressions into itself
 
 
 def votes(rules: list[tuple[str, str, str]]) -> Column:
@@ -131,7 +132,7 @@ def fit(patterns: DataFrame, rules: int, prior: float = 0.85, rounds: int = 12,
 def judge(docs: DataFrame, text_col: str = "text", rules: list[tuple[str, str, str]] | None = None, threshold: float = 0.5, prior: float = 0.85) -> DataFrame:
     """Adds n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, base_failed, p_good and kept as a struct ``q``.
 
-    All columns and rows of ``docs`` stay as they are. A null or empty text has no words and fails the base. base_failed: fewer than 50
+    All columns and rows of ``docs`` stay as they are (but a column ``q``, which gives way). A null or empty text has no words and fails the base. base_failed: fewer than 50
     words, or more than half of the words in 3-word windows that occur twice. kept: base not failed and p_good at the threshold or above.
     An empty table gives an empty result.
     """
@@ -143,4 +144,4 @@ def judge(docs: DataFrame, text_col: str = "text", rules: list[tuple[str, str, s
     p = F.lit(1.0) / (F.lit(1.0) + F.exp(-log_odds("v", prior, shares)))
     names = ["n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words"]
     q = F.struct(*[F.col(f"m.{x}").alias(x) for x in names], failed.alias("base_failed"), p.alias("p_good"), (~failed & (p >= threshold)).alias("kept"))
-    return judged.withColumn("q", q).drop("m", "v")
+    return judged.select(*[F.col("row")[c].alias(c) for c in docs.columns if c != "q"], q.alias("q"))
