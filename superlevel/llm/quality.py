@@ -31,19 +31,19 @@ RULES: list[tuple[str, str, str]] = [
 ]
 
 
-def measures(docs: DataFrame, text_col: str = "text") -> DataFrame:
-    """The input's rows as a struct ``row`` and the base measures and those of the rules as a struct ``m``.
+def measures(docs: DataFrame, text_col: str = "text", keep: list[str] | None = None) -> DataFrame:
+    """The input's rows (of the columns in ``keep``) as a struct ``row`` and the base measures and those of the rules as a struct ``m``.
 
     Words in repeated 3-word windows: windows are sorted by hash within the document, neighbours with the same words mark their positions, and the
     three words of every marked window are counted once. This is done only where the windows' hashes aren't all distinct.
     """
-    docs = docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("row"), F.coalesce(F.col(text_col), F.lit("")).alias("_text"))
+    docs = docs.select(F.struct(*[F.col(f"`{c}`") for c in (docs.columns if keep is None else keep)]).alias("row"), F.coalesce(F.col(text_col), F.lit("")).alias("_text"))
     text = F.col("_text")
     step = docs.withColumn("_words", F.array_remove(F.split(text, SPACES), ""))
     step = step.withColumn("_n", F.size("_words")).withColumn("_lines", F.filter(F.split(text, "\n"), lambda x: x.rlike("[^\\x20\\x09-\\x0D]")))
     step = step.withColumn("_hashes", F.when(F.col("_n") >= 4, F.transform(F.slice("_words", 1, F.col("_n") - 2), lambda x, i: F.xxhash64(x, F.get("_words", i + 1), F.get("_words", i + 2)))))
     some = F.size(F.array_distinct("_hashes")) < F.size("_hashes")
-    ordered = F.array_sort(F.transform("_hashes", lambda h, i: F.struct(h.alias("h"), i.alias("i"))))
+    ordered = F.sort_array(F.transform("_hashes", lambda h, i: F.struct(h.alias("h"), i.alias("i"))))
     step = step.withColumn("_order", F.when(some, ordered))
 
     def same(x: Column, y: Column) -> Column:
@@ -129,19 +129,20 @@ def fit(patterns: DataFrame, rules: int, prior: float = 0.85, rounds: int = 12,
     return shares
 
 
-def judge(docs: DataFrame, text_col: str = "text", rules: list[tuple[str, str, str]] | None = None, threshold: float = 0.5, prior: float = 0.85) -> DataFrame:
+def judge(docs: DataFrame, text_col: str = "text", rules: list[tuple[str, str, str]] | None = None, threshold: float = 0.5, prior: float = 0.85, keep: list[str] | None = None) -> DataFrame:
     """Adds n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, base_failed, p_good and kept as a struct ``q``.
 
-    All columns and rows of ``docs`` stay as they are (but a column ``q``, which gives way). A null or empty text has no words and fails the base. base_failed: fewer than 50
+    All columns (or those in ``keep``) and rows of ``docs`` stay as they are (but a column ``q``, which gives way). The measures are written once, with what is kept. A null or empty text has no words and fails the base. base_failed: fewer than 50
     words, or more than half of the words in 3-word windows that occur twice. kept: base not failed and p_good at the threshold or above.
     An empty table gives an empty result.
     """
     rules = rules or RULES
-    judged = measures(docs, text_col).withColumn("v", votes(rules))
+    keep = [c for c in (docs.columns if keep is None else keep) if c != "q"]
+    judged = stash(measures(docs, text_col, keep), "measures").withColumn("v", votes(rules))
     patterns = stash(judged.groupBy("v").agg(F.count(F.lit(1)).alias("n")).coalesce(1), "votes")
     shares = fit(patterns, len(rules), prior)
     failed = (F.col("m.n_words") < 50) | (100 * F.col("m.n_repeat_words") > 50 * F.col("m.n_words"))
     p = F.lit(1.0) / (F.lit(1.0) + F.exp(-log_odds("v", prior, shares)))
     names = ["n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words"]
     q = F.struct(*[F.col(f"m.{x}").alias(x) for x in names], failed.alias("base_failed"), p.alias("p_good"), (~failed & (p >= threshold)).alias("kept"))
-    return judged.select(*[F.col("row")[c].alias(c) for c in docs.columns if c != "q"], q.alias("q"))
+    return judged.select(*[F.col("row")[c].alias(c) for c in keep], q.alias("q"))

@@ -38,7 +38,7 @@ def op3_url_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op4_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return quality.judge(table(spark, sf_dir, "documents").select("doc_id", "text")).select("doc_id", "q.*")
+    return quality.judge(table(spark, sf_dir, "documents"), keep=["doc_id"]).select("doc_id", "q.*")
 
 
 def op5_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
