@@ -23,7 +23,7 @@ RULES: list[tuple[str, str, str]] = [
     ("symbols", "n_symbols * 10 > n_words * 3", "false"),
     ("symbol_share", "n_symbols * 100 > word_chars * 6", "false"),
     ("repeats", "n_repeat_words * 100 > n_words * 40", "false"),
-    ("lines", "n_dup_lines * 100 > n_lines * 30", "false"),
+    ("lines", "n_dup_lines >= 5 and n_dup_lines * 100 > n_lines * 30", "false"),
     ("word_length", "word_chars > n_words * 14 or word_chars < n_words * 2", "word_chars between n_words * 3 and n_words * 10"),
     ("capitals", "n_upper * 100 > word_chars * 30", "false"),
     ("shouting", "n_bangs * 10 > n_words", "false"),
