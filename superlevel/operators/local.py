@@ -62,7 +62,7 @@ def tree_of(rows: pd.DataFrame) -> tuple[kernel.Tree, kernel.Values]:
 
 def local_trees(active: DataFrame, field: Field) -> DataFrame:
     """Triplets of each block's own tree, with each vertex's component (its deepest vertex in the block)."""
-    cells = active.select("block", "vid", F.col("f").cast("double").alias("f"))
+    cells = active.select(F.col("block").alias("block"), F.col("vid").alias("vid"), F.col("f").cast("double").alias("f"))
     if field.edges is None:
         deltas = field.deltas()
 

@@ -117,7 +117,7 @@ ORACLE: dict[str, str] = {
     "subhalos": w(CELLS, act(), E3, BRANCH, reach(), HALOS) + "SELECT halo, u AS branch, birth, death FROM b JOIN lab ON lab.vid = b.u JOIN h ON h.halo = lab.root WHERE death IS NOT NULL AND peak > 4",
     "simplified": BRANCHES + "SELECT u, birth, s, death FROM b WHERE death IS NULL OR birth - death >= 2",
     "prominence": BRANCHES + "SELECT u, birth, death, birth - coalesce(death, 3.0) AS prominence FROM b",
-    "nesting": w(CELLS, act(), E3, BRANCH, "nest(u, parent, at, depth) AS (SELECT u, coalesce(v, u), u, 0 FROM b UNION ALL SELECT n.u, n.parent, b.v, n.depth + 1 FROM nest n JOIN b ON b.u = n.at WHERE b.v IS NOT NULL)") + "SELECT n.u, n.parent, n.at AS top, n.depth::BIGINT AS depth FROM nest n JOIN b ON b.u = n.at WHERE b.v IS NULL",
+    "nesting": w(CELLS, act(), E3, BRANCH, "nest(u, parent, node, depth) AS (SELECT u, coalesce(v, u), u, 0 FROM b UNION ALL SELECT n.u, n.parent, b.v, n.depth + 1 FROM nest n JOIN b ON b.u = n.node WHERE b.v IS NOT NULL)") + "SELECT n.u, n.parent, n.node AS top, n.depth::BIGINT AS depth FROM nest n JOIN b ON b.u = n.node WHERE b.v IS NULL",
     "top_halos": WITH_HALOS + "SELECT halo, n, mass FROM h ORDER BY mass DESC, halo LIMIT 20",
     "mass_histogram": WITH_HALOS + "SELECT mass // 10000000 AS bin, count(*) AS n, sum(mass)::BIGINT AS mass FROM h GROUP BY 1",
     "mass_rollup": LABELLED + f"""
