@@ -12,11 +12,13 @@ looked up. The table of known words is emptied when it reaches ``most_words``, w
 
 from __future__ import annotations
 
+import gc
 import hashlib
 import heapq
 import json
 import unicodedata
 from collections.abc import Callable, Iterator
+from contextlib import contextmanager
 
 import numpy as np
 import pyarrow as pa
@@ -78,8 +80,6 @@ class WordBpe:
         """Words of a chunk without white space, in the tokenizer's form; special tokens as their ids."""
         if self.special_pattern is not None and "<|" in chunk and (found := self.special_pattern.search(chunk)):
             return [*self.split(chunk[: found.start()]), self.special[found[0]], *self.split(chunk[found.end() :])]
-        if chunk.isalpha() and chunk.isascii():
-            return [chunk.lower()]
         if not chunk.isascii():
             chunk = unicodedata.normalize("NFC", chunk)
             chunk = "".join(map(str.lower, chunk)) if "Σ" in chunk else chunk.lower()
@@ -167,10 +167,20 @@ class WordBpe:
 
     def encode_chunks(self, chunks: list[str]) -> list[list[int]]:
         """Ids of each chunk without white space."""
-        parts = [self.split(c) for c in chunks]
-        distinct = list({w for p in parts for w in p if isinstance(w, str)})
+        parts: list[str | list[str | int]] = []
+        words: set[str] = set()
+        for c in chunks:
+            if c.isalpha() and c.isascii():
+                p = c.lower()
+                words.add(p)
+            else:
+                p = self.split(c)
+                words.update(p)
+            parts.append(p)
+        distinct = [w for w in words if isinstance(w, str)]
         ids = dict(zip(distinct, self.encode_words(distinct), strict=True))
-        return [ids[p[0]] if len(p) == 1 and isinstance(p[0], str) else [i for w in p for i in ([w] if isinstance(w, int) else ids[w])] for p in parts]
+        ids |= {i: [i] for i in self.special.values()}
+        return [ids[p] if type(p) is str else [i for w in p for i in ids[w]] for p in parts]
 
 
 class ChunkTable:
@@ -182,23 +192,40 @@ class ChunkTable:
 
     @staticmethod
     def chunks(text: str) -> list[str]:
-        out = text.split()
-        if any(c in text for c in ODD_SPACES):
-            out = regex.findall(r"\S+", text)
-        return out
+        return regex.findall(r"\S+", text) if any(c in text for c in ODD_SPACES) else text.split()
 
     def encode(self, texts: list[str]) -> Iterator[list[object]]:
-        """For each text, what is kept of its chunks, in order."""
-        cut = [self.chunks(t) for t in texts]
-        if len(self.known) > self.most_words:
-            self.known.clear()
+        """For each text, what is kept of its chunks, in order. Texts are cut twice, so that only distinct chunks are held at once."""
+        new: set[str] = set()
+        for t in texts:
+            new.update(self.chunks(t))
         known = self.known
-        new = list({c for chunks in cut for c in chunks} - known.keys())
-        for s in range(0, len(new), 200_000):
-            part = new[s : s + 200_000]
+        if len(known) + len(new) > self.most_words:
+            known.clear()
+        fresh = list(new - known.keys())
+        del new
+        for s in range(0, len(fresh), 300_000):
+            part = fresh[s : s + 300_000]
             known.update(zip(part, map(self.render, self.bpe.encode_chunks(part)), strict=True))
-        for chunks in cut:
-            yield list(map(known.__getitem__, chunks))
+        for t in texts:
+            yield list(map(known.__getitem__, self.chunks(t)))
+
+
+@contextmanager
+def without_collector() -> Iterator[None]:
+    """Tables of many small lists have no cycles; searching them for some again and again takes a third of the time."""
+    gc.disable()
+    try:
+        yield
+    finally:
+        gc.enable()
+
+
+def pieces(batches: Iterator[pa.RecordBatch], most: int = 16_000_000) -> Iterator[pa.RecordBatch]:
+    """Batches of at most about ``most`` bytes of text."""
+    for batch in batches:
+        for s, e in slices(batch, "text", most):
+            yield batch.slice(s, e - s)
 
 
 def encode_decode(docs: DataFrame, vocabulary: str, id_col: str = "doc_id", text_col: str = "text", with_ids: bool = False) -> DataFrame:
@@ -213,9 +240,8 @@ def encode_decode(docs: DataFrame, vocabulary: str, id_col: str = "doc_id", text
         bpe = WordBpe(vocabulary)
         strings = bpe.strings
         table = ChunkTable(bpe, lambda ids: (len(ids), " ".join(map(str, ids)), " ".join([strings[i] for i in ids])))
-        for batch in batches:
-            for s, e in slices(batch, "text"):
-                part = batch.slice(s, e - s)
+        for part in pieces(batches):
+            with without_collector():
                 out: list[list] = [[], [], [], [], []]
                 for found in table.encode(part.column("text").to_pylist()):
                     ids = " ".join([x[1] for x in found])

@@ -20,8 +20,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from superlevel.llm.bpe import ChunkTable, WordBpe
-from superlevel.llm.frames import only, slices, stash
+from superlevel.llm.bpe import ChunkTable, WordBpe, pieces, without_collector
+from superlevel.llm.frames import only, stash
 
 Bins = list[list[int]]
 
@@ -161,9 +161,8 @@ def token_pieces(docs: DataFrame, vocabulary: str, size: int, end_id: int, id_co
     def run(batches):
         table = ChunkTable(WordBpe(vocabulary), lambda ids: array("I", ids).tobytes())
         end = array("I", [end_id]).tobytes()
-        for batch in batches:
-            for s, e in slices(batch, "text"):
-                part = batch.slice(s, e - s)
+        for part in pieces(batches):
+            with without_collector():
                 rows: list[tuple] = []
                 for doc_id, found in zip(part.column("doc_id").to_pylist(), table.encode(part.column("text").to_pylist()), strict=True):
                     raw = b"".join(found) + end
