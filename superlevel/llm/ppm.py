@@ -125,6 +125,25 @@ def in_training(ids: list[int | None], folds: int, fold: int) -> np.ndarray:
     return np.array([zlib.crc32(b"" if i is None else b"%d" % i) % folds != fold for i in ids], bool)
 
 
+def trigram_counts(texts: DataFrame, folds: int, fold: int) -> DataFrame:
+    """(cell, n): how often each byte follows each two in training texts; cell -1: the training texts themselves."""
+
+    def count(batches):
+        total = np.zeros(1 << 24, np.int64)
+        learned = 0
+        for batch in batches:
+            train = in_training(batch.column("doc_id").to_pylist(), folds, fold)
+            learned += int(train.sum())
+            for s, e in slices(batch, "text", 2_000_000):
+                part = batch.column("text").slice(s, e - s).filter(pa.array(train[s:e]))
+                cells, n = np.unique(trigrams(*text_buffers(part))[0], return_counts=True)
+                total[cells] += n
+        cells = np.flatnonzero(total)
+        yield pa.RecordBatch.from_arrays([pa.array(np.append(cells, -1), pa.int32()), pa.array(np.append(total[cells], learned), pa.int64())], ["cell", "n"])
+
+    return texts.mapInArrow(count, "cell int, n long").groupBy("cell").agg(F.sum("n").alias("n"))
+
+
 def score(docs: DataFrame, folds: int = 7, fold: int = 2, id_col: str = "doc_id", text_col: str = "text", block_mb: float = 6.0) -> DataFrame:
     """doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score, n_bytes of every row.
 
@@ -150,59 +169,28 @@ def score(docs: DataFrame, folds: int = 7, fold: int = 2, id_col: str = "doc_id"
         train = in_training(table.column("doc_id").to_pylist(), folds, fold)
         words, names, which, order, cuts = distinct_words(table)
         counts = np.bincount(which[np.repeat(train, words.counts)], minlength=len(names)).astype(np.uint32)
-        rows = [(0, p, int(e - s), packed(names[order[s:e]], counts[order[s:e]])) for p, (s, e) in enumerate(zip(cuts[:-1], cuts[1:], strict=True)) if e > s]
-        learned = np.flatnonzero(train)
-        cells = np.zeros(1 << 24, np.int32)
-        for at in range(0, len(learned), 512):
-            some = table.column("text").take(pa.array(learned[at : at + 512]))
-            found, n = np.unique(trigrams(*text_buffers(some))[0], return_counts=True)
-            cells[found] += n.astype(np.int32)
-        found = np.flatnonzero(cells)
-        part = found >> 8 & (PIECES - 1)
-        for p in range(PIECES):
-            own = found[part == p]
-            if len(own):
-                rows.append((1, p, len(own), packed(own.astype(np.int32), cells[own])))
-        rows.append((2, 0, 1, packed(np.array([int(train.sum())]))))
-        return pa.table([pa.array([block] * len(rows), pa.int32()), *[pa.array([r[k] for r in rows], t) for k, t in enumerate((pa.int32(), pa.int32(), pa.int64(), pa.binary()))]], names=["block", "kind", "part", "n", "packed"])
+        rows = [(p, int(e - s), packed(names[order[s:e]], counts[order[s:e]])) for p, (s, e) in enumerate(zip(cuts[:-1], cuts[1:], strict=True)) if e > s]
+        return pa.table([pa.array([block] * len(rows), pa.int32()), *[pa.array([r[k] for r in rows], t) for k, t in enumerate((pa.int32(), pa.int64(), pa.binary()))]], names=["block", "part", "n", "packed"])
 
     def add(table: pa.Table) -> pa.Table:
-        kind, part = table.column("kind")[0].as_py(), table.column("part")[0].as_py()
-        sizes, raws = table.column("n").to_pylist(), [p.as_buffer() for p in table.column("packed")]
-        blocks_of = table.column("block").to_pylist()
-        if kind == 0:
-            lists = [unpacked(p, n, np.uint64, np.uint32) for p, n in zip(raws, sizes, strict=True)]
-            names, which = np.unique(np.concatenate([x[0] for x in lists]), return_inverse=True)
-            totals = np.bincount(which, weights=np.concatenate([x[1] for x in lists]), minlength=len(names)).astype(np.int64)
-            back, cuts = totals[which], np.cumsum([0, *sizes])
-            rows = [(b, 0, part, n, 0, 0, packed(back[s:e])) for b, n, s, e in zip(blocks_of, sizes, cuts[:-1], cuts[1:], strict=True)]
-            rows.append((-1, 2, part, 0, int(totals.sum()), int((totals > 0).sum()), b""))
-        elif kind == 1:
-            total = np.zeros(1 << 24, np.int64)
-            for p, n in zip(raws, sizes, strict=True):
-                cells, counts = unpacked(p, n, np.int32, np.int32)
-                total[cells] += counts
-            cells = np.flatnonzero(total)
-            rows = [(-1, 1, part, len(cells), 0, 0, packed(cells.astype(np.int32), total[cells]))]
-        else:
-            rows = [(-1, 3, 0, 0, sum(int(unpacked(p, 1, np.int64)[0][0]) for p in raws), 0, b"")]
-        types = (pa.int32(), pa.int32(), pa.int32(), pa.int64(), pa.int64(), pa.int64(), pa.binary())
-        return pa.table([pa.array([r[k] for r in rows], t) for k, t in enumerate(types)], names=["block", "kind", "part", "n", "total", "distinct", "packed"])
-
-    told = dealt.groupBy("block").applyInArrow(learn, "block int, kind int, part int, n long, packed binary")
-    sums = stash(told.groupBy("kind", "part").applyInArrow(add, "block int, kind int, part int, n long, total long, distinct long, packed binary"), "counts")
-    tokens, vocabulary, documents = 0, 0, 0
-    for kind, total, distinct in sums.where("kind >= 2").groupBy("kind").agg(F.sum("total"), F.sum("distinct")).collect():
-        if kind == 2:
-            tokens, vocabulary = total, distinct
-        else:
-            documents = total
-    ends = documents  # each training text's end
+        part, sizes, blocks_of = table.column("part")[0].as_py(), table.column("n").to_pylist(), table.column("block").to_pylist()
+        lists = [unpacked(p.as_buffer(), n, np.uint64, np.uint32) for p, n in zip(table.column("packed"), sizes, strict=True)]
+        names, which = np.unique(np.concatenate([x[0] for x in lists]), return_inverse=True)
+        totals = np.bincount(which, weights=np.concatenate([x[1] for x in lists]), minlength=len(names)).astype(np.int64)
+        back, cuts = totals[which], np.cumsum([0, *sizes])
+        rows = [(b, part, n, 0, 0, packed(back[s:e])) for b, n, s, e in zip(blocks_of, sizes, cuts[:-1], cuts[1:], strict=True)]
+        rows.append((-1, part, 0, int(totals.sum()), int((totals > 0).sum()), b""))
+        types = (pa.int32(), pa.int32(), pa.int64(), pa.int64(), pa.int64(), pa.binary())
+        return pa.table([pa.array([r[k] for r in rows], t) for k, t in enumerate(types)], names=["block", "part", "n", "total", "distinct", "packed"])
+
+    told = dealt.groupBy("block").applyInArrow(learn, "block int, part int, n long, packed binary")
+    sums = stash(told.groupBy("part").applyInArrow(add, "block int, part int, n long, total long, distinct long, packed binary"), "counts")
+    tokens, vocabulary = sums.where("block < 0").agg(F.coalesce(F.sum("total"), F.lit(0)), F.coalesce(F.sum("distinct"), F.lit(0))).first()
+    found = trigram_counts(texts, folds, fold).toPandas()  # at most 256**3 rows, whatever the corpus
+    trained = found["cell"] >= 0
+    ends = int(found["n"][~trained].sum())  # each training text has one end
     tokens, vocabulary = tokens + ends, vocabulary + (ends > 0)
-    gathered = [unpacked(r.packed, r.n, np.int32, np.int64) for r in sums.where("kind = 1").select("n", "packed").collect()]  # at most 256**3 counts
-    cells, counts = (np.concatenate([g[k] for g in gathered]) if gathered else np.zeros(0, np.int64) for k in range(2))
-    order = np.argsort(cells)
-    model = docs.sparkSession.sparkContext.broadcast(log_table(cells[order].astype(np.int64), counts[order]))
+    model = docs.sparkSession.sparkContext.broadcast(log_table(found["cell"][trained].to_numpy(np.int64), found["n"][trained].to_numpy(np.int64)))
 
     def rate(table: pa.Table, answers: pa.Table) -> pa.Table:
         words, names, which, order, cuts = distinct_words(table)
@@ -227,9 +215,6 @@ def score(docs: DataFrame, folds: int = 7, fold: int = 2, id_col: str = "doc_id"
             names=["doc_id", "held_out", "n_tokens", "n_known", "train_tokens", "base_score", "score", "n_bytes"],
         )
 
-    answers = sums.where("kind = 0").select("block", "part", "n", "packed")
+    answers = sums.where("block >= 0").select("block", "part", "n", "packed")
     return dealt.groupBy("block").cogroup(answers.groupBy("block")).applyInArrow(rate, "doc_id long, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double, n_bytes long")
 
-
-#: Groups that the trigram counts are added up in.
-PIECES = 16
