@@ -40,12 +40,12 @@ def tracks(events: DataFrame, rho: float) -> DataFrame:
 def cell_counts(events: DataFrame, width: str = "1 day", slide: str | None = None, late: str = "2 hours") -> DataFrame:
     """Streaming: (window, user, hour, n) of each tumbling or sliding window, once it is closed. Rows later than ``late`` are dropped."""
     w = F.window("ts", width, slide) if slide else F.window("ts", width)
-    return events.withWatermark("ts", late).groupBy(w.alias("w"), (F.col("user_id") % 50).alias("user"), F.hour("ts").alias("hour")).agg(F.count(F.lit(1)).alias("n"))
+    return events.withColumn("ts", F.col("ts").cast("timestamp")).withWatermark("ts", late).groupBy(w.alias("w"), (F.col("user_id") % 50).alias("user"), F.hour("ts").alias("hour")).agg(F.count(F.lit(1)).alias("n"))
 
 
 def sessions(events: DataFrame, gap: str = "30 minutes", late: str = "2 hours") -> DataFrame:
     """Streaming: events of each user's sessions."""
-    return events.withWatermark("ts", late).groupBy("user_id", F.session_window("ts", gap).alias("w")).agg(F.count(F.lit(1)).alias("n"))
+    return events.withColumn("ts", F.col("ts").cast("timestamp")).withWatermark("ts", late).groupBy("user_id", F.session_window("ts", gap).alias("w")).agg(F.count(F.lit(1)).alias("n"))
 
 
 def analyse(counts: DataFrame, rho: float, rho_hi: float) -> DataFrame:
