@@ -7,8 +7,10 @@ defaults (32 places, 8 chunks, 1 error) this holds up to 15 differing places, an
 Texts with the same shingle set are one class, so copies meet only by aggregation. Within a key no pairs are listed:
 
 1. Each class is compared with the key's first class, on full shingle sets; links give components.
-2. Where a key still holds several components, each class is compared with its nearest few signatures of other components.
-3. Where it still does, all pairs of different components whose signatures are near enough are compared: so no link between components is lost.
+2. Where a key still holds several components, its classes meet in the group of that first class. Those with a near enough signature in
+   another component bring their full sets; all pairs of different components are compared there, by products of set matrices, and only links that
+   join components are returned, so no link between components is lost and no pairs are listed. A large group is cut into cells of bounded size,
+   one for each two of its parts.
 """
 
 from __future__ import annotations
@@ -17,6 +19,7 @@ from itertools import combinations
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -76,7 +79,7 @@ def band_keys(places: int, chunks: int, errors: int):
     return F.array(*keys)
 
 
-def near_duplicates(docs: DataFrame, shingle: int = 5, percent: int = 80, id_col: str = "doc_id", text_col: str = "text", places: int = 32, chunks: int = 8, errors: int = 1, near: int = 20, nearest: int = 3) -> DataFrame:
+def near_duplicates(docs: DataFrame, shingle: int = 5, percent: int = 80, id_col: str = "doc_id", text_col: str = "text", places: int = 32, chunks: int = 8, errors: int = 1, near: int = 20, cell: int = 2000) -> DataFrame:
     """doc_id, n_shingles, component_id, kept of every row.
 
     Texts are linked if 100 * intersection >= ``percent`` * union of their sets of ``shingle``-word shingles (A-Z lower-cased; fewer words: the whole
@@ -84,7 +87,8 @@ def near_duplicates(docs: DataFrame, shingle: int = 5, percent: int = 80, id_col
     has no shingles and is linked with nothing. Null ids count only where a component has no other: then component_id is null and kept true.
     Repeated rows share a component, and those with its id are all kept. Other columns are left out; an empty table gives an empty result.
 
-    ``near``: largest number of differing places of a pair in steps 2 and 3 (more than 20 of 32 happen once in 10**8 pairs at similarity 0.8).
+    ``near``: largest number of differing places of a pair in step 2 (more than 20 of 32 happen once in 10**8 pairs at similarity 0.8). ``cell``: classes in a part
+    of a large group.
     """
 
     def sign(batches):
@@ -105,17 +109,11 @@ def near_duplicates(docs: DataFrame, shingle: int = 5, percent: int = 80, id_col
     members = stash(keyed.join(shared, "key"), "members")
     stars = members.where("cid <> lead").select(F.col("lead").alias("a"), F.col("cid").alias("b")).distinct()
     sets = stash(full_sets(texts, classes, members.select("cid").distinct(), shingle), "sets")
-    tried = stash(stars, "pairs")
-    links = stash(confirmed(tried, sets, percent), "links")
+    links = stash(confirmed(stars, sets, percent), "links")
     components = connected_components(links)
-    for most in (nearest, 0):
-        mixed = across(members, components, classes, near, most, places)
-        fresh = stash(mixed.join(tried, ["a", "b"], "left_anti"), "pairs")
-        if not fresh.take(1):
-            continue
-        links = stash(links.unionByName(confirmed(fresh, sets, percent)), "links")
-        tried = tried.unionByName(fresh)
-        components = connected_components(links)
+    more = stash(across(members, components, classes, sets, percent, near, places, cell), "links")
+    if more.take(1):
+        components = connected_components(links.unionByName(more))
     grouped = classes.select("cid", "f1", "f2", "n", "first_id").join(components.withColumnRenamed("node", "cid"), "cid", "left").withColumn("component", F.coalesce("component", "cid"))
     smallest = grouped.groupBy("component").agg(F.min("first_id").alias("component_id"))
     named = stash(grouped.join(smallest, "component").select("f1", "f2", "n", "component_id"), "named")
@@ -148,36 +146,76 @@ def confirmed(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
     return met.where(100 * both >= percent * (small + large - both)).select("a", "b")
 
 
-def across(members: DataFrame, components: DataFrame, classes: DataFrame, near: int, nearest: int, places: int) -> DataFrame:
-    """Pairs (a < b) that share a key but no component, with signatures at most ``near`` places apart.
-
-    ``nearest``: only so many for each class and key; 0: all.
-    """
-    placed = members.select("key", "cid").join(components.withColumnRenamed("node", "cid"), "cid", "left").withColumn("component", F.coalesce("component", "cid"))
+def across(members: DataFrame, components: DataFrame, classes: DataFrame, sets: DataFrame, percent: int, near: int, places: int, cell: int) -> DataFrame:
+    """Links (a, b) between classes that share a key but no component, as many as it takes to join the components."""
+    placed = members.join(components.withColumnRenamed("node", "cid"), "cid", "left").withColumn("component", F.coalesce("component", "cid"))
     mixed = placed.groupBy("key").agg(F.min("component").alias("low"), F.max("component").alias("high")).where("low < high").select("key")
-    rows = placed.join(mixed, "key", "left_semi").join(classes.select("cid", "sig"), "cid").withColumn("part", F.pmod("key", F.lit(997)).cast("int"))
+    groups = stash(placed.join(mixed, "key", "left_semi").select("lead", "cid", "component").distinct(), "groups")
+    parts = groups.groupBy("lead").agg(F.ceil(F.count(F.lit(1)) / cell).cast("int").alias("k"))
+    dealt = groups.join(parts, "lead").withColumn("c", F.pmod(F.xxhash64("cid"), F.col("k")).cast("int")).withColumn("o", F.explode(F.sequence(F.lit(0), F.col("k") - 1)))
+    dealt = dealt.withColumn("cell", F.xxhash64("lead", F.least("c", "o"), F.greatest("c", "o"))).select("cell", "cid", "component")
+
+    def close(table: pa.Table) -> pa.Table:
+        component = table.column("component").to_numpy()
+        sig = np.frombuffer(b"".join(table.column("sig").to_pylist()), np.uint16).reshape(-1, places)
+        n, some = len(component), np.zeros(len(component), bool)
+        step = max(1, 2_000_000 // max(1, n))
+        for i in range(0, n, step):
+            apart = np.zeros((min(step, n - i), n), np.uint8)
+            for p in range(places):
+                apart += sig[i : i + step, None, p] != sig[None, :, p]
+            some[i : i + step] = ((apart <= near) & (component[i : i + step, None] != component[None, :])).any(axis=1)
+        return table.select(["cell", "cid", "component"]).filter(pa.array(some))
 
     def compare(table: pa.Table) -> pa.Table:
-        key = table.column("key").to_numpy()
-        order = np.argsort(key, kind="stable")
-        key, cid, component = key[order], table.column("cid").to_numpy()[order], table.column("component").to_numpy()[order]
-        sig = np.frombuffer(b"".join(table.column("sig").to_pylist()), np.uint16).reshape(-1, places)[order]
-        cuts = np.flatnonzero(np.diff(key)) + 1
-        a, b = [np.empty(0, np.int64)], [np.empty(0, np.int64)]
-        for s, e in zip([0, *cuts.tolist()], [*cuts.tolist(), len(key)], strict=True):
-            step = max(1, 4_000_000 // max(1, (e - s) * places))
-            for i in range(s, e, step):
-                j = min(e, i + step)
-                far = (sig[i:j, None, :] != sig[None, s:e, :]).sum(axis=2)
-                far[component[i:j, None] == component[None, s:e]] = places + 1
-                if nearest and e - s > nearest:
-                    far[far > np.partition(far, nearest - 1, axis=1)[:, nearest - 1 : nearest]] = places + 1
-                    ties = np.cumsum(far <= near, axis=1) > nearest
-                    far[ties] = places + 1
-                x, y = np.nonzero(far <= near)
-                a.append(np.minimum(cid[i + x], cid[s + y]))
-                b.append(np.maximum(cid[i + x], cid[s + y]))
-        pairs = np.unique(np.stack([np.concatenate(a), np.concatenate(b)]), axis=1)
-        return pa.table([pa.array(pairs[0]), pa.array(pairs[1])], names=["a", "b"])
-
-    return rows.groupBy("part").applyInArrow(compare, "a long, b long").distinct()
+        cid, component = table.column("cid").to_numpy(), table.column("component").to_numpy()
+        shingles = table.column("shingles").combine_chunks() if isinstance(table.column("shingles"), pa.ChunkedArray) else table.column("shingles")
+        size = pc.list_value_length(shingles).to_numpy(zero_copy_only=False).astype(np.int64)
+        both = intersections(np.repeat(np.arange(len(cid)), size), shingles.flatten().to_numpy(), len(cid))
+        alike = 100 * both >= percent * (size[:, None] + size[None, :] - both)
+        alike &= component[:, None] != component[None, :]
+        a, b = np.nonzero(np.triu(alike, 1))
+        up = {c: c for c in component.tolist()}
+
+        def top(x: int) -> int:
+            while up[x] != x:
+                up[x] = up[up[x]]
+                x = up[x]
+            return x
+
+        links = []
+        for i, j in zip(a.tolist(), b.tolist(), strict=True):
+            x, y = top(int(component[i])), top(int(component[j]))
+            if x != y:
+                up[x] = y
+                links.append((int(cid[i]), int(cid[j])))
+        return pa.table([pa.array([x for x, _ in links], pa.int64()), pa.array([y for _, y in links], pa.int64())], names=["a", "b"])
+
+    found = dealt.join(classes.select("cid", "sig"), "cid").groupBy("cell").applyInArrow(close, "cell long, cid long, component long")
+    found = stash(found, "close")
+    return found.join(sets, "cid").groupBy("cell").applyInArrow(compare, "a long, b long")
+
+
+def intersections(row: np.ndarray, item: np.ndarray, n: int, often: int = 16) -> np.ndarray:
+    """n x n sizes of the intersections of n sets, given as (row, item) pairs: by matrix products for items that are often, by their few pairs for the others."""
+    _, which, count = np.unique(item, return_inverse=True, return_counts=True)
+    out = np.zeros((n, n), np.int64)
+    many = np.flatnonzero(count > often)
+    place = np.full(len(count), -1)
+    place[many] = np.arange(len(many))
+    own = place[which]
+    for s in range(0, len(many), 4096):
+        use = (own >= s) & (own < s + 4096)
+        part = np.zeros((n, min(4096, len(many) - s)), np.float32)
+        part[row[use], own[use] - s] = 1
+        out += (part @ part.T).astype(np.int64)
+    few = (count[which] > 1) & (own < 0)
+    order = np.argsort(which[few], kind="stable")
+    r, w = row[few][order], which[few][order]
+    for d in range(1, often):
+        same = np.flatnonzero(w[d:] == w[:-d])
+        if not len(same):
+            break
+        np.add.at(out, (r[same], r[same + d]), 1)
+        np.add.at(out, (r[same + d], r[same]), 1)
+    return out
