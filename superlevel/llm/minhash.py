@@ -24,7 +24,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from superlevel.llm.components import connected_components
-from superlevel.llm.frames import only, stash, text_buffers
+from superlevel.llm.frames import discard, only, stash, text_buffers
 from superlevel.llm.words import SECOND, WIDE, find_words, mix, windows
 
 
@@ -117,6 +117,7 @@ def near_duplicates(docs: DataFrame, shingle: int = 5, percent: int = 80, id_col
     grouped = classes.select("cid", "f1", "f2", "n", "first_id").join(components.withColumnRenamed("node", "cid"), "cid", "left").withColumn("component", F.coalesce("component", "cid"))
     smallest = grouped.groupBy("component").agg(F.min("first_id").alias("component_id"))
     named = stash(grouped.join(smallest, "component").select("f1", "f2", "n", "component_id"), "named")
+    discard(members, sets, links, more)
     joined = signed.select("doc_id", "n", "f1", "f2").join(named, ["f1", "f2", "n"], "left")
     own = F.when(F.col("n") > 0, F.col("component_id")).otherwise(F.col("doc_id"))
     return joined.select("doc_id", F.col("n").alias("n_shingles"), own.alias("component_id")).withColumn("kept", F.coalesce(F.col("doc_id") == F.col("component_id"), F.col("component_id").isNull()))

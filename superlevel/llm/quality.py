@@ -109,19 +109,22 @@ def fit(patterns: DataFrame, rules: int, prior: float = 0.85, rounds: int = 12,
     vote each and stay within 0.002 and 0.998. The share of good documents is given, not fitted: as abstentions say nothing, those
     without a vote would pull it wherever it stands.
     """
+    counted = [(r.v, r.n) for r in patterns.select("v", "n").collect()]  # at most 3 to the power of the rules
     shares = [START] * rules
-    for _ in range(rounds):
-        good = F.lit(1.0) / (F.lit(1.0) + F.exp(-log_odds("v", prior, shares)))
-        sums = [F.sum(F.col("n") * good), F.sum("n")]
-        for i in range(rules):
-            v = F.get("v", F.lit(i))
-            sums += [F.sum(F.when(v == s, F.col("n") * w)) for s in (-1, 1) for w in (good, 1 - good)]
-        got = [float(x or 0) for x in patterns.select(*[s.alias(f"s{k}") for k, s in enumerate(sums)]).first()]
-        if not got[1]:
-            break
-        n_good, n_bad = got[0], got[1] - got[0]
-        share = lambda x, n: min(0.998, max(0.002, (x + 1) / (n + 3)))
-        new = [tuple(share(got[2 + 4 * i + k], (n_good, n_bad)[k % 2]) for k in range(4)) for i in range(rules)]
+    for _ in range(rounds if counted else 0):
+        logs = [(min(0.0, math.log(bg / bb)), max(0.0, math.log(gg / gb))) for bg, bb, gg, gb in shares]
+        start = math.log(prior / (1 - prior))
+        votes_by = [[0.0] * 4 for _ in range(rules)]
+        n_good = n_bad = 0.0
+        for v, n in counted:
+            odds = start + sum(x[0] if s < 0 else x[1] if s > 0 else 0.0 for s, x in zip(v, logs, strict=True))
+            good = n / (1 + math.exp(-odds))
+            n_good, n_bad = n_good + good, n_bad + n - good
+            for own, s in zip(votes_by, v, strict=True):
+                if s:
+                    own[1 + s] += good
+                    own[2 + s] += n - good
+        new = [tuple(min(0.998, max(0.002, (x + 1) / ((n_good, n_bad)[k % 2] + 3))) for k, x in enumerate(own)) for own in votes_by]
         moved = max(abs(x - y) for a, b in zip(new, shares, strict=True) for x, y in zip(a, b, strict=True))
         shares = new
         if moved < tolerance:
@@ -139,7 +142,7 @@ def judge(docs: DataFrame, text_col: str = "text", rules: list[tuple[str, str, s
     rules = rules or RULES
     keep = [c for c in (docs.columns if keep is None else keep) if c != "q"]
     judged = stash(measures(docs, text_col, keep), "measures").withColumn("v", votes(rules))
-    patterns = stash(judged.groupBy("v").agg(F.count(F.lit(1)).alias("n")).coalesce(1), "votes")
+    patterns = judged.groupBy("v").agg(F.count(F.lit(1)).alias("n"))
     shares = fit(patterns, len(rules), prior)
     failed = (F.col("m.n_words") < 50) | (100 * F.col("m.n_repeat_words") > 50 * F.col("m.n_words"))
     p = F.lit(1.0) / (F.lit(1.0) + F.exp(-log_odds("v", prior, shares)))
