@@ -34,13 +34,16 @@ def count_at_levels(forest: Forest, levels: DataFrame) -> DataFrame:
 def count_curve(forest: Forest) -> DataFrame:
     """(level, n): number of components at each level where it may change, as running sums of births and deaths.
 
-    Levels are few beside vertices (distinct branch values), so the running sum has one row for each.
+    Levels are dealt to ranges; within a range the sum runs over its own levels, and what came before is a sum for each range.
     """
     b = forest.branches()
-    steps = b.select(F.col("birth").alias("level"), F.lit(1).alias("born"), F.lit(0).alias("died")).unionByName(b.where("not root").select(F.col("death").alias("level"), F.lit(0).alias("born"), F.lit(1).alias("died")))
-    by_level = steps.groupBy("level").agg(F.sum("born").alias("born"), F.sum("died").alias("died"))
-    w = Window.orderBy(F.desc("level")).rowsBetween(Window.unboundedPreceding, Window.currentRow)
-    return by_level.select("level", (F.sum("born").over(w) - F.sum("died").over(w)).cast("long").alias("n"))
+    steps = b.select(F.col("birth").alias("level"), F.lit(1).alias("step")).unionByName(b.where("not root").select(F.col("death").alias("level"), F.lit(-1).alias("step")))
+    by_level = steps.groupBy("level").agg(F.sum("step").alias("step"))
+    ranged = keep(by_level.repartitionByRange(F.desc("level")).withColumn("range", F.spark_partition_id()), "curve")
+    before = Window.orderBy("range").rowsBetween(Window.unboundedPreceding, -1)
+    offsets = ranged.groupBy("range").agg(F.sum("step").alias("sum")).select("range", F.coalesce(F.sum("sum").over(before), F.lit(0)).alias("offset"))
+    within = Window.partitionBy("range").orderBy(F.desc("level")).rowsBetween(Window.unboundedPreceding, Window.currentRow)
+    return ranged.withColumn("own", F.sum("step").over(within)).join(offsets, "range").select("level", (F.col("own") + F.col("offset")).cast("long").alias("n"))
 
 
 def label(forest: Forest, b: float) -> DataFrame:

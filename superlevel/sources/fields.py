@@ -72,9 +72,10 @@ def mesh(df: DataFrame, axes: list[Column], base: tuple[int, ...], levels: int)
         counted = here.groupBy("x", "y").agg(F.count(F.lit(1)).alias("n"))
         if parents is not None:
             counted = counted.join(parents.select(F.col("x").alias("ppx"), F.col("y").alias("ppy")), (F.expr("x div 2") == F.col("ppx")) & (F.expr("y div 2") == F.col("ppy")), "left_semi")
-        w = Window.orderBy("n", "x", "y")
-        ranked = counted.withColumn("r", F.row_number().over(w)).withColumn("k", F.count(F.lit(1)).over(Window.partitionBy()))
-        median = ranked.where("r = k div 2 + 1").select(F.col("n").alias("median"))
+        by_count = counted.groupBy("n").agg(F.count(F.lit(1)).alias("c"))  # one row for each distinct count
+        running = Window.orderBy("n").rowsBetween(Window.unboundedPreceding, Window.currentRow)
+        ranked = by_count.withColumn("upto", F.sum("c").over(running)).crossJoin(by_count.agg(F.sum("c").alias("k")))
+        median = ranked.where(F.col("upto") >= F.expr("k div 2 + 1")).agg(F.min("n").alias("median"))
         refined = counted.crossJoin(F.broadcast(median)).withColumn("masked", (F.col("n") > F.col("median")) if level < levels - 1 else F.lit(False)).drop("median")
         parents = refined.where("masked")
         one = refined.select(F.lit(level).alias("level"), "x", "y", F.col("n").alias("mass"), (F.col("n") * 4**level).alias("f"), F.lit(4 ** (levels - 1 - level)).cast("long").alias("vol"), "masked")
