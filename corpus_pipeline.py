@@ -19,7 +19,7 @@ COLUMNS = ["doc_id", "text", "lang", "source", "n_chars"]
 
 def quality_rules(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents that fail the base or that the rules' posterior finds bad go."""
-    return quality.judge(docs.select(COLUMNS)).where("q.kept").select(COLUMNS)
+    return quality.judge(docs.select(COLUMNS), write=False).where("q.kept").select(COLUMNS)
 
 
 def exact_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

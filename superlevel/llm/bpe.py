@@ -19,6 +19,7 @@ import json
 import unicodedata
 from collections.abc import Callable, Iterator
 from contextlib import contextmanager
+from functools import lru_cache
 
 import numpy as np
 import pyarrow as pa
@@ -183,10 +184,16 @@ class WordBpe:
         return [ids[p] if type(p) is str else [i for w in p for i in ids[w]] for p in parts]
 
 
+@lru_cache(maxsize=1)
+def load(path: str) -> WordBpe:
+    """A vocabulary once for each worker process, not for each task."""
+    return WordBpe(path)
+
+
 class ChunkTable:
     """Encodes texts; ``render`` makes what is kept of each distinct chunk from its ids."""
 
-    def __init__(self, bpe: WordBpe, render: Callable[[list[int]], object], most_words: int = 600_000):
+    def __init__(self, bpe: WordBpe, render: Callable[[list[int]], object], most_words: int = 300_000):
         self.bpe, self.render, self.most_words = bpe, render, most_words
         self.known: dict[str, object] = {}
 
@@ -221,7 +228,7 @@ def without_collector() -> Iterator[None]:
         gc.enable()
 
 
-def pieces(batches: Iterator[pa.RecordBatch], most: int = 16_000_000) -> Iterator[pa.RecordBatch]:
+def pieces(batches: Iterator[pa.RecordBatch], most: int = 8_000_000) -> Iterator[pa.RecordBatch]:
     """Batches of at most about ``most`` bytes of text."""
     for batch in batches:
         for s, e in slices(batch, "text", most):
@@ -237,7 +244,7 @@ def encode_decode(docs: DataFrame, vocabulary: str, id_col: str = "doc_id", text
     schema = "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string" + (", ids array<int>, decoded string" if with_ids else "")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        bpe = WordBpe(vocabulary)
+        bpe = load(vocabulary)
         strings = bpe.strings
         table = ChunkTable(bpe, lambda ids: (len(ids), " ".join(map(str, ids)), " ".join([strings[i] for i in ids])))
         for part in pieces(batches):

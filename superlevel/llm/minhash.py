@@ -171,7 +171,7 @@ def across(members: DataFrame, components: DataFrame, classes: DataFrame, sets:
     def compare(table: pa.Table) -> pa.Table:
         cid, component = table.column("cid").to_numpy(), table.column("component").to_numpy()
         shingles = table.column("shingles").combine_chunks() if isinstance(table.column("shingles"), pa.ChunkedArray) else table.column("shingles")
-        size = pc.list_value_length(shingles).to_numpy(zero_copy_only=False).astype(np.int64)
+        size = pc.list_value_length(shingles).to_numpy(zero_copy_only=False).astype(np.int32)
         both = intersections(np.repeat(np.arange(len(cid)), size), shingles.flatten().to_numpy(), len(cid))
         alike = 100 * both >= percent * (size[:, None] + size[None, :] - both)
         alike &= component[:, None] != component[None, :]
@@ -200,7 +200,7 @@ def across(members: DataFrame, components: DataFrame, classes: DataFrame, sets:
 def intersections(row: np.ndarray, item: np.ndarray, n: int, often: int = 16) -> np.ndarray:
     """n x n sizes of the intersections of n sets, given as (row, item) pairs: by matrix products for items that are often, by their few pairs for the others."""
     _, which, count = np.unique(item, return_inverse=True, return_counts=True)
-    out = np.zeros((n, n), np.int64)
+    out = np.zeros((n, n), np.int32)
     many = np.flatnonzero(count > often)
     place = np.full(len(count), -1)
     place[many] = np.arange(len(many))
@@ -209,7 +209,7 @@ def intersections(row: np.ndarray, item: np.ndarray, n: int, often: int = 16) ->
         use = (own >= s) & (own < s + 4096)
         part = np.zeros((n, min(4096, len(many) - s)), np.float32)
         part[row[use], own[use] - s] = 1
-        out += (part @ part.T).astype(np.int64)
+        out += (part @ part.T).astype(np.int32)
     few = (count[which] > 1) & (own < 0)
     order = np.argsort(which[few], kind="stable")
     r, w = row[few][order], which[few][order]

@@ -20,7 +20,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from superlevel.llm.bpe import ChunkTable, WordBpe, pieces, without_collector
+from superlevel.llm.bpe import ChunkTable, load, pieces, without_collector
 from superlevel.llm.frames import only, stash
 
 Bins = list[list[int]]
@@ -159,7 +159,7 @@ def token_pieces(docs: DataFrame, vocabulary: str, size: int, end_id: int, id_co
     """doc_id, piece, start, length, ids_crc32 (and ids) of every piece of every text's ids with ``end_id`` behind them."""
 
     def run(batches):
-        table = ChunkTable(WordBpe(vocabulary), lambda ids: array("I", ids).tobytes())
+        table = ChunkTable(load(vocabulary), lambda ids: array("I", ids).tobytes())
         end = array("I", [end_id]).tobytes()
         for part in pieces(batches):
             with without_collector():

@@ -132,16 +132,18 @@ def fit(patterns: DataFrame, rules: int, prior: float = 0.85, rounds: int = 12,
     return shares
 
 
-def judge(docs: DataFrame, text_col: str = "text", rules: list[tuple[str, str, str]] | None = None, threshold: float = 0.5, prior: float = 0.85, keep: list[str] | None = None) -> DataFrame:
+def judge(docs: DataFrame, text_col: str = "text", rules: list[tuple[str, str, str]] | None = None, threshold: float = 0.5, prior: float = 0.85, keep: list[str] | None = None, write: bool = True) -> DataFrame:
     """Adds n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, base_failed, p_good and kept as a struct ``q``.
 
-    All columns (or those in ``keep``) and rows of ``docs`` stay as they are (but a column ``q``, which gives way). The measures are written once, with what is kept. A null or empty text has no words and fails the base. base_failed: fewer than 50
+    All columns (or those in ``keep``) and rows of ``docs`` stay as they are (but a column ``q``, which gives way). With ``write`` the measures are
+    written once, with what is kept; without, they are computed again for the result, and no text goes to disk. A null or empty text has no words and fails the base. base_failed: fewer than 50
     words, or more than half of the words in 3-word windows that occur twice. kept: base not failed and p_good at the threshold or above.
     An empty table gives an empty result.
     """
     rules = rules or RULES
     keep = [c for c in (docs.columns if keep is None else keep) if c != "q"]
-    judged = stash(measures(docs, text_col, keep), "measures").withColumn("v", votes(rules))
+    measured = measures(docs, text_col, keep)
+    judged = (stash(measured, "measures") if write else measured).withColumn("v", votes(rules))
     patterns = judged.groupBy("v").agg(F.count(F.lit(1)).alias("n"))
     shares = fit(patterns, len(rules), prior)
     failed = (F.col("m.n_words") < 50) | (100 * F.col("m.n_repeat_words") > 50 * F.col("m.n_words"))
