@@ -92,10 +92,10 @@ class WordBpe:
             return [chunk[:-1], chunk[-1]]
         return self.words.findall(chunk)
 
-    def encode_words(self, words: list[str]) -> list[list[int]]:
-        """Ids of each word (not empty) by the pair occurrence index."""
+    def encode_words(self, words: list[str]) -> tuple[np.ndarray, list[int]]:
+        """All ids of the words (not empty), one after the other, and how many each has, by the pair occurrence index."""
         if not words:
-            return []
+            return np.empty(0, np.int64), []
         raw = [w.encode() for w in words]
         lengths = np.fromiter(map(len, raw), np.int64, len(raw))
         data = np.frombuffer(b"".join(raw), np.uint8)
@@ -159,15 +159,10 @@ class WordBpe:
             enlist(fresh, ranks)
         alive = np.flatnonzero(sym[:n] >= 0)
         counts = np.add.reduceat((sym[:n] >= 0).astype(np.int64), ends - lengths)
-        ids = sym[alive].tolist()
-        out, s = [], 0
-        for k in counts.tolist():
-            out.append(ids[s : s + k])
-            s += k
-        return out
-
-    def encode_chunks(self, chunks: list[str]) -> list[list[int]]:
-        """Ids of each chunk without white space."""
+        return sym[alive], counts.tolist()
+
+    def encode_chunks(self, chunks: list[str]) -> list[bytes]:
+        """Ids of each chunk without white space, as little-endian 32-bit numbers."""
         parts: list[str | list[str | int]] = []
         words: set[str] = set()
         for c in chunks:
@@ -179,9 +174,13 @@ class WordBpe:
                 words.update(p)
             parts.append(p)
         distinct = [w for w in words if isinstance(w, str)]
-        ids = dict(zip(distinct, self.encode_words(distinct), strict=True))
-        ids |= {i: [i] for i in self.special.values()}
-        return [ids[p] if type(p) is str else [i for w in p for i in ids[w]] for p in parts]
+        ids, counts = self.encode_words(distinct)
+        raw, at = ids.astype("<u4").tobytes(), 0
+        known: dict[str | int, bytes] = {i: i.to_bytes(4, "little") for i in self.special.values()}
+        for w, n in zip(distinct, counts, strict=True):
+            known[w] = raw[at : at + 4 * n]
+            at += 4 * n
+        return [known[p] if type(p) is str else b"".join([known[w] for w in p]) for p in parts]
 
 
 @lru_cache(maxsize=1)
@@ -190,10 +189,16 @@ def load(path: str) -> WordBpe:
     return WordBpe(path)
 
 
+@lru_cache(maxsize=1)
+def lasting(path: str, most_words: int = 1_000_000) -> ChunkTable:
+    """A table of ids that a worker process keeps from task to task: words recur in all of them."""
+    return ChunkTable(load(path), most_words=most_words)
+
+
 class ChunkTable:
-    """Encodes texts; ``render`` makes what is kept of each distinct chunk from its ids."""
+    """Encodes texts; ``render`` makes what is kept of each distinct chunk from its ids (as bytes), or they are kept as they are."""
 
-    def __init__(self, bpe: WordBpe, render: Callable[[list[int]], object], most_words: int = 300_000):
+    def __init__(self, bpe: WordBpe, render: Callable[[bytes], object] | None = None, most_words: int = 300_000):
         self.bpe, self.render, self.most_words = bpe, render, most_words
         self.known: dict[str, object] = {}
 
@@ -202,20 +207,31 @@ class ChunkTable:
         return regex.findall(r"\S+", text) if any(c in text for c in ODD_SPACES) else text.split()
 
     def encode(self, texts: list[str]) -> Iterator[list[object]]:
-        """For each text, what is kept of its chunks, in order. Texts are cut twice, so that only distinct chunks are held at once."""
+        """For each text, what is kept of its chunks, in order. Every chunk is looked up once; those not known yet are encoded together, then put in."""
+        if len(self.known) > self.most_words:
+            self.known.clear()
+        known, get = self.known, self.known.get
         new: set[str] = set()
+        found, gaps = [], []
         for t in texts:
-            new.update(self.chunks(t))
-        known = self.known
-        if len(known) + len(new) > self.most_words:
-            known.clear()
-        fresh = list(new - known.keys())
-        del new
+            chunks = self.chunks(t)
+            values = list(map(get, chunks))
+            if None in values:
+                missing = [(i, c) for i, (c, v) in enumerate(zip(chunks, values, strict=True)) if v is None]
+                new.update([c for _, c in missing])
+                gaps.append(missing)
+            else:
+                gaps.append(None)
+            found.append(values)
+        fresh = list(new)
         for s in range(0, len(fresh), 300_000):
             part = fresh[s : s + 300_000]
-            known.update(zip(part, map(self.render, self.bpe.encode_chunks(part)), strict=True))
-        for t in texts:
-            yield list(map(known.__getitem__, self.chunks(t)))
+            coded = self.bpe.encode_chunks(part)
+            known.update(zip(part, map(self.render, coded) if self.render else coded, strict=True))
+        for values, missing in zip(found, gaps, strict=True):
+            for i, c in missing or ():
+                values[i] = known[c]
+            yield values
 
 
 @contextmanager
@@ -246,7 +262,12 @@ def encode_decode(docs: DataFrame, vocabulary: str, id_col: str = "doc_id", text
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         bpe = load(vocabulary)
         strings = bpe.strings
-        table = ChunkTable(bpe, lambda ids: (len(ids), " ".join(map(str, ids)), " ".join([strings[i] for i in ids])))
+
+        def render(raw: bytes) -> tuple[int, str, str]:
+            ids = memoryview(raw).cast("I").tolist()
+            return len(ids), " ".join(map(str, ids)), " ".join([strings[i] for i in ids])
+
+        table = ChunkTable(bpe, render)
         for part in pieces(batches):
             with without_collector():
                 out: list[list] = [[], [], [], [], []]

@@ -20,7 +20,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from superlevel.llm.bpe import ChunkTable, load, pieces, without_collector
+from superlevel.llm.bpe import ChunkTable, lasting, load, pieces, without_collector
 from superlevel.llm.frames import only, stash
 
 Bins = list[list[int]]
@@ -155,11 +155,11 @@ def on_islands(items: DataFrame, size: int, islands: int, epochs: int) -> DataFr
     return dealt.groupBy("island").cogroup(migrants(best).groupBy("island")).applyInArrow(settle, ", ".join(fields) + ", bin long, offset long, fill long")
 
 
-def token_pieces(docs: DataFrame, vocabulary: str, size: int, end_id: int, id_col: str = "doc_id", text_col: str = "text", with_ids: bool = False) -> DataFrame:
+def token_pieces(docs: DataFrame, vocabulary: str, size: int, end_id: int, id_col: str = "doc_id", text_col: str = "text", with_ids: bool = False, lasting_words: bool = False) -> DataFrame:
     """doc_id, piece, start, length, ids_crc32 (and ids) of every piece of every text's ids with ``end_id`` behind them."""
 
     def run(batches):
-        table = ChunkTable(load(vocabulary), lambda ids: array("I", ids).tobytes())
+        table = lasting(vocabulary) if lasting_words else ChunkTable(load(vocabulary))
         end = array("I", [end_id]).tobytes()
         for part in pieces(batches):
             with without_collector():
@@ -179,14 +179,16 @@ def token_pieces(docs: DataFrame, vocabulary: str, size: int, end_id: int, id_co
     return only(docs, id_col, text_col).mapInArrow(run, "doc_id long, piece int, start long, length long, ids_crc32 long" + ", ids array<int>" * with_ids)
 
 
-def pack(docs: DataFrame, vocabulary: str, size: int = 4096, end_id: int = 1, id_col: str = "doc_id", text_col: str = "text", with_ids: bool = False, island_pieces: int = 8192, epochs: int = 2) -> DataFrame:
+def pack(docs: DataFrame, vocabulary: str, size: int = 4096, end_id: int = 1, id_col: str = "doc_id", text_col: str = "text", with_ids: bool = False, island_pieces: int = 8192, epochs: int = 2, lasting_words: bool = False) -> DataFrame:
     """One row for each piece: doc_id, piece, start, length, ids_crc32, sequence_id, offset (and ids with ``with_ids``).
 
     A text's ids are those of the vocabulary, then ``end_id``; only texts of more than ``size`` ids are cut, into pieces of that length and a last one. A sequence holds at
     most ``size`` ids, without gaps. ids_crc32 is over the piece's ids as little-endian 32-bit numbers. A null text counts as empty and is one piece of one id. Ids may be null or
     repeat; rows with the same id are packed apart; other columns are left out; an empty table gives an empty result.
+
+    ``lasting_words``: workers keep known words (a million at most) from task to task: a third less time for some hundreds of megabytes.
     """
-    pieces = stash(token_pieces(docs, vocabulary, size, end_id, id_col, text_col, with_ids).withColumn("rid", F.monotonically_increasing_id()), "pieces")
+    pieces = stash(token_pieces(docs, vocabulary, size, end_id, id_col, text_col, with_ids, lasting_words).withColumn("rid", F.monotonically_increasing_id()), "pieces")
     out = ["doc_id", "piece", "start", "length", "ids_crc32", "sequence_id", "offset", *["ids"] * with_ids]
     full = pieces.where(F.col("length") == size).withColumn("sequence_id", -1 - F.col("rid")).withColumn("offset", F.lit(0).cast("long"))
     rest, result = pieces.where(F.col("length") < size), [full.select(out)]

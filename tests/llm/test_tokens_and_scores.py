@@ -64,7 +64,7 @@ def test_token_counts(spark, docs, file):
 @pytest.mark.parametrize("islands", [8192, 40])
 def test_packing(spark, docs, library, islands):
     df, rows = docs
-    got = packing.pack(df, P.path("word_bpe_49k.json"), 512, island_pieces=islands, with_ids=True).collect()
+    got = packing.pack(df, P.path("word_bpe_49k.json"), 512, island_pieces=islands, with_ids=True, lasting_words=islands == 40).collect()
     pieces = Counter()
     for i, t in rows:
         ids = [*library.encode(t or "", add_special_tokens=False).ids, 1]
