@@ -5,8 +5,10 @@ the longest known context; a byte that never followed there costs an escape (as
 for in the next shorter context, where bytes of the longer one are excluded from all counts; what no context knows is equally probable among the
 bytes left. Texts end with an end symbol and begin in a context of begin symbols (bytes that UTF-8 never uses).
 
-Pretrained: counts of all training texts are gathered by blocks and added up. At order 2 there are at most 256**3 of them whatever the corpus, and
-the table of log-probabilities is broadcast: 65,536 contexts of 256 numbers at most. Adaptive: each text is scored by what it has shown so far.
+Pretrained: each block of texts counts its own grams (a context of ``order`` bytes and the byte after it) and sends them to parts by the last three bytes of
+the context, so that a part adds up all levels of the trie from order 3 on by itself; it answers each block with the log-probabilities of the block's own
+grams. The trie as a whole is never in one place, and it grows with the texts. Only orders 0 to 2, at most 256**3 counts, are known to all parts.
+Adaptive: each text is scored by what it has shown so far.
 """
 
 from __future__ import annotations
@@ -14,6 +16,7 @@ from __future__ import annotations
 import zlib
 
 import numpy as np
+import pandas as pd
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -22,7 +25,7 @@ from superlevel.llm.frames import in_blocks, n_blocks, only, slices, stash, text
 from superlevel.llm.words import SECOND, find_words, mix, packed, unpacked
 
 BEGIN, END = 0xFF, 0xFE
-ORDER = 2
+ORDER = 4  # of the query
 
 
 def trigrams(data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -79,6 +82,90 @@ def log_table(cells: np.ndarray, counts: np.ndarray) -> tuple[np.ndarray, np.nda
     return row.astype(np.int32), np.concatenate(parts)
 
 
+def grams(data: np.ndarray, offsets: np.ndarray, order: int) -> tuple[np.ndarray, np.ndarray]:
+    """(``order`` bytes of context and the byte, as one number, for all bytes and ends of the texts; offsets)."""
+    size = np.diff(offsets) + 1
+    out_offsets = np.zeros(len(offsets), np.int64)
+    np.cumsum(size, out=out_offsets[1:])
+    before = np.repeat(np.arange(1, len(offsets)) * order, size)  # begin symbols up to each text
+    at = before + np.arange(out_offsets[-1])
+    padded = np.full(out_offsets[-1] + (len(offsets) - 1) * order, BEGIN, np.uint8)
+    padded[at] = END
+    padded[np.delete(at, out_offsets[1:] - 1)] = data
+    key = padded[at].astype(np.uint64)
+    for k in range(1, order + 1):
+        key |= padded[at - k].astype(np.uint64) << np.uint64(8 * k)
+    return key, out_offsets
+
+
+def tail(key: np.ndarray, order: int) -> np.ndarray:
+    """Grams cut to a shorter context."""
+    return key & np.uint64((1 << 8 * (order + 1)) - 1)
+
+
+class Level:
+    """Counts of grams of one order (sorted), and of each context: how often it occurs, how many bytes follow it, how often these follow the next shorter context."""
+
+    def __init__(self, key: np.ndarray, count: np.ndarray):
+        self.key, self.count = key, count.astype(np.float64)
+        self.context, first = np.unique(key >> np.uint64(8), return_index=True)
+        self.first = first
+        self.total = np.add.reduceat(self.count, first) if len(first) else np.zeros(0)
+        self.distinct = np.diff(np.append(first, len(key))).astype(np.float64)
+        self.shorter = np.zeros(len(first))
+
+    def place(self, where: np.ndarray, wanted: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        at = np.minimum(np.searchsorted(where, wanted), max(0, len(where) - 1))
+        return at, where[at] == wanted if len(where) else np.zeros(len(wanted), bool)
+
+    def below(self, level: Level, order: int) -> None:
+        """Sets ``shorter`` from the next shorter order, which has all of these grams."""
+        if len(self.first):
+            self.shorter = np.add.reduceat(level.count[np.searchsorted(level.key, tail(self.key, order - 1))], self.first)
+
+
+def gram_logs(key: np.ndarray, count: np.ndarray, order: int, two: Level, row: np.ndarray, rows: np.ndarray) -> np.ndarray:
+    """Log10 probabilities of sorted grams, of which those with a count of 0 were never learned, from all learned grams with their last three bytes of context.
+
+    ``two`` has the counts of order 2 and ``row``, ``rows`` its log_table. A byte that followed a context also followed all shorter ones, so what is excluded from
+    an order is what the next longer context knows.
+    """
+    learned = count > 0
+    levels = {order: Level(key[learned], count[learned]), 2: two}
+    for k in range(order - 1, 2, -1):
+        names, which = np.unique(tail(levels[order].key, k), return_inverse=True)
+        levels[k] = Level(names, np.bincount(which, weights=levels[order].count, minlength=len(names)))
+    for k in range(order, 2, -1):
+        levels[k].below(levels[k - 1], k)
+    out = np.zeros(len(key))
+    top = levels[order]
+    at = np.searchsorted(top.context, top.key >> np.uint64(8))
+    out[learned] = np.log10(top.count / (top.total + top.distinct)[at])
+    left = np.flatnonzero(~learned)
+    log, gone, gone_distinct = np.zeros(len(left)), np.zeros(len(left)), np.zeros(len(left))
+    for k in range(order, 1, -1):
+        wanted, level = tail(key[left], k), levels[k]
+        c, known = level.place(level.context, wanted >> np.uint64(8))
+        g, found = level.place(level.key, wanted)
+        if len(level.context):
+            distinct = np.where(known, level.distinct[c] - gone_distinct, 0)
+            below = np.where(known, level.total[c] - gone + distinct, 1)
+            log[found] += np.log10(level.count[g[found]] / below[found])
+            escape = known & ~found & (distinct > 0)
+            log[escape] += np.log10(distinct[escape] / below[escape])
+            gone, gone_distinct = np.where(known, level.shorter[c], 0), np.where(known, level.distinct[c], 0)
+        if k == 2:  # what the table says of a byte unknown here has one escape too many
+            lost = ~found
+            log[lost] += rows[row[(wanted[lost] >> np.uint64(8)).astype(np.int64)], (wanted[lost] & np.uint64(255)).astype(np.int64)]
+            if len(level.context):
+                lost &= known
+                log[lost] += np.log10((level.total + level.distinct)[c[lost]] / level.distinct[c[lost]])
+        out[left[found]] = log[found]
+        left, log, gone, gone_distinct = left[~found], log[~found], gone[~found], gone_distinct[~found]
+    out[left] = log
+    return out
+
+
 def adaptive_score(text: bytes, order: int = 4) -> float:
     """Log10 probability of a text under a model that has seen only what came before, with exclusion and method C."""
     trie: dict[bytes, dict[int, int]] = {}
@@ -144,14 +231,16 @@ def trigram_counts(texts: DataFrame, folds: int, fold: int) -> DataFrame:
     return texts.mapInArrow(count, "cell int, n long").groupBy("cell").agg(F.sum("n").alias("n"))
 
 
-def score(docs: DataFrame, folds: int = 7, fold: int = 2, id_col: str = "doc_id", text_col: str = "text", block_mb: float = 6.0) -> DataFrame:
+def score(docs: DataFrame, folds: int = 7, fold: int = 2, id_col: str = "doc_id", text_col: str = "text", block_mb: float = 6.0, order: int = 2) -> DataFrame:
     """doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score, n_bytes of every row.
 
     Words (A-Z lower-cased) and one end are the tokens of the base model, an add-one unigram over the training tokens: n_known of a text's tokens have been
-    seen. score is the byte model's log10 probability of the whole text as it is. Held-out texts, by the id's checksum, teach neither model.
+    seen. score is the byte model's log10 probability of the whole text as it is, from contexts of up to ``order`` bytes (2 to 7). Held-out texts, by the id's checksum, teach neither model.
     A null text counts as empty: one token, the end. Null ids have a checksum of nothing; repeated rows are scored alike; other columns are left out;
     an empty table gives an empty result, and without any training text all counts are 0.
     """
+    if not 2 <= order <= 7:
+        raise ValueError("the order must be from 2 to 7")
     texts = only(docs, id_col, text_col)
     blocks = n_blocks(texts, block_mb)
     dealt = in_blocks(texts, blocks)
@@ -161,15 +250,32 @@ def score(docs: DataFrame, folds: int = 7, fold: int = 2, id_col: str = "doc_id"
         words = find_words(*text_buffers(table.column("text")), lower=True)
         names, which = np.unique(words.hash, return_inverse=True)
         part = (mix(names + SECOND) % np.uint64(parts)).astype(np.int64)
-        order = np.argsort(part, kind="stable")
-        return words, names, which, order, np.searchsorted(part[order], np.arange(parts + 1))
+        by_part = np.argsort(part, kind="stable")
+        return words, names, which, by_part, np.searchsorted(part[by_part], np.arange(parts + 1))
+
+    def distinct_grams(table: pa.Table, train: np.ndarray):
+        """(distinct grams, their counts in texts to learn from, order by part, cuts)."""
+        found, counts = [np.empty(0, np.uint64)], [np.empty(0)]
+        for s, e in slices(table, "text", 2_000_000):
+            own, offsets = grams(*text_buffers(table.column("text").slice(s, e - s)), order)
+            codes, names = pd.factorize(own)
+            found.append(names)
+            counts.append(np.bincount(codes, weights=np.repeat(train[s:e], np.diff(offsets)), minlength=len(names)))
+        names, which = np.unique(np.concatenate(found), return_inverse=True)
+        counts = np.bincount(which, weights=np.concatenate(counts), minlength=len(names)).astype(np.uint32)
+        part = (mix((names >> np.uint64(8)) & np.uint64(0xFFFFFF)) % np.uint64(parts)).astype(np.int64)
+        by_part = np.argsort(part, kind="stable")
+        return names, counts, by_part, np.searchsorted(part[by_part], np.arange(parts + 1))
 
     def learn(table: pa.Table) -> pa.Table:
         block = table.column("block")[0].as_py()
         train = in_training(table.column("doc_id").to_pylist(), folds, fold)
-        words, names, which, order, cuts = distinct_words(table)
+        words, names, which, by_part, cuts = distinct_words(table)
         counts = np.bincount(which[np.repeat(train, words.counts)], minlength=len(names)).astype(np.uint32)
-        rows = [(p, int(e - s), packed(names[order[s:e]], counts[order[s:e]])) for p, (s, e) in enumerate(zip(cuts[:-1], cuts[1:], strict=True)) if e > s]
+        rows = [(p, int(e - s), packed(names[by_part[s:e]], counts[by_part[s:e]])) for p, (s, e) in enumerate(zip(cuts[:-1], cuts[1:], strict=True)) if e > s]
+        if order > 2:  # parts of grams come after those of words
+            names, counts, by_part, cuts = distinct_grams(table, train)
+            rows += [(parts + p, int(e - s), packed(names[by_part[s:e]], counts[by_part[s:e]])) for p, (s, e) in enumerate(zip(cuts[:-1], cuts[1:], strict=True)) if e > s]
         return pa.table([pa.array([block] * len(rows), pa.int32()), *[pa.array([r[k] for r in rows], t) for k, t in enumerate((pa.int32(), pa.int64(), pa.binary()))]], names=["block", "part", "n", "packed"])
 
     def add(table: pa.Table) -> pa.Table:
@@ -177,38 +283,56 @@ def score(docs: DataFrame, folds: int = 7, fold: int = 2, id_col: str = "doc_id"
         lists = [unpacked(p.as_buffer(), n, np.uint64, np.uint32) for p, n in zip(table.column("packed"), sizes, strict=True)]
         names, which = np.unique(np.concatenate([x[0] for x in lists]), return_inverse=True)
         totals = np.bincount(which, weights=np.concatenate([x[1] for x in lists]), minlength=len(names)).astype(np.int64)
-        back, cuts = totals[which], np.cumsum([0, *sizes])
+        answer = totals if part < parts else gram_logs(names, totals, order, Level(*model.value[0]), *model.value[1]).astype(np.float32)
+        back, cuts = answer[which], np.cumsum([0, *sizes])
         rows = [(b, part, n, 0, 0, packed(back[s:e])) for b, n, s, e in zip(blocks_of, sizes, cuts[:-1], cuts[1:], strict=True)]
-        rows.append((-1, part, 0, int(totals.sum()), int((totals > 0).sum()), b""))
+        if part < parts:
+            rows.append((-1, part, 0, int(totals.sum()), int((totals > 0).sum()), b""))
         types = (pa.int32(), pa.int32(), pa.int64(), pa.int64(), pa.int64(), pa.binary())
         return pa.table([pa.array([r[k] for r in rows], t) for k, t in enumerate(types)], names=["block", "part", "n", "total", "distinct", "packed"])
 
+    found = trigram_counts(texts, folds, fold).toPandas().sort_values("cell")  # at most 256**3 rows, whatever the corpus
+    trained = found["cell"] >= 0
+    ends = int(found["n"][~trained].sum())  # each training text has one end
+    low = found["cell"][trained].to_numpy(np.int64), found["n"][trained].to_numpy(np.int64)
+    model = docs.sparkSession.sparkContext.broadcast(((low[0].astype(np.uint64), low[1]), log_table(*low)))
     told = dealt.groupBy("block").applyInArrow(learn, "block int, part int, n long, packed binary")
     sums = stash(told.groupBy("part").applyInArrow(add, "block int, part int, n long, total long, distinct long, packed binary"), "counts")
     tokens, vocabulary = sums.where("block < 0").agg(F.coalesce(F.sum("total"), F.lit(0)), F.coalesce(F.sum("distinct"), F.lit(0))).first()
-    found = trigram_counts(texts, folds, fold).toPandas()  # at most 256**3 rows, whatever the corpus
-    trained = found["cell"] >= 0
-    ends = int(found["n"][~trained].sum())  # each training text has one end
     tokens, vocabulary = tokens + ends, vocabulary + (ends > 0)
-    model = docs.sparkSession.sparkContext.broadcast(log_table(found["cell"][trained].to_numpy(np.int64), found["n"][trained].to_numpy(np.int64)))
 
     def rate(table: pa.Table, answers: pa.Table) -> pa.Table:
-        words, names, which, order, cuts = distinct_words(table)
+        told_of = dict(zip(answers.column("part").to_pylist(), zip(answers.column("n").to_pylist(), answers.column("packed"), strict=True), strict=True))
+        words, names, which, by_part, cuts = distinct_words(table)
         known = np.zeros(len(names), np.int64)
-        for part, n, raw in zip(answers.column("part").to_pylist(), answers.column("n").to_pylist(), answers.column("packed"), strict=True):
-            known[order[cuts[part] : cuts[part + 1]]] = unpacked(raw.as_buffer(), n, np.int64)[0]
+        for part, (n, raw) in told_of.items():
+            if part < parts:
+                known[by_part[cuts[part] : cuts[part + 1]]] = unpacked(raw.as_buffer(), n, np.int64)[0]
         below = float(tokens + vocabulary + 1)
         c = known[which]
         text = np.repeat(np.arange(table.num_rows), words.counts)
         logs = np.log10((c + 1) / below)
         base = np.bincount(text, weights=logs, minlength=table.num_rows) + np.log10((ends + 1) / below)
         n_known = np.bincount(text, weights=c > 0, minlength=table.num_rows).astype(np.int64) + (ends > 0)
-        row, rows = model.value
+        held = ~in_training(table.column("doc_id").to_pylist(), folds, fold)
         scores = []
+        if order > 2:
+            names, _, by_part, cuts = distinct_grams(table, ~held)
+            gram_log = np.zeros(len(names), np.float32)
+            for part, (n, raw) in told_of.items():
+                if part >= parts:
+                    gram_log[by_part[cuts[part - parts] : cuts[part - parts + 1]]] = unpacked(raw.as_buffer(), n, np.float32)[0]
         for s, e in slices(table, "text", 2_000_000):
-            found, offsets = trigrams(*text_buffers(table.column("text").slice(s, e - s)))
-            scores.append(np.add.reduceat(rows[row[found >> 8], found & 255].astype(np.float64), offsets[:-1]))
-        held = ~in_training(table.column("doc_id").to_pylist(), folds, fold)
+            column = text_buffers(table.column("text").slice(s, e - s))
+            if order > 2:
+                own, offsets = grams(*column, order)
+                codes, own = pd.factorize(own)
+                each = gram_log[np.searchsorted(names, own)][codes]
+            else:
+                row, rows = model.value[1]
+                own, offsets = trigrams(*column)
+                each = rows[row[own >> 8], own & 255]
+            scores.append(np.add.reduceat(each.astype(np.float64), offsets[:-1]))
         size = pa.array(np.diff(text_buffers(table.column("text"))[1]), pa.int64())
         return pa.table(
             [table.column("doc_id"), pa.array(held), pa.array(words.counts + 1, pa.int64()), pa.array(n_known), pa.array([tokens] * table.num_rows, pa.int64()), pa.array(base), pa.array(np.concatenate(scores) if scores else np.zeros(0)), size],

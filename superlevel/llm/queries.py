@@ -58,7 +58,7 @@ def op8_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op9_lm_scores(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return ppm.score(table(spark, sf_dir, "documents"))
+    return ppm.score(table(spark, sf_dir, "documents"), order=ppm.ORDER)
 
 
 def op10_near_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:

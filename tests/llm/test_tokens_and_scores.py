@@ -197,3 +197,46 @@ def test_adaptive_scores_are_probabilities():
     """Over all one-byte texts and the end the first step's probabilities add up to one at most; repetition gets cheap."""
     assert ppm.adaptive_score(b"abababababababab") > ppm.adaptive_score(b"kq3.z!x0pw7#v@2r")
     assert ppm.adaptive_score(b"") == pytest.approx(-math.log10(256))
+
+
+def test_scores_know_contexts_of_four_bytes(spark, tmp_path):
+    """The query's scores are those of a trie of order 4 over all training texts, kept in many parts; deeper orders agree too."""
+    rng = random.Random(3)
+    rows = [(i, "".join(rng.choice(["the ", "then ", "cat ", "ab", "é", "x"]) for _ in range(rng.randint(0, 60)))) for i in range(150)] + [(150, None), (154, "zq")]
+    df = spark.createDataFrame(rows, "doc_id long, text string")
+    df.write.parquet(str(tmp_path / "documents.parquet"))
+    train = [t or "" for i, t in rows if zlib.crc32(str(i).encode()) % 7 != 2]
+
+    def trie_of(order):
+        trie = {}
+        for t in train:
+            raw = b"\xff" * order + t.encode() + b"\xfe"
+            for k in range(order, len(raw)):
+                for o in range(order + 1):
+                    trie.setdefault(raw[k - o : k], Counter())[raw[k]] += 1
+        return trie
+
+    def score(t, order, trie):
+        raw, out = b"\xff" * order + t.encode() + b"\xfe", 0.0
+        for k in range(order, len(raw)):
+            gone, p = set(), 1.0
+            for o in range(order, -1, -1):
+                c = {b: n for b, n in trie.get(raw[k - o : k], {}).items() if b not in gone}
+                if raw[k] in c:
+                    p *= c[raw[k]] / (sum(c.values()) + len(c))
+                    break
+                if c:
+                    p *= len(c) / (sum(c.values()) + len(c))
+                    gone |= c.keys()
+            else:
+                p /= 256 - len(gone)
+            out += math.log10(p)
+        return out
+
+    from superlevel.llm import queries
+
+    for order, frame in ((4, queries.op9_lm_scores(spark, str(tmp_path))), (4, ppm.score(df, block_mb=0.001, order=4)), (3, ppm.score(df, block_mb=0.001, order=3)), (6, ppm.score(df, block_mb=0.001, order=6))):
+        got, trie = {r["doc_id"]: r["score"] for r in frame.collect()}, trie_of(order)
+        assert len(got) == len(rows)
+        for i, t in rows:
+            assert got[i] == pytest.approx(score(t or "", order, trie), rel=1e-5, abs=1e-5)
