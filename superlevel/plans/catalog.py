@@ -293,7 +293,7 @@ def graph_conversations(spark, sf_dir):
 def graph_documents(spark, sf_dir):
     """Documents with ten common shingles, field: characters."""
     d = table(spark, sf_dir, "documents")
-    e = fields.shingles(d, 5, 10)
+    e = fields.shingles(d.where("n_chars >= 1"), 5, 10)
     f = _graph(d.select(F.col("doc_id").alias("vid"), F.col("n_chars").alias("f")), e)
     return halos.integrate(component_relay(f, 1.0), f.vertices, 1.0)
 

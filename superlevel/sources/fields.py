@@ -7,6 +7,8 @@ from pyspark.sql import functions as F
 
 from superlevel.functions.lattice import delta, pack, stencil
 from superlevel.operators.active import Field
+from superlevel.plans.components import label
+from superlevel.plans.rounds import keep
 
 
 def grid(df: DataFrame, axes: list[Column], tile: tuple[int, ...], value: Column, adjacency: str = "face", mass: Column | None = None, still: int = 0) -> Field:
@@ -140,14 +142,64 @@ def cooccur(df: DataFrame, item: str, basket: str, min_count: int) -> DataFrame:
     return pairs.join(pairs.withColumnRenamed("i", "j"), "k").where("i < j").groupBy(F.col("i").alias("u"), F.col("j").alias("w")).agg(F.count(F.lit(1)).alias("n")).where(F.col("n") >= min_count)
 
 
-def shingles(df: DataFrame, n: int, min_shared: int, id_col: str = "doc_id", text_col: str = "text", most: int = 20) -> DataFrame:
-    """Edges (u, w, n): texts with ``min_shared`` common shingles of ``n`` words, among shingles in 2 to ``most`` texts (a stated part of the measure)."""
-    words = F.split(F.coalesce(F.col(text_col), F.lit("")), r"\s+")
-    grams = F.when(F.size("w") >= n, F.array_distinct(F.transform(F.sequence(F.lit(1), F.size("w") - n + 1), lambda i: F.array_join(F.slice("w", i, n), " "))))
-    rows = df.select(F.col(id_col).cast("long").alias("d"), words.alias("w")).select("d", F.explode(grams).alias("g"))
-    common = rows.groupBy("g").agg(F.count(F.lit(1)).alias("c")).where(F.col("c").between(2, most)).select("g")
-    held = rows.join(common, "g")
-    return held.join(held.withColumnRenamed("d", "e"), "g").where("d < e").groupBy(F.col("d").alias("u"), F.col("e").alias("w")).agg(F.count(F.lit(1)).alias("n")).where(F.col("n") >= min_shared)
+def shingles(df: DataFrame, n: int, min_shared: int, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """Edges (u, w) that join texts into the same components as all pairs with ``min_shared`` or more common shingles of ``n`` words do.
+
+    Every edge is such a pair, but not every pair is an edge, so that groups of copies don't list theirs: texts with equal shingle sets hang on the least of them, and
+    so do texts that share ``min_shared`` different shingles in a row. Only texts that are still apart are compared: two sets that share enough also share one outside
+    the ``min_shared`` - 1 most common shingles of each. Shingles are compared as 64-bit hashes; a repeated id stands for each of its texts. All texts have to be in the field at its threshold.
+    """
+
+    def run(batches):
+        import hashlib
+        import re
+
+        import numpy as np
+        import pandas as pd
+
+        def together(h, size, base):
+            out = np.zeros(len(h) - size + 1, np.uint64)
+            for k in range(size):
+                out = out * np.uint64(base) + h[k : k + len(out)]
+            out ^= out >> np.uint64(32)
+            out *= np.uint64(0xD6E8FEB86659FD93)
+            return out ^ (out >> np.uint64(29))
+
+        for batch in batches:
+            rows = []
+            for d, text in zip(batch["d"], batch["text"], strict=True):
+                w = re.split(r"[ \t\n\x0b\f\r]+", text)
+                if len(w) < n + min_shared - 1:
+                    continue
+                grams = together(pd.util.hash_array(np.array(w, object), categorize=False), n, 0x9E3779B97F4A7C15)
+                sh = np.unique(grams)
+                if len(sh) < min_shared:
+                    continue
+                near = np.sort(np.lib.stride_tricks.sliding_window_view(grams, min_shared), axis=1)
+                in_a_row = np.unique(together(grams, min_shared, 0xC2B2AE3D27D4EB4F)[(near[:, 1:] != near[:, :-1]).all(axis=1)])
+                rows.append((d, hashlib.md5(sh.tobytes()).hexdigest(), sh.view(np.int64), in_a_row.view(np.int64)))
+            yield pd.DataFrame(rows, columns=["d", "name", "sh", "row"])
+
+    texts = df.select(F.col(id_col).cast("long").alias("d"), F.coalesce(F.col(text_col), F.lit("")).alias("text"))
+    rows = keep(texts.where("d IS NOT NULL").mapInPandas(run, "d long, name string, sh array<long>, row array<long>"), "shingles")
+    first = keep(rows.groupBy("name").agg(F.min("d").alias("u")), "classes")
+    equal = rows.select("d", "name").join(first, "name").where("u < d").select("u", F.col("d").alias("w")).distinct()
+    sets = keep(rows.join(first.select("name", F.col("u").alias("d")), ["name", "d"], "left_semi").dropDuplicates(["name"]), "sets")
+
+    long = sets.select("d", F.explode("row").alias("r"))
+    heads = long.groupBy("r").agg(F.min("d").alias("u"), F.max("d").alias("last")).where("u < last").select("r", "u")
+    in_a_row = keep(long.join(heads, "r").where("u < d").select("u", F.col("d").alias("w")).distinct(), "in_a_row")
+
+    apart = label(sets.select(F.col("d").alias("node")).distinct(), in_a_row.select(F.col("u").alias("a"), F.col("w").alias("b")))
+    held = sets.join(apart.select(F.col("node").alias("d"), F.col("label").alias("part")), "d").select("d", "name", "part", F.explode("sh").alias("g"))
+    held = keep(held, "held")
+    common = held.groupBy("g").agg(F.count(F.lit(1)).alias("c"), F.min("part").alias("low"), F.max("part").alias("high")).where("c > 1")
+    ranked = held.join(common, "g").withColumn("r", F.row_number().over(Window.partitionBy("name").orderBy(F.desc("c"), "g")))
+    rare = keep(ranked.where((F.col("r") >= min_shared) & (F.col("low") < F.col("high"))).select("g", "d", "part"), "rare")
+    pairs = rare.join(rare.select("g", F.col("d").alias("e"), F.col("part").alias("other")), "g").where("d < e and part <> other").select("d", "e").distinct()
+    met = pairs.join(sets.select("d", F.col("sh").alias("a")), "d").join(sets.select(F.col("d").alias("e"), F.col("sh").alias("b")), "e")
+    rest = met.where(F.size(F.array_intersect("a", "b")) >= min_shared).select(F.col("d").alias("u"), F.col("e").alias("w")).distinct()
+    return equal.unionByName(in_a_row).unionByName(rest)
 
 
 def links(pages: DataFrame) -> DataFrame:

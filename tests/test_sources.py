@@ -48,3 +48,36 @@ def test_builders(spark):
     assert isinstance(smooth, Field)
     mesh = fields.lineitem_mesh(spark.read.parquet(f"{SF}/lineitem.parquet"), 3)
     assert mesh.vertices.where("not masked").agg(F.sum("mass")).first()[0] == 6000
+
+
+def test_shingles_of_large_groups(spark, tmp_path):
+    """Documents that share ten shingles hang together however many others share them, and those that share nine don't."""
+    import random
+
+    import numpy as np
+
+    rng = random.Random(5)
+    word = lambda: "w%d" % rng.randrange(10**6)
+    base, line, passage = [word() for _ in range(40)], [word() for _ in range(13)], [word() for _ in range(14)]
+    texts = [base] * 30  # copies
+    texts += [base[:k] + [word()] + base[k + 1 :] for k in range(5, 35)]  # near copies
+    texts += [[word() for _ in range(9)] + line + [word() for _ in range(9)] for _ in range(30)]  # nine common shingles
+    texts += [[word() for _ in range(9)] + passage + [word() for _ in range(9)] for _ in range(30)]  # ten in a row
+    parts = [[word() for _ in range(9)] for _ in range(4)]  # five shingles each: any two make ten
+    texts += [x + [word() for _ in range(6)] + y for x in parts for y in parts if x is not y]
+    texts += [parts[0] + [word() for _ in range(6)] + parts[1] for _ in range(25)]
+    texts += [[rng.choice("ab") for _ in range(rng.randrange(40))] for _ in range(30)]
+    rng.shuffle(texts)
+    docs = [(k, " ".join(t), len(" ".join(t))) for k, t in enumerate(texts)]
+    spark.createDataFrame(docs, "doc_id long, text string, n_chars long").write.parquet(str(tmp_path / "documents.parquet"))
+    sets = [{tuple(t[i : i + 5]) for i in range(len(t) - 4)} for t in texts]
+    group = np.arange(len(texts))
+    for i in range(len(texts)):
+        for j in range(i):
+            if len(sets[i] & sets[j]) >= 10:
+                group[group == group[i]] = group[j]
+    want = sorted((int((group == g).sum()), float(sum(n for k, _, n in docs if group[k] == g))) for g in np.unique(group) if any(n for k, _, n in docs if group[k] == g))
+    got = catalog.QUERIES["graph_documents"](spark, str(tmp_path)).collect()
+    assert sorted((r["n"], r["total"]) for r in got) == want
+    edges = fields.shingles(spark.read.parquet(str(tmp_path / "documents.parquet")), 5, 10).collect()
+    assert all(len(sets[e["u"]] & sets[e["w"]]) >= 10 for e in edges)
