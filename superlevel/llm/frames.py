@@ -8,7 +8,8 @@ import uuid
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.errors import AnalysisException
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 
@@ -38,9 +39,30 @@ def discard(*tables: DataFrame) -> None:
         path.getFileSystem(t.sparkSession._jsc.hadoopConfiguration()).delete(path, True)
 
 
+def keyed(docs: DataFrame, *columns: Column) -> DataFrame:
+    """``columns`` of a table and ``row_key``, a number for each row that every scan agrees on.
+
+    It comes from the row's file and place there, so equal rows have different ones. A table that isn't read from files is written to the shared folder first.
+    """
+    key = F.xxhash64("_metadata.file_path", "_metadata.row_index").alias("row_key")
+    try:
+        return docs.select(*columns, key)
+    except AnalysisException:
+        return stash(docs.select(*columns), "rows").select("*", key)
+
+
 def only(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """(doc_id, text) of a table that may have further columns; a null text counts as empty."""
-    return docs.select(F.col(id_col).cast("long").alias("doc_id"), F.coalesce(F.col(text_col), F.lit("")).alias("text"))
+    return docs.select(*_columns(id_col, text_col))
+
+
+def only_keyed(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """(doc_id, text, row_key), likewise."""
+    return keyed(docs, *_columns(id_col, text_col))
+
+
+def _columns(id_col: str, text_col: str) -> tuple[Column, Column]:
+    return F.col(id_col).cast("long").alias("doc_id"), F.coalesce(F.col(text_col), F.lit("")).alias("text")
 
 
 def n_blocks(docs: DataFrame, mb: float, text_col: str = "text") -> int:
@@ -50,8 +72,8 @@ def n_blocks(docs: DataFrame, mb: float, text_col: str = "text") -> int:
 
 
 def in_blocks(docs: DataFrame, blocks: int) -> DataFrame:
-    """Adds ``block``, by content alone: any two scans put a row into the same block, copies under other ids spread out."""
-    return docs.withColumn("block", F.pmod(F.xxhash64("doc_id", "text"), F.lit(blocks)).cast("int"))
+    """Adds ``block``, by the row's key alone: any two scans put a row into the same block, and copies spread out, repeated rows included."""
+    return docs.withColumn("block", F.pmod("row_key", F.lit(blocks)).cast("int"))
 
 
 def text_buffers(column: pa.ChunkedArray | pa.Array) -> tuple[np.ndarray, np.ndarray]:

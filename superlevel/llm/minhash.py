@@ -24,7 +24,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from superlevel.llm.components import connected_components
-from superlevel.llm.frames import discard, only, stash, text_buffers
+from superlevel.llm.frames import discard, only_keyed, stash, text_buffers
 from superlevel.llm.words import SECOND, WIDE, find_words, mix, windows
 
 
@@ -100,7 +100,7 @@ def near_duplicates(docs: DataFrame, shingle: int = 5, percent: int = 80, id_col
             sig[some] = [s.tobytes() for s in signatures(sets, offsets, places)]
             yield pa.RecordBatch.from_arrays([batch.column("doc_id"), batch.column("row_key"), pa.array(np.diff(offsets), pa.int64()), pa.array(a), pa.array(b), pa.array(sig, pa.binary())], ["doc_id", "row_key", "n", "f1", "f2", "sig"])
 
-    texts = only(docs, id_col, text_col).withColumn("row_key", F.xxhash64("doc_id", "text"))
+    texts = only_keyed(docs, id_col, text_col)
     signed = stash(texts.mapInArrow(sign, "doc_id long, row_key long, n long, f1 long, f2 long, sig binary"), "signed")
     classes = signed.where("n > 0").groupBy("f1", "f2", "n").agg(F.min("doc_id").alias("first_id"), F.min("row_key").alias("row_key"), F.first("sig").alias("sig"))
     classes = stash(classes.withColumn("cid", F.monotonically_increasing_id()), "classes")

@@ -101,4 +101,23 @@ ORACLE: dict[str, str] = {
                          OR strpos(path, '/wp-login') = 1 THEN 'block' ELSE 'allow' END AS verdict
         FROM judged
     """,
+    "op6_substring_dedup": r"""
+        WITH d AS MATERIALIZED (SELECT doc_id, list_filter(string_split_regex(coalesce(text, ''), '[\x20\x09-\x0D]+'), lambda x: x <> '') AS w FROM documents),
+        win AS MATERIALIZED (SELECT doc_id, s, array_to_string(w[s:s + 34], ' ') AS x FROM (SELECT doc_id, w, unnest(range(1, len(w) - 33)) AS s FROM d WHERE len(w) >= 35)),
+        hit AS (SELECT doc_id, list_distinct(flatten(list(range(s, s + 35)))) AS gone FROM win JOIN (SELECT x FROM win GROUP BY x HAVING count(*) > 1) USING (x) GROUP BY doc_id),
+        cut AS (SELECT d.doc_id, len(w) AS n_words, coalesce(len(gone), 0) AS n_removed,
+                       CASE WHEN gone IS NULL THEN w ELSE list_select(w, list_sort(list_filter(range(1, len(w) + 1), lambda i: NOT list_contains(gone, i)))) END AS kept
+                FROM d LEFT JOIN hit USING (doc_id))
+        SELECT doc_id, n_words, n_removed, sha256(coalesce(array_to_string(kept, ' '), '')) AS kept_sha256 FROM cut
+    """,
+    "op10_near_duplicates": r"""
+        WITH RECURSIVE d AS MATERIALIZED (SELECT doc_id, list_filter(string_split_regex(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[\x20\x09-\x0D]+'), lambda x: x <> '') AS w FROM documents),
+        sh AS MATERIALIZED (SELECT DISTINCT doc_id, array_to_string(w[s:s + 3], ' ') AS x FROM (SELECT doc_id, w, unnest(range(1, greatest(len(w) - 3, 1) + 1)) AS s FROM d WHERE len(w) > 0)),
+        size AS MATERIALIZED (SELECT doc_id, count(*) AS n FROM sh GROUP BY doc_id),
+        e AS MATERIALIZED (SELECT a.doc_id AS u, b.doc_id AS v FROM sh a JOIN sh b ON a.x = b.x AND a.doc_id <> b.doc_id JOIN size p ON p.doc_id = a.doc_id JOIN size q ON q.doc_id = b.doc_id
+                           GROUP BY a.doc_id, b.doc_id, p.n, q.n HAVING 100 * count(*) >= 80 * (p.n + q.n - count(*))),
+        r(u, v) AS (SELECT u, v FROM e UNION SELECT r.u, e.v FROM r JOIN e ON e.u = r.v)
+        SELECT d.doc_id, coalesce(size.n, 0) AS n_shingles, least(d.doc_id, coalesce(c.v, d.doc_id)) AS component_id, d.doc_id <= coalesce(c.v, d.doc_id) AS kept
+        FROM d LEFT JOIN size USING (doc_id) LEFT JOIN (SELECT u AS doc_id, min(v) AS v FROM r GROUP BY u) c USING (doc_id)
+    """,
 }

@@ -1,18 +1,19 @@
 """Substring deduplication by prefix-partitioned suffix trees, words as symbols.
 
-Every word starts a suffix; suffixes matter down to ``window`` words. A suffix is its path through the tree: the hash of
-its first ``PREFIX`` words on top, that of its whole window below, so that sorting paths puts suffixes in tree order.
-
-1. Census: suffixes are counted by their prefix. Prefixes are put together, or split by further bits of the path where
-   one alone is too many, until every group fits a task's memory (variable-length prefixes).
-2. Documents are in blocks. A block sends each group its paths, sorted and without repeats within the block (those are
-   marked at once), so a passage in a third of all documents comes to a group once for each block, not for each copy.
-3. A group merges the sorted lists: its subtree's leaves. Inner nodes at depth ``window`` have two leaves or more; they
-   are the repeats, and neighbouring ones the maximal repeats. Each block gets a bit for each of its paths.
-4. The block marks the words below these nodes and cuts them out.
-
-Paths have 80 bits by default; two different windows that share one are expected in fewer than one of 10**8 runs over a
-billion words. ``wide`` adds 64 bits for larger corpora. Documents are shuffled once, by block, for steps 2 and 4 together (the plan reuses the exchange).
+A repeat of ``window`` words or more is an inner node of the suffix tree at that depth or below, so only suffixes under such nodes are put into trees, and of these
+only the left-diverse ones: where every place of a window has the same word before it, the suffix one word earlier shows the same repeat.
+
+1. Filter. Blocks of documents ask with fingerprints of their windows (and of the word before each) which occur twice in all, and before which different
+   words stand. A fingerprint decides nothing: two windows that share one only make a tree larger.
+2. Suffixes. A block cuts its text at left-diverse windows into suffixes, each as far as windows go on to occur twice, as words. Equal ones become one leaf with a count by
+   partial aggregation, however many blocks have them.
+3. Prefixes. A census counts the text under each first word; prefixes with more than fits a task are lengthened (1, 2, 4, ... words, at most a window), so groups have
+   prefixes of variable length, and all suffixes that share a window are in one group.
+4. Subtrees. A group's suffixes in sorted order, with the words that neighbours have in common, are its subtree: each leaf hangs on an inner node at the greatest depth that it shares
+   with a neighbour. Words are compared, no hashes.
+5. Blocks get the depth of each of their suffixes and mark the words that nodes at ``window`` or deeper cover.
+
+That words before a window differ is told by 32 bits: in one of 2**32 cases a repeat of exactly that kind could be overlooked; nothing is removed that doesn't repeat.
 """
 
 from __future__ import annotations
@@ -25,118 +26,181 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from superlevel.llm.frames import in_blocks, n_blocks, only, slices, text_buffers
-from superlevel.llm.words import WIDE, Words, covered, find_words, mix, packed, unpacked, windows
+from superlevel.llm.exchange import ASK, as_table, ask, asking, heard
+from superlevel.llm.frames import discard, in_blocks, n_blocks, only_keyed, stash, text_buffers
+from superlevel.llm.words import Words, find_words, windows
 
-PREFIX = 8
-#: Bits of the prefix that the census counts; its table has two to this power of cells at most.
-CELL_BITS = 12
-SECOND_BASE, THIRD_BASE = np.uint64(0xA0761D6478BD642F), np.uint64(0xE7037ED1A0B428DB)
+DEEP, DIVERSE = 1, 2
+#: From so many bytes of text on, fingerprints have 64 bits instead of 48.
+WIDE_FROM = 2**40
 
 
-def paths(words: Words, window: int, wide: bool) -> tuple[np.ndarray, list[np.ndarray]]:
-    """(first word, path columns from the most significant on) of each suffix with a full window."""
+def fingerprints(words: Words, window: int, wide: bool) -> tuple[np.ndarray, list[np.ndarray]]:
+    """(first word of each window; fingerprints of the window, above, and of the word before it, below, in columns that sort by the window first)."""
     at, whole = windows(words, window)
-    _, prefix = windows(words, min(PREFIX, window), fitting=False)
-    high = (prefix[at] >> np.uint64(40) << np.uint64(40)) | (whole >> np.uint64(24))
-    columns = [high, (windows(words, window, SECOND_BASE)[1] >> np.uint64(48)).astype(np.uint16)]
+    before = np.zeros(len(words.hash), np.uint32)
+    before[1:] = (words.hash[:-1] >> np.uint64(32)).astype(np.uint32) | np.uint32(1)
+    before[words.start[:-1][words.counts > 0]] = 0
+    before = before[at]
     if wide:
-        columns.append(windows(words, window, THIRD_BASE)[1])
-    return at, columns
-
-
-def in_order(columns: list[np.ndarray]) -> tuple[np.ndarray, np.ndarray]:
-    """Sorting order, and for each place in it whether a new path starts."""
-    order = np.lexsort(columns[::-1]) if len(columns[0]) else np.empty(0, np.int64)
-    new = np.zeros(len(order), bool)
-    new[:1] = True
-    for c in columns:
-        s = c[order]
-        new[1:] |= s[1:] != s[:-1]
-    return order, new
-
-
-def group_bounds(cells: dict[int, int], most: int) -> list[int]:
-    """First path (its upper 64 bits) of each group, from the census."""
-    bounds, filled = [0], 0
-    for cell in range(2**CELL_BITS):
-        n = cells.get(cell, 0)
-        if filled and filled + n > most:
-            bounds.append(cell << (64 - CELL_BITS))
-            filled = 0
-        if n > most:  # this prefix alone is too much: go further down
-            parts = 1 << int(np.ceil(np.log2(n / most)))
-            width = (1 << (64 - CELL_BITS)) // parts
-            bounds += [(cell << (64 - CELL_BITS)) + k * width for k in range(1, parts)]
-            filled = n // parts
-        else:
-            filled += n
-    return bounds
-
-
-def repeats(docs: DataFrame, window: int = 35, block_mb: float = 5.0, group_suffixes: int = 1_500_000, wide: bool = False, finish=None, schema: str = "doc_id long, start long, stop long") -> DataFrame:
+        return at, [whole, before]
+    return at, [(whole >> np.uint64(16) << np.uint64(16)) | (before >> np.uint32(16)).astype(np.uint64), before.astype(np.uint16)]
+
+
+def same_keys(columns: list[np.ndarray]) -> tuple[list[np.ndarray], np.ndarray]:
+    """Distinct fingerprints in order with their counts up to 2, and which of them each is."""
+    *key, count = columns
+    if not len(count):
+        return columns, np.empty(0, np.int64)
+    order = np.lexsort(key[::-1])
+    new = np.ones(len(order), bool)
+    new[1:] = np.logical_or.reduce([k[order[1:]] != k[order[:-1]] for k in key])
+    which = np.empty(len(order), np.int64)
+    which[order] = np.cumsum(new) - 1
+    first = np.flatnonzero(new)
+    total = np.add.reduceat(count[order].astype(np.int64), first)
+    return [*[k[order[first]] for k in key], np.minimum(total, 2).astype(np.uint8)], which
+
+
+def judge(columns: list[np.ndarray], wide: bool) -> np.ndarray:
+    """Of sorted distinct fingerprints: whether the window occurs twice, and whether different words stand before it."""
+    window = columns[0] if wide else columns[0] >> np.uint64(16)
+    if not len(window):
+        return np.empty(0, np.uint8)
+    new = np.ones(len(window), bool)
+    new[1:] = window[1:] != window[:-1]
+    node, first = np.cumsum(new) - 1, np.flatnonzero(new)
+    several = np.bincount(node) > 1
+    often = np.add.reduceat(columns[-1].astype(np.int64), first) > 1
+    return (often * DEEP + several * DIVERSE).astype(np.uint8)[node]
+
+
+def suffixes(table: pa.Table, words: Words, window: int, at: np.ndarray, flags: np.ndarray) -> tuple[list[bytes], np.ndarray, np.ndarray, np.ndarray]:
+    """(distinct suffixes in order, words separated and ended by one space; how often each occurs; first word and suffix of all that occur)."""
+    n = len(words.hash)
+    deep, diverse = np.zeros(n + 1, bool), np.zeros(n + 1, bool)
+    deep[at], diverse[at] = (flags & DEEP) > 0, (flags & DIVERSE) > 0
+    first = np.zeros(n + 1, bool)
+    first[words.start[:-1][words.counts > 0]] = True
+    start = deep.copy()
+    start[1:] &= diverse[1:] | ~deep[:-1] | first[1:]
+    begins = np.flatnonzero(start)
+    stops = np.flatnonzero(start | ~deep)  # a suffix's windows end before the next start or the next window that isn't deep
+    ends = stops[np.searchsorted(stops, begins, side="right")] + window - 1 if len(begins) else begins
+    data, _ = text_buffers(table.column("text"))
+    raw = data.tobytes() if len(begins) else b""
+    found: dict[bytes, int] = {}
+    which = np.empty(len(begins), np.int64)
+    for i, (s, e) in enumerate(zip(words.begin[begins].tolist(), words.end[ends - 1].tolist() if len(begins) else [], strict=True)):
+        which[i] = found.setdefault(b" ".join(raw[s:e].split()) + b" ", len(found))
+    names = list(found)
+    order = sorted(range(len(names)), key=names.__getitem__)
+    rank = np.empty(len(names), np.int64)
+    rank[order] = np.arange(len(names))
+    which = rank[which]
+    return [names[i] for i in order], np.bincount(which, minlength=len(names)), begins, which
+
+
+def in_common(a: bytes, b: bytes) -> int:
+    """How many first words two suffixes share."""
+    n = min(len(a), len(b))
+    differ = np.frombuffer(a, np.uint8, n) != np.frombuffer(b, np.uint8, n)
+    k = int(differ.argmax()) if n else 0
+    return a[: k if n and differ[k] else n].count(b" ")
+
+
+def subtrees(window: int):
+    """Over suffixes in sorted order: (suffix, depth of the inner node it hangs on), of those at ``window`` words or deeper."""
+
+    def run(batches):
+        last, copies, depth = None, 0, 0  # a leaf is done when its right neighbour is known
+        for batch in batches:
+            out = []
+            for own, n in zip(batch.column("suffix").cast(pa.binary()).to_pylist(), batch.column("copies").to_pylist(), strict=True):
+                shared = in_common(last, own) if last is not None else 0
+                if last is not None and (copies > 1 or max(depth, shared) >= window):
+                    out.append((last, last.count(b" ") if copies > 1 else max(depth, shared)))
+                last, copies, depth = own, n, shared
+            yield pa.RecordBatch.from_arrays([pa.array([r[0] for r in out], pa.binary()).cast(pa.string()), pa.array([r[1] for r in out], pa.int64())], ["suffix", "depth"])
+        if last is not None and (copies > 1 or depth >= window):
+            yield pa.RecordBatch.from_arrays([pa.array([last], pa.binary()).cast(pa.string()), pa.array([last.count(b" ") if copies > 1 else depth], pa.int64())], ["suffix", "depth"])
+
+    return run
+
+
+def by_prefix(leaves: DataFrame, window: int, group_mb: float) -> tuple[DataFrame, int]:
+    """(``leaves`` with the prefix of their group, number of groups to deal): prefixes are lengthened while the text below one is more than ``group_mb``."""
+    size = F.octet_length("suffix").cast("long")
+    total = leaves.agg(F.sum(size)).first()[0] or 0
+    rows, k = leaves.withColumn("prefix", F.substring_index("suffix", " ", 1)), 1
+    while k < window and total > group_mb * 1e6:
+        heavy = stash(rows.groupBy("prefix").agg(F.sum(size).alias("size")).where(F.col("size") > int(group_mb * 1e6)).select("prefix", F.lit(True).alias("heavy")), "prefixes")
+        if not heavy.take(1):
+            break
+        k = min(window, 2 * k)
+        longer = F.when(F.col("heavy"), F.substring_index("suffix", " ", k)).otherwise(F.col("prefix"))
+        rows = rows.join(heavy, "prefix", "left").withColumn("prefix", longer).drop("heavy")
+    return rows, 1 + int(2 * total / (group_mb * 1e6))
+
+
+def repeats(docs: DataFrame, window: int = 35, block_mb: float = 5.0, part_keys: int = 1_500_000, group_mb: float = 16.0, wide: bool | None = None, fan: int | None = None, finish=None, schema: str = "doc_id long, start long, stop long") -> DataFrame:
     """What ``finish(table, words, cover)`` makes of each block: by default one row for each maximal run of covered words.
 
-    ``docs`` has doc_id and text. A word is covered if a window over it also starts anywhere else, in the same text or another.
+    ``docs`` has doc_id, text and row_key. A word is covered if a window over it also starts anywhere else, in the same text or another.
     """
     blocks = n_blocks(docs, block_mb)
     dealt = in_blocks(docs, blocks)
-    path_types = [np.uint64, np.uint16, *([np.uint64] if wide else [])]
+    text = blocks * block_mb * 1e6
+    wide = text > WIDE_FROM if wide is None else wide
+    parts = max(1, int(text / 6 / part_keys))
+    kinds = [np.uint64, np.uint32 if wide else np.uint16, np.uint8]
+    spread = {"fan": fan} if fan else {}
     finish = finish or run_rows
 
-    def census(batches):
-        total = np.zeros(2**CELL_BITS, np.int64)
-        for batch in batches:
-            for s, e in slices(batch, "text"):
-                words = find_words(*text_buffers(batch.column("text").slice(s, e - s)))
-                at, _ = windows(words, window)
-                prefix = windows(words, min(PREFIX, window), fitting=False)[1][at]
-                total += np.bincount((prefix >> np.uint64(64 - CELL_BITS)).astype(np.int64), minlength=2**CELL_BITS)
-        cells = np.flatnonzero(total)
-        yield pa.RecordBatch.from_arrays([pa.array(cells, pa.int32()), pa.array(total[cells], pa.int64())], ["cell", "n"])
-
-    counted = docs.select("text").mapInArrow(census, "cell int, n long").groupBy("cell").agg(F.sum("n").alias("n"))
-    bounds = np.array(group_bounds({r.cell: r.n for r in counted.collect()}, group_suffixes), np.uint64)
+    def keys(words: Words) -> tuple[np.ndarray, list[np.ndarray], np.ndarray]:
+        at, columns = fingerprints(words, window, wide)
+        return at, *same_keys([*columns, np.ones(len(at), np.uint8)])
 
     def send(table: pa.Table) -> pa.Table:
+        _, columns, _ = keys(find_words(*text_buffers(table.column("text"))))
+        return as_table(asking(table.column("block")[0].as_py(), columns[0], columns, parts, **spread), ASK)
+
+    def cut_up(table: pa.Table, told: pa.Table) -> tuple:
         words = find_words(*text_buffers(table.column("text")))
-        _, columns = paths(words, window, wide)
-        order, new = in_order(columns)
-        columns = [c[order[new]] for c in columns]
-        cuts = np.append(np.searchsorted(columns[0], bounds), len(columns[0]))
-        block = table.column("block")[0].as_py()
-        rows = [(block, g, e - s, packed(*[c[s:e] for c in columns])) for g, (s, e) in enumerate(zip(cuts[:-1].tolist(), cuts[1:].tolist(), strict=True)) if e > s]
-        return pa.table(dict(zip(("block", "part", "n", "paths"), map(list, zip(*rows, strict=True)), strict=True)) if rows else {"block": [], "part": [], "n": [], "paths": []}, schema=pa.schema([("block", pa.int32()), ("part", pa.int32()), ("n", pa.int64()), ("paths", pa.binary())]))
-
-    def subtree(table: pa.Table) -> pa.Table:
-        sizes = table.column("n").to_pylist()
-        lists = [unpacked(p.as_buffer(), n, *path_types) for p, n in zip(table.column("paths"), sizes, strict=True)]
-        order, new = in_order([np.concatenate(c) for c in zip(*lists, strict=True)])
-        node = np.cumsum(new) - 1
-        deep = np.bincount(node)[node] > 1  # leaves of inner nodes at full depth
-        flags = np.empty(len(order), bool)
-        flags[order] = deep
-        cuts = np.cumsum([0, *sizes])
-        bits = [np.packbits(flags[s:e]).tobytes() for s, e in zip(cuts[:-1], cuts[1:], strict=True)]
-        return pa.table([table.column("block"), table.column("part"), pa.array(bits, pa.binary())], names=["block", "part", "bits"])
-
-    def mark(table: pa.Table, answers: pa.Table) -> pa.Table:
-        words = find_words(*text_buffers(table.column("text")))
-        at, columns = paths(words, window, wide)
-        order, new = in_order(columns)
-        high = columns[0][order[new]]
-        cuts = np.append(np.searchsorted(high, bounds), len(high))
-        flags = np.zeros(len(high), bool)
-        for part, bits in zip(answers.column("part").to_pylist(), answers.column("bits").to_pylist(), strict=True):
-            s, e = cuts[part], cuts[part + 1]
-            flags[s:e] = np.unpackbits(np.frombuffer(bits, np.uint8), count=int(e - s))
-        path = np.cumsum(new) - 1
-        hit = (flags | (np.bincount(path, minlength=len(high)) > 1))[path] if len(high) else np.zeros(0, bool)
-        return finish(table, words, covered(at[order[hit]], window, len(words.hash)))
-
-    paths_sent = dealt.groupBy("block").applyInArrow(send, "block int, part int, n long, paths binary")
-    answers = paths_sent.groupBy("part").applyInArrow(subtree, "block int, part int, bits binary")
-    return dealt.groupBy("block").cogroup(answers.groupBy("block")).applyInArrow(mark, schema)
+        at, columns, which = keys(words)
+        flags = heard(told, columns[0], np.uint8, parts, **spread)
+        return words, *suffixes(table, words, window, at, flags[which])
+
+    def leaves_of(table: pa.Table, told: pa.Table) -> pa.Table:
+        _, names, copies, _, _ = cut_up(table, told)
+        n = len(names)
+        block = table.column("block")[0].as_py() if n else 0
+        return pa.table([pa.array([block] * n, pa.int64()), pa.array(np.arange(n)), pa.array(names, pa.binary()).cast(pa.string()), pa.array(copies, pa.int64())], names=["asker", "i", "suffix", "copies"])
+
+    def mark(table: pa.Table, told: pa.Table) -> pa.Table:
+        is_depth = told.column("part").to_numpy() < 0
+        words, names, _, begins, which = cut_up(table, told.filter(pa.array(~is_depth)))
+        depths = told.filter(pa.array(is_depth))
+        depth = np.zeros(len(names), np.int64)
+        depth[depths.column("a").to_numpy()] = depths.column("n").to_numpy()
+        change = np.zeros(len(words.hash) + 1, np.int64)
+        long = depth[which]
+        np.add.at(change, begins, long > 0)
+        np.add.at(change, begins + long, -(long > 0).astype(np.int64))
+        return finish(table, words, np.cumsum(change[:-1]) > 0)
+
+    asked = dealt.groupBy("block").applyInArrow(send, ASK)
+    told = ask(asked, parts, kinds, np.uint8, lambda c: c[0], same_keys, lambda c: (judge(c, wide), 0, 0), **spread)
+    told = stash(told.select("asker", "part", "n", "packed"), "flags")
+    found = stash(dealt.groupBy("block").cogroup(told.groupBy(F.col("asker").cast("int"))).applyInArrow(leaves_of, "asker long, i long, suffix string, copies long"), "suffixes")
+    leaves = stash(found.groupBy("suffix").agg(F.sum("copies").alias("copies")), "leaves")
+    grouped, groups = by_prefix(leaves, window, group_mb)
+    ordered = grouped.repartition(max(groups, 1), "prefix").sortWithinPartitions("suffix").select("suffix", "copies")
+    deep = ordered.mapInArrow(subtrees(window), "suffix string, depth long")
+    depths = stash(found.join(deep, "suffix").select("asker", F.lit(-1).cast("long").alias("part"), F.col("depth").alias("n"), F.lit(None).cast("binary").alias("packed"), F.col("i").alias("a")), "depths")
+    discard(leaves, found)
+    both = told.withColumn("a", F.lit(0).cast("long")).unionByName(depths)
+    return dealt.groupBy("block").cogroup(both.groupBy(F.col("asker").cast("int"))).applyInArrow(mark, schema)
 
 
 def run_rows(table: pa.Table, words: Words, cover: np.ndarray) -> pa.Table:
@@ -179,4 +243,4 @@ def remove_repeats(docs: DataFrame, window: int = 35, id_col: str = "doc_id", te
     left out; an empty table gives an empty result.
     """
     schema = "doc_id long, n_words long, n_removed long, kept_sha256 string" + (", kept string" if with_text else "")
-    return repeats(only(docs, id_col, text_col), window, finish=kept_rows if with_text else digest_rows, schema=schema, **options)
+    return repeats(only_keyed(docs, id_col, text_col), window, finish=kept_rows if with_text else digest_rows, schema=schema, **options)

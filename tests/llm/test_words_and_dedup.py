@@ -7,9 +7,11 @@ from collections import Counter, defaultdict
 
 import numpy as np
 import pytest
+from pyspark.sql import functions as F
 
 from superlevel.llm import exact, minhash, suffix_array, suffix_tree
 from superlevel.llm.components import connected_components
+from superlevel.llm.frames import in_blocks, only_keyed
 from superlevel.llm.words import find_words, packed, unpacked
 
 SCHEMA = "doc_id long, text string, kept string, n long"
@@ -51,7 +53,7 @@ def test_substring_dedup(spark, w):
                 gone[s : s + w] = [True] * w
         kept = " ".join(x for x, g in zip(own, gone) if not g)
         expected.append((i, len(own), sum(gone), hashlib.sha256(kept.encode()).hexdigest(), kept))
-    got = [tuple(r) for r in suffix_tree.remove_repeats(table(spark, rows), w, block_mb=0.001, group_suffixes=500, wide=w == 3).collect()]
+    got = [tuple(r) for r in suffix_tree.remove_repeats(table(spark, rows), w, block_mb=0.001, part_keys=50, group_mb=0.001, wide=w == 3, fan=3 if w < 5 else None).collect()]
     assert sorted(got, key=str) == sorted(expected, key=str)
     assert suffix_tree.remove_repeats(table(spark, rows).limit(0), w).count() == 0
 
@@ -77,7 +79,7 @@ def test_suffix_array_keeps_first_places(spark, w):
                     gone[s : s + w] = [True] * w
         kept = " ".join(x for x, g in zip(own, gone) if not g)
         expected.append((i, len(own), sum(again), sum(gone), hashlib.sha256(kept.encode()).hexdigest()))
-    got = [tuple(r)[:5] for r in suffix_array.remove_repeats(table(spark, rows), w, carry=["n"], block_mb=0.001).collect()]
+    got = [tuple(r)[:5] for r in suffix_array.remove_repeats(table(spark, rows), w, carry=["n"], block_mb=0.001, part_mb=0.002, fan=3).collect()]
     assert sorted(got, key=str) == sorted(expected, key=str)
     texts = {r["doc_id"]: r["kept"] for r in suffix_array.remove_repeats(table(spark, rows), w, block_mb=0.001).collect()}
     for (i, t), e in zip(rows, expected):
@@ -192,3 +194,17 @@ def test_words_and_packing():
     a, b = np.array([3, 1, 2], np.uint64), np.array([9, 8, 7], np.uint16)
     x, y = unpacked(packed(a, b), 3, np.uint64, np.uint16)
     assert x.tolist() == a.tolist() and y.tolist() == b.tolist()
+
+
+def test_repeated_rows_spread_over_blocks(spark):
+    """100,000 equal rows: no block gets them all, any two scans agree, and the operators treat them as different places."""
+    text = " ".join(f"w{i}" for i in range(40))
+    df = spark.range(100_000).select(F.lit(7).cast("long").alias("doc_id"), F.lit(text).alias("text"))
+    rows = only_keyed(df)
+    n = {r["block"]: r["count"] for r in in_blocks(rows, 64).groupBy("block").count().collect()}
+    assert len(n) == 64 and max(n.values()) < 2 * 100_000 / 64
+    assert in_blocks(rows, 64).exceptAll(in_blocks(rows.repartition(3), 64)).count() == 0
+    got = suffix_tree.remove_repeats(df, 35, with_text=False).groupBy("n_words", "n_removed").count().collect()
+    assert [tuple(r) for r in got] == [(40, 40, 100_000)]
+    got = suffix_array.remove_repeats(df, 35, with_text=False).groupBy("n_removed").count().collect()
+    assert sorted(tuple(r) for r in got) == [(0, 1), (40, 99_999)]
