@@ -3,11 +3,12 @@
 Of the ``GRAM``-word windows within a window of ``window`` words, the one with the smallest hash (the first of several) is its minimiser; equal
 windows choose it at the same place, so every repeated window has its repeat among the suffixes that start there.
 
-1. Blocks of documents tell which minimisers they have; those seen once in all are dropped.
-2. The others are sent with the words around them to a group by their hash, each distinct surrounding once for a block.
-3. A group sorts the suffixes, compares neighbours (and likewise to the left, over the reversed words), and goes on with those whose match can be
+1. Blocks of documents ask which of their minimisers occur twice in all; the others are dropped.
+2. These are sent with the words around them to parts by their hash (see ``exchange``), each distinct surrounding once for a block.
+3. A part sorts the suffixes, compares neighbours (and likewise to the left, over the reversed words), and goes on with those whose match can be
    extended to ``window`` words. Extension is then decided for each window around a minimiser among all equal ones, without pairs.
-4. Blocks get two bits for each window: it repeats; an earlier place (smaller doc_id, then position) has it too.
+4. Blocks get two bits for each window: it repeats; an earlier place (smaller doc_id, then position) has it too. Of equal surroundings
+   only the first place takes part in step 3; at the others all windows repeat.
 
 What step 4 removes is every word in a window that an earlier place has: the first occurrence of a passage stays.
 """
@@ -20,9 +21,11 @@ import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
 from pyspark.sql import DataFrame
+from pyspark.sql import functions as F
 
-from superlevel.llm.frames import in_blocks, n_blocks, only, text_buffers
-from superlevel.llm.words import SECOND, WIDE, Words, covered, find_words, mix, packed, powers, unpacked, windows
+from superlevel.llm.exchange import ASK, FAN, as_table, ask, asking, distinct_counts, heard
+from superlevel.llm.frames import in_blocks, keyed, n_blocks, stash, text_buffers
+from superlevel.llm.words import SECOND, WIDE, Words, covered, find_words, mix, powers, windows
 
 GRAM = 10
 
@@ -70,11 +73,6 @@ def surroundings(words: Words, at: np.ndarray, low: np.ndarray, high: np.ndarray
     return around, mix(whole + low.astype(np.uint64) * SECOND + (high.astype(np.uint64) << np.uint64(32)))
 
 
-def part_of(hashes: np.ndarray, parts: int) -> np.ndarray:
-    """Minimisers have small hashes, so they are mixed anew."""
-    return (mix(hashes + SECOND) % np.uint64(parts)).astype(np.int64)
-
-
 def longest(rows: np.ndarray, group: np.ndarray) -> np.ndarray:
     """For each row the longest common prefix with any other row of its group, found at a neighbour in sorted order."""
     n, width = rows.shape
@@ -125,122 +123,116 @@ def matches(gram: np.ndarray, around: np.ndarray, low: np.ndarray, high: np.ndar
     return again, later
 
 
-def repeats(docs: DataFrame, window: int, finish, schema: str, block_mb: float = 8.0) -> DataFrame:
-    """What ``finish(table, words, again, later)`` makes of each block; the two masks mark words. ``docs`` has doc_id and text."""
-    if window - min(GRAM, window) > 63:
+def same_surroundings(columns: list[np.ndarray]) -> tuple[list[np.ndarray], np.ndarray]:
+    """Distinct (minimiser, surrounding) with their first place and count up to 2, and which of them each is."""
+    gram, name, ids, pos, block = columns[:5]
+    order = np.lexsort((block, pos, ids, name, gram))
+    new = np.ones(len(order), bool)
+    new[1:] = (gram[order[1:]] != gram[order[:-1]]) | (name[order[1:]] != name[order[:-1]])
+    which = np.empty(len(order), np.int64)
+    which[order] = np.cumsum(new) - 1
+    first = np.flatnonzero(new)
+    total = np.add.reduceat(columns[-1][order].astype(np.int64), first) if len(first) else np.empty(0, np.int64)
+    return [*[c[order[first]] for c in columns[:-1]], np.minimum(total, 2).astype(np.uint8)], which
+
+
+#: What a block hears of a surrounding: bits of windows, and its first place.
+VERDICT = np.dtype([("again", np.uint64), ("later", np.uint64), ("id", np.int64), ("pos", np.uint32), ("block", np.int32)])
+
+
+def repeats(docs: DataFrame, window: int, finish, schema: str, block_mb: float = 8.0, part_mb: float = 16.0, fan: int = FAN) -> DataFrame:
+    """What ``finish(table, words, again, later)`` makes of each block; the two masks mark words. ``docs`` has doc_id, text and row_key."""
+    gram = min(GRAM, window)
+    if window - gram > 63:
         raise ValueError("windows of up to 73 words")
     blocks = n_blocks(docs, block_mb)
     dealt = in_blocks(docs, blocks)
-    few, many = blocks // 4 + 1, 2 * blocks
+    few, many = blocks // 4 + 1, 1 + int(blocks * block_mb * 4 / part_mb)
+    width = 2 * window - gram
+    around_type = np.dtype(("V", 4 * width))
+    kinds = [np.uint64, np.uint64, np.int64, np.uint32, np.int32, np.uint8, np.uint8, around_type, np.uint8]
 
     def sorted_rows(table: pa.Table) -> pa.Table:
         return table.take(pc.sort_indices(table, [("doc_id", "ascending"), ("text", "ascending")])) if table.num_rows > 1 else table
 
     def tell(table: pa.Table) -> pa.Table:
         _, grams, _, _ = anchors(find_words(*text_buffers(table.column("text"))), window)
-        grams, counts = np.unique(grams, return_counts=True)
-        part = part_of(grams, few)
-        order = np.argsort(part, kind="stable")
-        cuts = np.searchsorted(part[order], np.arange(few + 1))
-        rows = [(g, int(e - s), packed(grams[order[s:e]], np.minimum(counts[order[s:e]], 2).astype(np.uint8))) for g, (s, e) in enumerate(zip(cuts[:-1], cuts[1:], strict=True)) if e > s]
-        block = table.column("block")[0].as_py()
-        return pa.table([pa.array([block] * len(rows), pa.int32()), pa.array([r[0] for r in rows], pa.int32()), pa.array([r[1] for r in rows], pa.int64()), pa.array([r[2] for r in rows], pa.binary())], names=["block", "part", "n", "grams"])
-
-    def live(table: pa.Table) -> pa.Table:
-        sizes = table.column("n").to_pylist()
-        lists = [unpacked(p.as_buffer(), n, np.uint64, np.uint8) for p, n in zip(table.column("grams"), sizes, strict=True)]
-        grams, counts = (np.concatenate(c) for c in zip(*lists, strict=True))
-        distinct, which = np.unique(grams, return_inverse=True)
-        several = np.bincount(which, weights=counts)[which] > 1
-        cuts = np.cumsum([0, *sizes])
-        bits = [np.packbits(several[s:e]).tobytes() for s, e in zip(cuts[:-1], cuts[1:], strict=True)]
-        return pa.table([table.column("block"), table.column("part"), pa.array(bits, pa.binary())], names=["block", "part", "bits"])
-
-    def distinct_surroundings(table: pa.Table, keep) -> tuple:
-        """Words, minimisers that ``keep`` wants, and for each the number of its surrounding among the sorted distinct ones, whose first places come last."""
+        names, counts = np.unique(mix(grams), return_counts=True)  # minimisers are small numbers, so they are spread anew
+        return as_table(asking(table.column("block")[0].as_py(), names, [names, np.minimum(counts, 2).astype(np.uint8)], few, fan), ASK)
+
+    def surrounded(table: pa.Table, alive: pa.Table | None) -> tuple:
+        """Words; of the minimisers (with ``alive``, those that occur twice): place, spread hash, reach, surrounding; the distinct ones, their first places, which each is."""
         words = find_words(*text_buffers(table.column("text")))
         at, grams, low, high = anchors(words, window)
-        wanted = keep(grams)
-        at, grams, low, high = at[wanted], grams[wanted], low[wanted], high[wanted]
+        grams = mix(grams)
+        if alive is not None:
+            names, which = np.unique(grams, return_inverse=True)
+            wanted = heard(alive, names, np.uint8, few, fan)[which] > 0
+            at, grams, low, high = at[wanted], grams[wanted], low[wanted], high[wanted]
         around, whole = surroundings(words, at, low, high, window)
-        names, first, which = np.unique(whole, return_index=True, return_inverse=True)  # rows are sorted, so the first is the earliest
-        return words, at, grams, low, high, around, names, first, which
-
-    def send(table: pa.Table, answers: pa.Table) -> pa.Table:
-        table = sorted_rows(table)
-
-        def keep(grams: np.ndarray) -> np.ndarray:
-            own = np.unique(grams)
-            part = part_of(own, few)
-            order = np.argsort(part, kind="stable")
-            cuts = np.searchsorted(part[order], np.arange(few + 1))
-            flags = np.zeros(len(own), bool)
-            for p, bits in zip(answers.column("part").to_pylist(), answers.column("bits").to_pylist(), strict=True):
-                flags[order[cuts[p] : cuts[p + 1]]] = np.unpackbits(np.frombuffer(bits, np.uint8), count=int(cuts[p + 1] - cuts[p]))
-            return flags[np.searchsorted(own, grams)]
-
-        words, at, grams, low, high, around, names, first, which = distinct_surroundings(table, keep)
-        block = table.column("block")[0].as_py() if table.num_rows else 0
+        order = np.lexsort((whole, grams))  # stable, and rows are sorted, so the first is the earliest
+        new = np.ones(len(order), bool)
+        new[1:] = (whole[order[1:]] != whole[order[:-1]]) | (grams[order[1:]] != grams[order[:-1]])
+        which = np.empty(len(order), np.int64)
+        which[order] = np.cumsum(new) - 1
+        first = order[new]
         row = np.searchsorted(words.start, at[first], side="right") - 1
         ids = table.column("doc_id").fill_null(2**63 - 1).to_numpy()[row].astype(np.int64) if len(first) else np.empty(0, np.int64)
         pos = (at[first] - words.start[row]).astype(np.uint32)
-        part = part_of(grams[first], many)
-        order = np.argsort(part, kind="stable")
-        cuts = np.searchsorted(part[order], np.arange(many + 1))
-        out = []
-        for g, (s, e) in enumerate(zip(cuts[:-1], cuts[1:], strict=True)):
-            if e > s:
-                o = order[s:e]
-                f = first[o]
-                out.append((g, int(e - s), packed(names[o], grams[f], ids[o], pos[o], low[f].astype(np.uint8), high[f].astype(np.uint8)) + around[f].T.tobytes()))
-        return pa.table([pa.array([block] * len(out), pa.int32()), pa.array([r[0] for r in out], pa.int32()), pa.array([r[1] for r in out], pa.int64()), pa.array([r[2] for r in out], pa.binary())], names=["block", "part", "n", "suffixes"])
-
-    def compare(table: pa.Table) -> pa.Table:
-        types = (np.uint64, np.uint64, np.int64, np.uint32, np.uint8, np.uint8)
-        head = sum(np.dtype(t).itemsize for t in types)
-        width = 2 * window - min(GRAM, window)
-        sizes, columns, arounds = table.column("n").to_pylist(), [], []
-        for raw, n in zip(table.column("suffixes"), sizes, strict=True):
-            raw = raw.as_buffer()
-            columns.append(unpacked(raw, n, *types))
-            arounds.append(np.frombuffer(raw, np.uint32, n * width, n * head).reshape(width, n).T)
-        names, grams, ids, pos, low, high = (np.concatenate(c) for c in zip(*columns, strict=True))
-        blocks_of = np.repeat(np.array(table.column("block").to_pylist()), sizes)
-        again, later = matches(grams, np.ascontiguousarray(np.concatenate(arounds)), low.astype(np.int64), high.astype(np.int64), (ids, pos, blocks_of), window)
-        hit = again > 0
-        order = np.flatnonzero(hit)
-        cuts = np.flatnonzero(np.diff(blocks_of[order], prepend=-1, append=-1))
-        rows = [(int(blocks_of[order[s]]), int(e - s), packed(names[order[s:e]], again[order[s:e]], later[order[s:e]])) for s, e in zip(cuts[:-1], cuts[1:], strict=True)]
-        return pa.table([pa.array([r[0] for r in rows], pa.int32()), pa.array([r[1] for r in rows], pa.int64()), pa.array([r[2] for r in rows], pa.binary())], names=["block", "n", "found"])
-
-    def mark(table: pa.Table, answers: pa.Table) -> pa.Table:
+        return words, at, grams, low, high, around, whole, first, which, ids, pos
+
+    def send(table: pa.Table, alive: pa.Table) -> pa.Table:
         table = sorted_rows(table)
-        lists = [unpacked(p.as_buffer(), n, np.uint64, np.uint64, np.uint64) for p, n in zip(answers.column("found"), answers.column("n").to_pylist(), strict=True)]
-        found = [np.concatenate(c) for c in zip(*lists, strict=True)] if lists else [np.empty(0, np.uint64)] * 3
-        words, at, _, low, high, _, names, first, which = distinct_surroundings(table, lambda grams: np.ones(len(grams), bool))
-        again, later = np.zeros(len(names), np.uint64), np.zeros(len(names), np.uint64)
-        if len(found[0]):
-            spot = np.searchsorted(names, found[0])
-            again[spot], later[spot] = found[1], found[2]
-        every = np.zeros(len(at), np.uint64)  # all windows of a minimiser
-        for o in range(window - min(GRAM, window) + 1):
+        _, _, grams, low, high, around, whole, first, which, ids, pos = surrounded(table, alive)
+        block = table.column("block")[0].as_py() if table.num_rows else 0
+        copies = np.minimum(np.bincount(which, minlength=len(first)), 2).astype(np.uint8)
+        whole_around = np.ascontiguousarray(around[first]).view(around_type).reshape(len(first)) if len(first) else np.empty(0, around_type)
+        columns = [grams[first], whole[first], ids, pos, np.full(len(first), block, np.int32), low[first].astype(np.uint8), high[first].astype(np.uint8), whole_around, copies]
+        return as_table(asking(block, grams[first], columns, many, fan), ASK)
+
+    def compare(columns: list[np.ndarray]) -> tuple[np.ndarray, int, int]:
+        grams, _, ids, pos, block, low, high, around, copies = columns
+        out = np.zeros(len(grams), VERDICT)
+        out["id"], out["pos"], out["block"] = ids, pos, block
+        if len(grams):
+            words = np.ascontiguousarray(around).view(np.uint32).reshape(len(grams), width)
+            again, later = matches(grams, words, low.astype(np.int64), high.astype(np.int64), (ids, pos, block), window)
+            out["again"], out["later"] = np.where(copies > 1, all_windows(low, high), again), later
+        return out, 0, 0
+
+    def all_windows(low: np.ndarray, high: np.ndarray) -> np.ndarray:
+        every = np.zeros(len(low), np.uint64)
+        for o in range(window - gram + 1):
             every |= ((low <= o) & (o <= high)).astype(np.uint64) << np.uint64(o)
-        copy = np.bincount(which, minlength=len(names)) > 1
+        return every
+
+    def mark(table: pa.Table, told: pa.Table) -> pa.Table:
+        table = sorted_rows(table)
+        kind = told.column("kind").to_numpy()
+        words, at, grams, low, high, _, _, first, which, ids, pos = surrounded(table, told.filter(pa.array(kind == 0)))
+        verdict = heard(told.filter(pa.array(kind == 1)), grams[first], VERDICT, many, fan)
+        block = table.column("block")[0].as_py() if table.num_rows else 0
+        own = (verdict["id"] == ids) & (verdict["pos"] == pos) & (verdict["block"] == block)  # the first place of all
         earliest = np.zeros(len(at), bool)
-        earliest[first] = True
-        again, later = np.where(copy[which], every, again[which]), np.where(earliest, later[which], every)
+        earliest[first] = own
+        again, later = verdict["again"][which], np.where(earliest, verdict["later"][which], all_windows(low, high))
         starts = [[], []]
-        for o in range(window - min(GRAM, window) + 1):
+        for o in range(window - gram + 1):
             for k, bits in enumerate((again, later)):
                 starts[k].append(at[(bits >> np.uint64(o)) & np.uint64(1) == 1] - o)
         n = len(words.hash)
         return finish(table, words, *(covered(np.concatenate(s), window, n) for s in starts))
 
-    grams = dealt.groupBy("block").applyInArrow(tell, "block int, part int, n long, grams binary")
-    alive = grams.groupBy("part").applyInArrow(live, "block int, part int, bits binary")
-    sent = dealt.groupBy("block").cogroup(alive.groupBy("block")).applyInArrow(send, "block int, part int, n long, suffixes binary")
-    found = sent.groupBy("part").applyInArrow(compare, "block int, n long, found binary")
-    return dealt.groupBy("block").cogroup(found.groupBy("block")).applyInArrow(mark, schema)
+    def place(columns: list[np.ndarray]) -> np.ndarray:
+        return columns[0]
+
+    asked = dealt.groupBy("block").applyInArrow(tell, ASK)
+    alive = ask(asked, few, [np.uint64, np.uint8], np.uint8, place, distinct_counts(2), lambda c: (c[1] > 1, 0, 0), fan).select("asker", "part", "n", "packed")
+    alive = stash(alive, "alive")
+    sent = dealt.groupBy("block").cogroup(alive.groupBy(F.col("asker").cast("int"))).applyInArrow(send, ASK)
+    found = ask(sent, many, kinds, VERDICT, place, same_surroundings, compare, fan).select("asker", "part", "n", "packed")
+    told = alive.withColumn("kind", F.lit(0)).unionByName(found.withColumn("kind", F.lit(1)))
+    return dealt.groupBy("block").cogroup(told.groupBy(F.col("asker").cast("int"))).applyInArrow(mark, schema)
 
 
 def without(data: bytes, begin: np.ndarray, gone: np.ndarray) -> bytes:
@@ -254,7 +246,7 @@ def without(data: bytes, begin: np.ndarray, gone: np.ndarray) -> bytes:
     return b"".join(out)
 
 
-def remove_repeats(docs: DataFrame, window: int = 50, id_col: str = "doc_id", text_col: str = "text", carry: list[str] | None = None, with_text: bool = True, block_mb: float = 8.0) -> DataFrame:
+def remove_repeats(docs: DataFrame, window: int = 50, id_col: str = "doc_id", text_col: str = "text", carry: list[str] | None = None, with_text: bool = True, **options) -> DataFrame:
     """doc_id, n_words, n_repeated, n_removed, kept_sha256 and, with ``with_text``, kept of every row; columns named in ``carry`` as well.
 
     n_repeated: words in a window of ``window`` words that also occurs elsewhere, same text included. n_removed: words in one that an earlier
@@ -263,9 +255,7 @@ def remove_repeats(docs: DataFrame, window: int = 50, id_col: str = "doc_id", te
     counts as empty and stays null only in what ``carry`` names; texts shorter than a window are left alone; an empty table gives an empty result.
     """
     carry = [c for c in (carry or []) if c not in (id_col, text_col)]
-    from pyspark.sql import functions as F
-
-    base = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.coalesce(F.col(text_col), F.lit("")).alias("text"), *[F.col(f"`{c}`").alias(f"_carry{i}") for i, c in enumerate(carry)])
+    base = keyed(docs, F.col(id_col).cast("long").alias("doc_id"), F.coalesce(F.col(text_col), F.lit("")).alias("text"), *[F.col(f"`{c}`").alias(f"_carry{i}") for i, c in enumerate(carry)])
     kinds = {f"_carry{i}": base.schema[f"_carry{i}"].dataType.simpleString() for i in range(len(carry))}
     schema = "doc_id long, n_words long, n_repeated long, n_removed long, kept_sha256 string" + ", kept string" * with_text + "".join(f", {c} {kind}" for c, kind in kinds.items())
 
@@ -289,4 +279,4 @@ def remove_repeats(docs: DataFrame, window: int = 50, id_col: str = "doc_id", te
         columns += [pa.array(texts, pa.binary()).cast(pa.string())] if with_text else []
         return pa.table(columns + [table.column(c) for c in kinds], names=["doc_id", "n_words", "n_repeated", "n_removed", "kept_sha256", *["kept"] * with_text, *kinds])
 
-    return repeats(base, window, finish, schema, block_mb).withColumnsRenamed({f"_carry{i}": c for i, c in enumerate(carry)})
+    return repeats(base, window, finish, schema, **options).withColumnsRenamed({f"_carry{i}": c for i, c in enumerate(carry)})
