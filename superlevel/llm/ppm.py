@@ -21,8 +21,9 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from superlevel.llm.frames import in_blocks, n_blocks, only, slices, stash, text_buffers
-from superlevel.llm.words import SECOND, find_words, mix, packed, unpacked
+from superlevel.llm.exchange import ASK, FAN, as_table, ask, asking, heard
+from superlevel.llm.frames import in_blocks, n_blocks, only, only_keyed, slices, stash, text_buffers
+from superlevel.llm.words import find_words, mix
 
 BEGIN, END = 0xFF, 0xFE
 ORDER = 4  # of the query
@@ -231,7 +232,13 @@ def trigram_counts(texts: DataFrame, folds: int, fold: int) -> DataFrame:
     return texts.mapInArrow(count, "cell int, n long").groupBy("cell").agg(F.sum("n").alias("n"))
 
 
-def score(docs: DataFrame, folds: int = 7, fold: int = 2, id_col: str = "doc_id", text_col: str = "text", block_mb: float = 6.0, order: int = 2) -> DataFrame:
+def place_of(columns: list[np.ndarray]) -> np.ndarray:
+    """Where (key, is it a gram, ...) is asked for: words by their hash in the lower half, grams by the last three bytes of their context in the upper half."""
+    key, kind = columns[0], columns[1]
+    return np.where(kind == 0, key >> np.uint64(1), (mix((key >> np.uint64(8)) & np.uint64(0xFFFFFF)) >> np.uint64(1)) | np.uint64(1 << 63))
+
+
+def score(docs: DataFrame, folds: int = 7, fold: int = 2, id_col: str = "doc_id", text_col: str = "text", block_mb: float = 6.0, order: int = 2, fan: int = FAN) -> DataFrame:
     """doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score, n_bytes of every row.
 
     Words (A-Z lower-cased) and one end are the tokens of the base model, an add-one unigram over the training tokens: n_known of a text's tokens have been
@@ -241,93 +248,89 @@ def score(docs: DataFrame, folds: int = 7, fold: int = 2, id_col: str = "doc_id"
     """
     if not 2 <= order <= 7:
         raise ValueError("the order must be from 2 to 7")
-    texts = only(docs, id_col, text_col)
+    texts = only_keyed(docs, id_col, text_col)
     blocks = n_blocks(texts, block_mb)
     dealt = in_blocks(texts, blocks)
-    parts = max(1, blocks // 4)
+    parts = max(1, blocks // 2)  # half of them for words
 
-    def distinct_words(table: pa.Table):
+    def text_keys(table: pa.Table, train: np.ndarray) -> tuple:
+        """Words; the distinct keys of the block (words, then grams) in order of their places with their counts in texts to learn from; places; the words' keys; the distinct grams."""
         words = find_words(*text_buffers(table.column("text")), lower=True)
         names, which = np.unique(words.hash, return_inverse=True)
-        part = (mix(names + SECOND) % np.uint64(parts)).astype(np.int64)
-        by_part = np.argsort(part, kind="stable")
-        return words, names, which, by_part, np.searchsorted(part[by_part], np.arange(parts + 1))
-
-    def distinct_grams(table: pa.Table, train: np.ndarray):
-        """(distinct grams, their counts in texts to learn from, order by part, cuts)."""
-        found, counts = [np.empty(0, np.uint64)], [np.empty(0)]
-        for s, e in slices(table, "text", 2_000_000):
-            own, offsets = grams(*text_buffers(table.column("text").slice(s, e - s)), order)
-            codes, names = pd.factorize(own)
-            found.append(names)
-            counts.append(np.bincount(codes, weights=np.repeat(train[s:e], np.diff(offsets)), minlength=len(names)))
-        names, which = np.unique(np.concatenate(found), return_inverse=True)
-        counts = np.bincount(which, weights=np.concatenate(counts), minlength=len(names)).astype(np.uint32)
-        part = (mix((names >> np.uint64(8)) & np.uint64(0xFFFFFF)) % np.uint64(parts)).astype(np.int64)
-        by_part = np.argsort(part, kind="stable")
-        return names, counts, by_part, np.searchsorted(part[by_part], np.arange(parts + 1))
+        keys, counts, is_gram = [names], [np.bincount(which, weights=np.repeat(train, words.counts), minlength=len(names))], [np.zeros(len(names), np.uint8)]
+        distinct = np.empty(0, np.uint64)
+        if order > 2:
+            found, often = [distinct], [np.empty(0)]
+            for s, e in slices(table, "text", 2_000_000):
+                own, offsets = grams(*text_buffers(table.column("text").slice(s, e - s)), order)
+                codes, some = pd.factorize(own)
+                found.append(some)
+                often.append(np.bincount(codes, weights=np.repeat(train[s:e], np.diff(offsets)), minlength=len(some)))
+            distinct, each = np.unique(np.concatenate(found), return_inverse=True)
+            keys.append(distinct)
+            counts.append(np.bincount(each, weights=np.concatenate(often), minlength=len(distinct)))
+            is_gram.append(np.ones(len(distinct), np.uint8))
+        columns = [np.concatenate(keys), np.concatenate(is_gram), np.concatenate(counts).astype(np.uint64)]
+        where = place_of(columns)
+        by_place = np.lexsort((columns[0], where))
+        return words, [c[by_place] for c in columns], where[by_place], by_place, which, distinct
 
     def learn(table: pa.Table) -> pa.Table:
-        block = table.column("block")[0].as_py()
         train = in_training(table.column("doc_id").to_pylist(), folds, fold)
-        words, names, which, by_part, cuts = distinct_words(table)
-        counts = np.bincount(which[np.repeat(train, words.counts)], minlength=len(names)).astype(np.uint32)
-        rows = [(p, int(e - s), packed(names[by_part[s:e]], counts[by_part[s:e]])) for p, (s, e) in enumerate(zip(cuts[:-1], cuts[1:], strict=True)) if e > s]
-        if order > 2:  # parts of grams come after those of words
-            names, counts, by_part, cuts = distinct_grams(table, train)
-            rows += [(parts + p, int(e - s), packed(names[by_part[s:e]], counts[by_part[s:e]])) for p, (s, e) in enumerate(zip(cuts[:-1], cuts[1:], strict=True)) if e > s]
-        return pa.table([pa.array([block] * len(rows), pa.int32()), *[pa.array([r[k] for r in rows], t) for k, t in enumerate((pa.int32(), pa.int64(), pa.binary()))]], names=["block", "part", "n", "packed"])
-
-    def add(table: pa.Table) -> pa.Table:
-        part, sizes, blocks_of = table.column("part")[0].as_py(), table.column("n").to_pylist(), table.column("block").to_pylist()
-        lists = [unpacked(p.as_buffer(), n, np.uint64, np.uint32) for p, n in zip(table.column("packed"), sizes, strict=True)]
-        names, which = np.unique(np.concatenate([x[0] for x in lists]), return_inverse=True)
-        totals = np.bincount(which, weights=np.concatenate([x[1] for x in lists]), minlength=len(names)).astype(np.int64)
-        answer = totals if part < parts else gram_logs(names, totals, order, Level(*model.value[0]), *model.value[1]).astype(np.float32)
-        back, cuts = answer[which], np.cumsum([0, *sizes])
-        rows = [(b, part, n, 0, 0, packed(back[s:e])) for b, n, s, e in zip(blocks_of, sizes, cuts[:-1], cuts[1:], strict=True)]
-        if part < parts:
-            rows.append((-1, part, 0, int(totals.sum()), int((totals > 0).sum()), b""))
-        types = (pa.int32(), pa.int32(), pa.int64(), pa.int64(), pa.int64(), pa.binary())
-        return pa.table([pa.array([r[k] for r in rows], t) for k, t in enumerate(types)], names=["block", "part", "n", "total", "distinct", "packed"])
+        _, columns, where, _, _, _ = text_keys(table, train)
+        return as_table(asking(table.column("block")[0].as_py(), where, columns, parts, fan), ASK)
+
+    def add(columns: list[np.ndarray]) -> tuple[list[np.ndarray], np.ndarray]:
+        key, kind, count = columns
+        where = place_of(columns)
+        by_place = np.lexsort((key, where))
+        new = np.ones(len(key), bool)
+        new[1:] = (key[by_place[1:]] != key[by_place[:-1]]) | (kind[by_place[1:]] != kind[by_place[:-1]])
+        which = np.empty(len(key), np.int64)
+        which[by_place] = np.cumsum(new) - 1
+        first = by_place[new]
+        return [key[first], kind[first], np.bincount(which, weights=count, minlength=len(first)).astype(np.uint64)], which
+
+    def settle(columns: list[np.ndarray]) -> tuple[np.ndarray, int, int]:
+        key, kind, count = columns
+        out = count.astype(np.float64)
+        own = np.flatnonzero(kind == 1)
+        if len(own):
+            in_order = own[np.argsort(key[own])]
+            out[in_order] = gram_logs(key[in_order], count[in_order].astype(np.int64), order, Level(*model.value[0]), *model.value[1])
+        words = count[kind == 0]
+        return out, int(words.sum()), int((words > 0).sum())
 
     found = trigram_counts(texts, folds, fold).toPandas().sort_values("cell")  # at most 256**3 rows, whatever the corpus
     trained = found["cell"] >= 0
     ends = int(found["n"][~trained].sum())  # each training text has one end
     low = found["cell"][trained].to_numpy(np.int64), found["n"][trained].to_numpy(np.int64)
     model = docs.sparkSession.sparkContext.broadcast(((low[0].astype(np.uint64), low[1]), log_table(*low)))
-    told = dealt.groupBy("block").applyInArrow(learn, "block int, part int, n long, packed binary")
-    sums = stash(told.groupBy("part").applyInArrow(add, "block int, part int, n long, total long, distinct long, packed binary"), "counts")
-    tokens, vocabulary = sums.where("block < 0").agg(F.coalesce(F.sum("total"), F.lit(0)), F.coalesce(F.sum("distinct"), F.lit(0))).first()
+    asked = dealt.groupBy("block").applyInArrow(learn, ASK)
+    told = stash(ask(asked, parts, [np.uint64, np.uint8, np.uint64], np.float64, place_of, add, settle, fan), "counts")
+    tokens, vocabulary = told.agg(F.coalesce(F.sum("a"), F.lit(0)), F.coalesce(F.sum("b"), F.lit(0))).first()
     tokens, vocabulary = tokens + ends, vocabulary + (ends > 0)
 
     def rate(table: pa.Table, answers: pa.Table) -> pa.Table:
-        told_of = dict(zip(answers.column("part").to_pylist(), zip(answers.column("n").to_pylist(), answers.column("packed"), strict=True), strict=True))
-        words, names, which, by_part, cuts = distinct_words(table)
-        known = np.zeros(len(names), np.int64)
-        for part, (n, raw) in told_of.items():
-            if part < parts:
-                known[by_part[cuts[part] : cuts[part + 1]]] = unpacked(raw.as_buffer(), n, np.int64)[0]
+        held = ~in_training(table.column("doc_id").to_pylist(), folds, fold)
+        words, columns, where, by_place, which, distinct = text_keys(table, ~held)
+        answer = np.empty(len(where))
+        answer[by_place] = heard(answers, where, np.float64, parts, fan)
+        n_names = len(where) - len(distinct)
+        known = answer[:n_names]
         below = float(tokens + vocabulary + 1)
         c = known[which]
         text = np.repeat(np.arange(table.num_rows), words.counts)
         logs = np.log10((c + 1) / below)
         base = np.bincount(text, weights=logs, minlength=table.num_rows) + np.log10((ends + 1) / below)
         n_known = np.bincount(text, weights=c > 0, minlength=table.num_rows).astype(np.int64) + (ends > 0)
-        held = ~in_training(table.column("doc_id").to_pylist(), folds, fold)
-        scores = []
-        if order > 2:
-            names, _, by_part, cuts = distinct_grams(table, ~held)
-            gram_log = np.zeros(len(names), np.float32)
-            for part, (n, raw) in told_of.items():
-                if part >= parts:
-                    gram_log[by_part[cuts[part - parts] : cuts[part - parts + 1]]] = unpacked(raw.as_buffer(), n, np.float32)[0]
+        scores, gram_log = [], answer[n_names:]
         for s, e in slices(table, "text", 2_000_000):
             column = text_buffers(table.column("text").slice(s, e - s))
             if order > 2:
                 own, offsets = grams(*column, order)
                 codes, own = pd.factorize(own)
-                each = gram_log[np.searchsorted(names, own)][codes]
+                each = gram_log[np.searchsorted(distinct, own)][codes]
             else:
                 row, rows = model.value[1]
                 own, offsets = trigrams(*column)
@@ -339,6 +342,6 @@ def score(docs: DataFrame, folds: int = 7, fold: int = 2, id_col: str = "doc_id"
             names=["doc_id", "held_out", "n_tokens", "n_known", "train_tokens", "base_score", "score", "n_bytes"],
         )
 
-    answers = sums.where("block >= 0").select("block", "part", "n", "packed")
-    return dealt.groupBy("block").cogroup(answers.groupBy("block")).applyInArrow(rate, "doc_id long, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double, n_bytes long")
+    answers = told.select("asker", "part", "n", "packed")
+    return dealt.groupBy("block").cogroup(answers.groupBy(F.col("asker").cast("int"))).applyInArrow(rate, "doc_id long, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double, n_bytes long")
 

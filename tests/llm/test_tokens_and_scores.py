@@ -235,7 +235,7 @@ def test_scores_know_contexts_of_four_bytes(spark, tmp_path):
 
     from superlevel.llm import queries
 
-    for order, frame in ((4, queries.op9_lm_scores(spark, str(tmp_path))), (4, ppm.score(df, block_mb=0.001, order=4)), (3, ppm.score(df, block_mb=0.001, order=3)), (6, ppm.score(df, block_mb=0.001, order=6))):
+    for order, frame in ((4, queries.op9_lm_scores(spark, str(tmp_path))), (4, ppm.score(df, block_mb=0.001, order=4, fan=3)), (3, ppm.score(df, block_mb=0.001, order=3)), (6, ppm.score(df, block_mb=0.001, order=6))):
         got, trie = {r["doc_id"]: r["score"] for r in frame.collect()}, trie_of(order)
         assert len(got) == len(rows)
         for i, t in rows:
