@@ -189,6 +189,7 @@ def repeats(docs: DataFrame, window: int = 35, block_mb: float = 5.0, part_keys:
         np.add.at(change, begins + long, -(long > 0).astype(np.int64))
         return finish(table, words, np.cumsum(change[:-1]) > 0)
 
+    names = F.xxhash64("suffix").alias("h1"), F.xxhash64(F.lit(1), "suffix").alias("h2")  # 128 bits bring a tree's answer back to all places of a suffix
     asked = dealt.groupBy("block").applyInArrow(send, ASK)
     told = ask(asked, parts, kinds, np.uint8, lambda c: c[0], same_keys, lambda c: (judge(c, wide), 0, 0), **spread)
     told = stash(told.select("asker", "part", "n", "packed"), "flags")
@@ -197,7 +198,7 @@ def repeats(docs: DataFrame, window: int = 35, block_mb: float = 5.0, part_keys:
     grouped, groups = by_prefix(leaves, window, group_mb)
     ordered = grouped.repartition(max(groups, 1), "prefix").sortWithinPartitions("suffix").select("suffix", "copies")
     deep = ordered.mapInArrow(subtrees(window), "suffix string, depth long")
-    depths = stash(found.join(deep, "suffix").select("asker", F.lit(-1).cast("long").alias("part"), F.col("depth").alias("n"), F.lit(None).cast("binary").alias("packed"), F.col("i").alias("a")), "depths")
+    depths = stash(found.select("asker", "i", *names).join(deep.select(*names, "depth"), ["h1", "h2"]).select("asker", F.lit(-1).cast("long").alias("part"), F.col("depth").alias("n"), F.lit(None).cast("binary").alias("packed"), F.col("i").alias("a")), "depths")
     discard(leaves, found)
     both = told.withColumn("a", F.lit(0).cast("long")).unionByName(depths)
     return dealt.groupBy("block").cogroup(both.groupBy(F.col("asker").cast("int"))).applyInArrow(mark, schema)
