@@ -1,9 +1,10 @@
 """Quality rules by weak supervision, in DataFrame operations only.
 
 Rules look at one document each and vote good (1), bad (-1) or abstain (0). A latent-class model has a share of good
-documents and each rule's accuracies when it votes; expectation-maximisation fits the accuracies on the counts of vote patterns of
-the whole table (at most three to the power of the rules, whatever the table's size). A document's posterior
-probability of being good decides, not a conjunction of all rules.
+documents and, for each rule that votes, how often it says bad of good and of bad documents; expectation-maximisation fits all of these on the counts of vote
+patterns of the documents that pass the base (at most three to the power of the rules, whatever the table's size). A document's posterior
+probability of being good decides, not a conjunction of all rules: a rule whose bad votes come as often where all else is good counts for
+little, and good votes of accurate rules outweigh a bad one.
 """
 
 from __future__ import annotations
@@ -17,17 +18,16 @@ from superlevel.llm.frames import stash
 
 #: Java's classes of the six white-space characters.
 SPACES = "[\\x20\\x09-\\x0D]+"
-#: (rule, bad if, good if): else it abstains. In terms of the measures below. Most rules know one flaw, and finding none of it says little: they never vote good.
+#: (rule, bad if, good if): else it abstains. In terms of the measures below, each of another flaw, as the model takes votes to be independent within a class.
 RULES: list[tuple[str, str, str]] = [
-    ("length", "n_words < 50", "n_words >= 80"),
-    ("symbols", "n_symbols * 10 > n_words * 3", "false"),
-    ("symbol_share", "n_symbols * 100 > word_chars * 6", "false"),
-    ("repeats", "n_repeat_words * 100 > n_words * 40", "false"),
-    ("lines", "n_dup_lines >= 5 and n_dup_lines * 100 > n_lines * 30", "false"),
-    ("word_length", "word_chars > n_words * 14 or word_chars < n_words * 2", "word_chars between n_words * 3 and n_words * 10"),
-    ("capitals", "n_upper * 100 > word_chars * 30", "false"),
-    ("shouting", "n_bangs * 10 > n_words", "false"),
-    ("variety", "n_distinct * 100 < n_words * 15", "false"),
+    ("length", "n_words < 60", "n_words >= 100"),
+    ("symbols", "n_symbols * 100 > word_chars * 6 or n_symbols * 10 > n_words * 3", "n_symbols * 100 <= word_chars"),
+    ("repeats", "n_repeat_words * 100 > n_words * 10", "n_repeat_words * 100 <= n_words * 3"),
+    ("lines", "n_dup_lines * 100 > n_lines * 15", "n_dup_lines = 0 and n_lines > 1"),
+    ("word_length", "word_chars > n_words * 7 or word_chars < n_words * 3", "word_chars between n_words * 4 and n_words * 6"),
+    ("capitals", "n_upper * 100 > word_chars * 15", "n_upper * 100 <= word_chars * 6"),
+    ("shouting", "n_bangs * 50 > n_words", "n_bangs = 0"),
+    ("variety", "n_distinct * 100 < n_words * 52", "n_distinct * 100 >= n_words * 65"),
 ]
 
 
@@ -84,70 +84,72 @@ def _on_m(rule: str) -> str:
     return re.sub(r"\b(n_\w+|word_chars)\b", r"m.\1", rule)
 
 
-#: For each rule: shares of bad votes among good and among bad documents, then of good votes. Where fitting starts.
-START = (0.02, 0.4, 0.5, 0.4)
+#: Share of bad votes among a rule's votes on good and on bad documents: where fitting starts, and what ``PSEUDO`` votes say beside the table's own.
+START = (0.05, 0.5)
+PSEUDO = 2.0
 
 
-def log_odds(votes_col: str, prior: float, shares: list[tuple[float, ...]]) -> Column:
-    """Log of the posterior odds of good against bad. A vote never speaks against what it says; an abstention says nothing."""
+def log_odds(votes_col: str, prior: float, shares: list[tuple[float, float]]) -> Column:
+    """Log of the posterior odds of good against bad, as in the E-step: an abstention says nothing, any vote what its shares say."""
     out = F.lit(math.log(prior / (1 - prior)))
-    for i, (bad_good, bad_bad, good_good, good_bad) in enumerate(shares):
+    for i, (good, bad) in enumerate(shares):
         v = F.get(F.col(votes_col), F.lit(i))
-        out = out + F.when(v == -1, F.lit(min(0.0, math.log(bad_good / bad_bad)))).when(v == 1, F.lit(max(0.0, math.log(good_good / good_bad)))).otherwise(F.lit(0.0))
+        out = out + F.when(v == -1, F.lit(math.log(good / bad))).when(v == 1, F.lit(math.log((1 - good) / (1 - bad)))).otherwise(F.lit(0.0))
     return out
 
 
-def accuracies(prior: float, shares: list[tuple[float, ...]]) -> list[tuple[float, float]]:
+def accuracies(prior: float, shares: list[tuple[float, float]]) -> list[tuple[float, float]]:
     """For each rule, the probability that its bad votes and its good votes are right."""
-    return [((1 - prior) * bb / ((1 - prior) * bb + prior * bg), prior * gg / (prior * gg + (1 - prior) * gb)) for bg, bb, gg, gb in shares]
+    return [((1 - prior) * b / ((1 - prior) * b + prior * g), prior * (1 - g) / (prior * (1 - g) + (1 - prior) * (1 - b))) for g, b in shares]
 
 
-def fit(patterns: DataFrame, rules: int, prior: float = 0.85, rounds: int = 12, tolerance: float = 1e-3) -> list[tuple[float, ...]]:
-    """Vote shares of each rule by expectation-maximisation over (v, n): vote patterns and their counts.
+def fit(patterns: DataFrame, rules: int, prior: float = 0.85, rounds: int = 200, tolerance: float = 1e-6) -> tuple[float, list[tuple[float, float]]]:
+    """(share of good documents, each rule's shares of bad votes among good and among bad ones) by expectation-maximisation over (v, n): vote patterns and their counts.
 
-    Bad and good votes have accuracies of their own, as most rules know one side better. Shares are smoothed by one
-    vote each and stay within 0.002 and 0.998. The share of good documents is given, not fitted: as abstentions say nothing, those
-    without a vote would pull it wherever it stands.
+    ``prior`` is where the share of good documents starts. It and the shares are smoothed by ``PSEUDO`` documents and votes of the starting kind,
+    which keeps tables of a few documents near the start and doesn't show in large ones.
     """
     counted = [(r.v, r.n) for r in patterns.select("v", "n").collect()]  # at most 3 to the power of the rules
-    shares = [START] * rules
+    good_share, shares = prior, [START] * rules
     for _ in range(rounds if counted else 0):
-        logs = [(min(0.0, math.log(bg / bb)), max(0.0, math.log(gg / gb))) for bg, bb, gg, gb in shares]
-        start = math.log(prior / (1 - prior))
-        votes_by = [[0.0] * 4 for _ in range(rules)]
-        n_good = n_bad = 0.0
+        start = math.log(good_share / (1 - good_share))
+        logs = [(math.log(g / b), math.log((1 - g) / (1 - b))) for g, b in shares]
+        seen = [[PSEUDO * START[0], PSEUDO, PSEUDO * START[1], PSEUDO] for _ in range(rules)]  # bad votes on good, votes on good, likewise on bad
+        n_good, n_all = PSEUDO * prior, PSEUDO
         for v, n in counted:
             odds = start + sum(x[0] if s < 0 else x[1] if s > 0 else 0.0 for s, x in zip(v, logs, strict=True))
-            good = n / (1 + math.exp(-odds))
-            n_good, n_bad = n_good + good, n_bad + n - good
-            for own, s in zip(votes_by, v, strict=True):
+            good = n / (1 + math.exp(-odds)) if odds > -700 else 0.0
+            n_good, n_all = n_good + good, n_all + n
+            for own, s in zip(seen, v, strict=True):
                 if s:
-                    own[1 + s] += good
-                    own[2 + s] += n - good
-        new = [tuple(min(0.998, max(0.002, (x + 1) / ((n_good, n_bad)[k % 2] + 3))) for k, x in enumerate(own)) for own in votes_by]
-        moved = max(abs(x - y) for a, b in zip(new, shares, strict=True) for x, y in zip(a, b, strict=True))
-        shares = new
+                    own[1], own[3] = own[1] + good, own[3] + n - good
+                    if s < 0:
+                        own[0], own[2] = own[0] + good, own[2] + n - good
+        new, new_share = [(a / b, c / d) for a, b, c, d in seen], n_good / n_all
+        moved = max(abs(x - y) for a, b in zip([(new_share,), *new], [(good_share,), *shares], strict=True) for x, y in zip(a, b, strict=True))
+        good_share, shares = new_share, new
         if moved < tolerance:
             break
-    return shares
+    return good_share, shares
 
 
 def judge(docs: DataFrame, text_col: str = "text", rules: list[tuple[str, str, str]] | None = None, threshold: float = 0.5, prior: float = 0.85, keep: list[str] | None = None, write: bool = True) -> DataFrame:
-    """Adds n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, base_failed, p_good and kept as a struct ``q``.
+    """Adds n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, base_failed, p_good, bad_votes and kept as a struct ``q``.
 
     All columns (or those in ``keep``) and rows of ``docs`` stay as they are (but a column ``q``, which gives way). With ``write`` the measures are
     written once, with what is kept; without, they are computed again for the result, and no text goes to disk. A null or empty text has no words and fails the base. base_failed: fewer than 50
     words, or more than half of the words in 3-word windows that occur twice. kept: base not failed and p_good at the threshold or above.
-    An empty table gives an empty result.
+    bad_votes: rules that voted bad. Repeated rows are judged alike, each counts. Very long texts: all their words and windows are arrays of one row, about 60 bytes a word
+    in the executor's memory while it is measured. An empty table gives an empty result.
     """
     rules = rules or RULES
     keep = [c for c in (docs.columns if keep is None else keep) if c != "q"]
     measured = measures(docs, text_col, keep)
     judged = (stash(measured, "measures") if write else measured).withColumn("v", votes(rules))
-    patterns = judged.groupBy("v").agg(F.count(F.lit(1)).alias("n"))
-    shares = fit(patterns, len(rules), prior)
     failed = (F.col("m.n_words") < 50) | (100 * F.col("m.n_repeat_words") > 50 * F.col("m.n_words"))
+    patterns = judged.where(~failed).groupBy("v").agg(F.count(F.lit(1)).alias("n"))
+    prior, shares = fit(patterns, len(rules), prior)
     p = F.lit(1.0) / (F.lit(1.0) + F.exp(-log_odds("v", prior, shares)))
     names = ["n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words"]
-    q = F.struct(*[F.col(f"m.{x}").alias(x) for x in names], failed.alias("base_failed"), p.alias("p_good"), (~failed & (p >= threshold)).alias("kept"))
+    q = F.struct(*[F.col(f"m.{x}").alias(x) for x in names], failed.alias("base_failed"), p.alias("p_good"), F.size(F.filter("v", lambda x: x < 0)).cast("long").alias("bad_votes"), (~failed & (p >= threshold)).alias("kept"))
     return judged.select(*[F.col("row")[c].alias(c) for c in keep], q.alias("q"))

@@ -10,6 +10,7 @@ from collections import Counter, defaultdict
 
 import numpy as np
 import pytest
+from pyspark.sql import functions as F
 
 from superlevel.llm import bpe, packing, ppm, quality, token_counts, urls
 
@@ -147,6 +148,51 @@ def test_quality(spark, docs):
     assert quality.judge(df.limit(0)).count() == 0
 
 
+def brute_fit(votes, rules, prior):
+    """Expectation-maximisation document by document, with numpy: shares of bad votes by class, the share of good documents, all posteriors."""
+    v = np.array(votes)
+    share, bad = prior, np.full((rules, 2), quality.START)
+    k = quality.PSEUDO
+
+    def posterior():
+        odds = np.full(len(v), math.log(share / (1 - share)))
+        for j in range(rules):
+            odds += np.where(v[:, j] < 0, math.log(bad[j, 0] / bad[j, 1]), np.where(v[:, j] > 0, math.log((1 - bad[j, 0]) / (1 - bad[j, 1])), 0.0))
+        return 1 / (1 + np.exp(-odds))
+
+    for _ in range(300):
+        good = posterior()
+        share = (good.sum() + k * prior) / (len(v) + k)
+        for c, w in enumerate((good, 1 - good)):
+            bad[:, c] = [(w[v[:, j] < 0].sum() + k * quality.START[c]) / (w[v[:, j] != 0].sum() + k) for j in range(rules)]
+    return share, bad, posterior()
+
+
+def test_quality_model_against_brute_force(spark):
+    """Votes with known accuracies: the fit finds them, as brute force does, and the posterior isn't the conjunction of all rules."""
+    rng = np.random.default_rng(4)
+    n, true = 4000, [(0.05, 0.9), (0.02, 0.7), (0.1, 0.75), (0.08, 0.09), (0.3, 0.5)]
+    is_good = rng.random(n) < 0.8
+    votes = np.array([[0 if rng.random() < 0.2 else -1 if rng.random() < b[0 if g else 1] else 1 for b in true] for g in is_good])
+    df = spark.createDataFrame([(v.tolist(),) for v in votes], "v array<int>")
+    share, shares = quality.fit(df.groupBy("v").count().withColumnRenamed("count", "n"), 5, tolerance=1e-9, rounds=300)
+    b_share, b_bad, p = brute_fit(votes, 5, 0.85)
+    assert share == pytest.approx(b_share, abs=1e-4) and np.allclose(shares, b_bad, atol=1e-3)
+    assert abs(share - 0.8) < 0.03 and np.abs(np.array(shares) - np.array(true)).max() < 0.08
+    got = df.select("v", (1 / (1 + F.exp(-quality.log_odds("v", share, shares)))).alias("p")).collect()
+    assert np.allclose(sorted(r["p"] for r in got), sorted(p), atol=1e-3)
+    kept, none_bad = p >= 0.5, (votes >= 0).all(axis=1)
+    assert (kept & ~none_bad).sum() > 500 and (kept == is_good).mean() > (none_bad == is_good).mean() + 0.2
+
+
+def test_quality_keeps_documents_with_a_bad_vote(spark):
+    """On the given tables: nothing labelled bad is kept, and documents stay that the conjunction of all rules would drop."""
+    q = quality.judge(spark.read.parquet(f"{SF}/documents.parquet")).select("doc_id", "q.*").where("not base_failed").collect()
+    labels = {r.doc_id: r.quality for r in spark.read.parquet(f"{SF}/labels.parquet").collect()}
+    assert all(r["kept"] == bool(labels[r["doc_id"]]) for r in q if r["doc_id"] in labels)
+    assert sum(r["kept"] and r["bad_votes"] > 0 for r in q) > 0
+
+
 def test_scores(spark, docs):
     df, rows = docs
     got = ppm.score(df, block_mb=0.1).collect()
