@@ -72,8 +72,13 @@ def n_blocks(docs: DataFrame, mb: float, text_col: str = "text") -> int:
 
 
 def in_blocks(docs: DataFrame, blocks: int) -> DataFrame:
-    """Adds ``block``, by the row's key alone: any two scans put a row into the same block, and copies spread out, repeated rows included."""
-    return docs.withColumn("block", F.pmod("row_key", F.lit(blocks)).cast("int"))
+    """Adds ``block``, by the row's key alone: any two scans put a row into the same block, and copies spread out, repeated rows included.
+
+    Where there are many more blocks than shuffle partitions, the rows are dealt to as many partitions as a few blocks each need.
+    """
+    dealt = docs.withColumn("block", F.pmod("row_key", F.lit(blocks)).cast("int"))
+    usual = int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    return dealt.repartition(blocks // 4, "block") if blocks // 4 > usual else dealt
 
 
 def text_buffers(column: pa.ChunkedArray | pa.Array) -> tuple[np.ndarray, np.ndarray]:

@@ -9,8 +9,8 @@ Texts with the same shingle set are one class, so copies meet only by aggregatio
 1. Each class is compared with the key's first class, on full shingle sets; links give components.
 2. Where a key still holds several components, its classes meet in the group of that first class. Those with a near enough signature in
    another component bring their full sets; all pairs of different components are compared there, by products of set matrices, and only links that
-   join components are returned, so no link between components is lost and no pairs are listed. A large group is cut into cells of bounded size,
-   one for each two of its parts.
+   join components are returned, so no link between components is lost and no pairs are listed. A large group is cut into parts, those of its largest
+   component and those of the rest; a cell is a part of the rest with any other part, so classes of the largest component never meet each other.
 """
 
 from __future__ import annotations
@@ -24,10 +24,14 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from superlevel.llm.components import connected_components
-from superlevel.llm.frames import discard, only_keyed, stash, text_buffers
+from superlevel.llm.frames import discard, only_keyed, slices, stash, text_buffers
 from superlevel.llm.words import SECOND, WIDE, find_words, mix, windows
 
 
+#: Tasks over which the classes of one group are spread before they are dealt to cells.
+SALTS = 64
+
+
 def shingle_sets(column: pa.Array, size: int) -> tuple[np.ndarray, np.ndarray]:
     """(distinct shingle hashes of all texts, offsets of the texts): lower-cased words, ``size`` of them, or all if there are fewer."""
     words = find_words(*text_buffers(column), lower=True)
@@ -92,7 +96,7 @@ def near_duplicates(docs: DataFrame, shingle: int = 5, percent: int = 80, id_col
     """
 
     def sign(batches):
-        for batch in batches:
+        for batch in small_batches(batches):
             sets, offsets = shingle_sets(batch.column("text"), shingle)
             a, b = names(sets, offsets)
             sig = np.full(batch.num_rows, None, object)
@@ -123,11 +127,18 @@ def near_duplicates(docs: DataFrame, shingle: int = 5, percent: int = 80, id_col
     return joined.select("doc_id", F.col("n").alias("n_shingles"), own.alias("component_id")).withColumn("kept", F.coalesce(F.col("doc_id") == F.col("component_id"), F.col("component_id").isNull()))
 
 
+def small_batches(batches):
+    """The batches in slices of a few megabytes of text, or a single longer row."""
+    for batch in batches:
+        for s, e in slices(batch, "text"):
+            yield batch.slice(s, e - s)
+
+
 def full_sets(texts: DataFrame, classes: DataFrame, wanted: DataFrame, shingle: int) -> DataFrame:
     """(cid, shingles) of the classes in ``wanted``, read again from one text of each."""
 
     def run(batches):
-        for batch in batches:
+        for batch in small_batches(batches):
             sets, offsets = shingle_sets(batch.column("text"), shingle)
             a, b = names(sets, offsets)
             shingles = pa.ListArray.from_arrays(pa.array(offsets.astype(np.int32)), pa.array(sets.view(np.int64)))
@@ -152,9 +163,18 @@ def across(members: DataFrame, components: DataFrame, classes: DataFrame, sets:
     placed = members.join(components.withColumnRenamed("node", "cid"), "cid", "left").withColumn("component", F.coalesce("component", "cid"))
     mixed = placed.groupBy("key").agg(F.min("component").alias("low"), F.max("component").alias("high")).where("low < high").select("key")
     groups = stash(placed.join(mixed, "key", "left_semi").select("lead", "cid", "component").distinct(), "groups")
-    parts = groups.groupBy("lead").agg(F.ceil(F.count(F.lit(1)) / cell).cast("int").alias("k"))
-    dealt = groups.join(parts, "lead").withColumn("c", F.pmod(F.xxhash64("cid"), F.col("k")).cast("int")).withColumn("o", F.explode(F.sequence(F.lit(0), F.col("k") - 1)))
-    dealt = dealt.withColumn("cell", F.xxhash64("lead", F.least("c", "o"), F.greatest("c", "o"))).select("cell", "cid", "component")
+    sizes = groups.groupBy("lead", "component").agg(F.count(F.lit(1)).alias("n"))
+    sizes = sizes.groupBy("lead").agg(F.max(F.struct("n", "component")).alias("main"), F.sum("n").alias("n")).select("lead", F.col("main.component").alias("main"), F.ceil(F.col("main.n") / cell).alias("m"), F.ceil((F.col("n") - F.col("main.n")) / cell).alias("r"))
+    salted = sizes.withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))))  # a group with many classes is joined in many tasks
+    dealt = groups.withColumn("salt", F.pmod("cid", F.lit(SALTS)).cast("int")).join(salted, ["lead", "salt"])
+    own, k = F.col("component") == F.col("main"), F.xxhash64("cid")
+    others = lambda n: F.sequence(F.lit(0).cast("long"), n - 1)
+    rest = F.pmod(k, F.col("r"))
+    with_main = F.transform(others(F.col("m")), lambda j: F.struct(rest.alias("i"), (-1 - j).alias("j")))
+    with_rest = F.transform(F.filter(others(F.col("r")), lambda j: j != rest), lambda j: F.struct(F.least(rest, j).alias("i"), F.greatest(rest, j).alias("j")))
+    of_main = F.transform(others(F.col("r")), lambda i: F.struct(i.alias("i"), (-1 - F.pmod(k, F.col("m"))).alias("j")))
+    dealt = dealt.withColumn("c", F.explode(F.when(own, of_main).otherwise(F.concat(with_main, with_rest))))
+    dealt = dealt.withColumn("cell", F.xxhash64("lead", "c.i", "c.j")).select("cell", "cid", "component")
 
     def close(table: pa.Table) -> pa.Table:
         component = table.column("component").to_numpy()
@@ -176,27 +196,37 @@ def across(members: DataFrame, components: DataFrame, classes: DataFrame, sets:
         alike = 100 * both >= percent * (size[:, None] + size[None, :] - both)
         alike &= component[:, None] != component[None, :]
         a, b = np.nonzero(np.triu(alike, 1))
-        up = {c: c for c in component.tolist()}
-
-        def top(x: int) -> int:
-            while up[x] != x:
-                up[x] = up[up[x]]
-                x = up[x]
-            return x
-
-        links = []
-        for i, j in zip(a.tolist(), b.tolist(), strict=True):
-            x, y = top(int(component[i])), top(int(component[j]))
-            if x != y:
-                up[x] = y
-                links.append((int(cid[i]), int(cid[j])))
-        return pa.table([pa.array([x for x, _ in links], pa.int64()), pa.array([y for _, y in links], pa.int64())], names=["a", "b"])
+        _, which = np.unique(component, return_inverse=True)
+        use = joining(which[a], which[b])
+        return pa.table([pa.array(cid[a[use]]), pa.array(cid[b[use]])], names=["a", "b"])
 
     found = dealt.join(classes.select("cid", "sig"), "cid").groupBy("cell").applyInArrow(close, "cell long, cid long, component long")
     found = stash(found, "close")
     return found.join(sets, "cid").groupBy("cell").applyInArrow(compare, "a long, b long")
 
 
+def joining(x: np.ndarray, y: np.ndarray) -> np.ndarray:
+    """Which of the links (x, y) between numbered components it takes to join all that they join: each component takes its first, until none is left."""
+    n = int(max(x.max(initial=-1), y.max(initial=-1))) + 1
+    label, out = np.arange(n), [np.empty(0, np.int64)]
+    while True:
+        left = np.flatnonzero(label[x] != label[y])
+        if not len(left):
+            return np.concatenate(out)
+        first = np.full(n, len(x))
+        for end in (x, y):
+            np.minimum.at(first, label[end[left]], left)
+        taken = np.unique(first[first < len(x)])
+        out.append(taken)
+        p, q = label[x[taken]], label[y[taken]]
+        up = np.arange(n)
+        while (up[p] != up[q]).any():
+            low = np.minimum(up[p], up[q])
+            np.minimum.at(up, p, low)
+            np.minimum.at(up, q, low)
+        label = up[label]
+
+
 def intersections(row: np.ndarray, item: np.ndarray, n: int, often: int = 16) -> np.ndarray:
     """n x n sizes of the intersections of n sets, given as (row, item) pairs: by matrix products for items that are often, by their few pairs for the others."""
     _, which, count = np.unique(item, return_inverse=True, return_counts=True)

@@ -208,3 +208,30 @@ def test_repeated_rows_spread_over_blocks(spark):
     assert [tuple(r) for r in got] == [(40, 40, 100_000)]
     got = suffix_array.remove_repeats(df, 35, with_text=False).groupBy("n_removed").count().collect()
     assert sorted(tuple(r) for r in got) == [(0, 1), (40, 99_999)]
+
+
+def test_near_duplicates_odd_rows(spark):
+    """Null ids, repeated rows, one id with different texts, a very long text, columns with clashing names."""
+    long = " ".join(f"w{i % 5003}x{i}" for i in range(60_000))
+    rows = [(None, "a b c d e"), (4, "A b c d e"), (4, "A b c d e"), (None, "only here"), (None, "only here"), (9, "one text"), (9, "another one"), (2, long), (1, long + " end"), (3, None)]
+    got = Counter(tuple(r) for r in minhash.near_duplicates(table(spark, rows), 4).collect())
+    n = 60_000 - 3
+    expected = [(None, 2, 4, False), (4, 2, 4, True), (4, 2, 4, True), (None, 1, None, True), (None, 1, None, True), (9, 1, 9, True), (9, 1, 9, True), (2, n, 1, False), (1, n + 1, 1, True), (3, 0, 3, True)]
+    assert got == Counter(expected)
+
+
+def test_joining_links():
+    rng = np.random.default_rng(8)
+    for n, m in ((30, 25), (200, 400), (5, 0)):
+        x, y = rng.integers(0, n, m), rng.integers(0, n, m)
+        use = minhash.joining(x, y)
+
+        def pieces(pairs):
+            up = list(range(n))
+            for a, b in pairs:
+                a, b = up[a], up[b]
+                up = [min(a, b) if u in (a, b) else u for u in up]
+            return up
+
+        whole = pieces(zip(x.tolist(), y.tolist()))
+        assert pieces(zip(x[use].tolist(), y[use].tolist())) == whole and len(use) == n - len(set(whole))
