@@ -1,7 +1,7 @@
 """Vertex numbers on a lattice, as Column expressions.
 
-A vertex number packs up to three coordinates in 20 bits each, moved up by one, so that a neighbour's number is a constant
-away and no coordinate of a neighbour wraps around. Coordinates run from 0 to 2**20 - 3.
+A vertex number packs up to three coordinates in 20 bits each, four in 15, moved up by one, so that a neighbour's number is a constant
+away and no coordinate of a neighbour wraps around. Coordinates run from 0 to 2**20 - 3, of four axes to 2**15 - 3.
 """
 
 from __future__ import annotations
@@ -11,28 +11,32 @@ from itertools import product
 from pyspark.sql import Column
 from pyspark.sql import functions as F
 
-BITS = 20
-MASK = (1 << BITS) - 1
+
+def bits(n: int) -> int:
+    """Bits of a coordinate among ``n``."""
+    if not 1 <= n <= 4:
+        raise ValueError("one to four axes")
+    return 20 if n < 4 else 15
 
 
 def pack(*axes: Column) -> Column:
-    """One to three coordinate columns as one BIGINT."""
+    """One to four coordinate columns as one BIGINT."""
     out = F.lit(0).cast("long")
     for a in axes:
-        out = out * (1 << BITS) + a.cast("long") + 1
+        out = out * (1 << bits(len(axes))) + a.cast("long") + 1
     return out
 
 
 def unpack(vid: Column, n: int) -> list[Column]:
     """The coordinates of a packed number."""
-    return [F.shiftright(vid, BITS * (n - 1 - i)).bitwiseAND(MASK) - 1 for i in range(n)]
+    return [F.shiftright(vid, bits(n) * (n - 1 - i)).bitwiseAND((1 << bits(n)) - 1) - 1 for i in range(n)]
 
 
 def delta(offset: tuple[int, ...]) -> int:
     """How far away a neighbour's number is."""
     out = 0
     for o in offset:
-        out = out * (1 << BITS) + o
+        out = out * (1 << bits(len(offset))) + o
     return out
 
 

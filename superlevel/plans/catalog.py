@@ -2,7 +2,6 @@
 
 from __future__ import annotations
 
-import os
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
@@ -20,13 +19,9 @@ from superlevel.plans import measures
 from superlevel.plans.rounds import keep
 from superlevel.sources import fields
 
-#: Thresholds below percolation for the 30-day grid, by scale; tile of its blocks.
-RHO = {"sf0.001": 1, "sf0.01": 3, "sf0.1": 18}
+#: Tile of the blocks of the 30-day grid. Its threshold is derived from the field (``measures.below_percolation``).
 TILE = (10, 4, 12)
-
-
-def rho_of(sf_dir: str) -> int:
-    return RHO.get(os.path.basename(sf_dir.rstrip("/")), 3)
+LARGE_TILE = (25, 11, 42)
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -47,14 +42,21 @@ METHODS: dict[str, Callable[[Field, float], Forest]] = {
     "flood_unsparsified": lambda f, rho: ring_flood(f, rho, sparsify=False),
     "flood_per_block": lambda f, rho: ring_flood(f, rho, halt="per_block"),
     "fold": lambda f, rho: global_fold(f, rho),
+    "butterfly": lambda f, rho: global_fold(f, rho, exchange="butterfly"),
     "fold_arity4": lambda f, rho: global_fold(f, rho, arity=4),
     "peaks": lambda f, rho: peak_contraction(f, rho),
     "serial": lambda f, rho: serial_sweep(f, rho),
 }
 
 
+def with_level(spark: SparkSession, sf_dir: str, tile: tuple[int, ...] = TILE, days: int = 30) -> tuple[Field, float]:
+    """The grid and a threshold below percolation."""
+    f = density(spark, sf_dir, tile, days)
+    return f, measures.below_percolation(f)
+
+
 def forest(spark: SparkSession, sf_dir: str, method: str = "relay") -> tuple[Field, Forest, float]:
-    f, rho = density(spark, sf_dir), rho_of(sf_dir)
+    f, rho = with_level(spark, sf_dir, LARGE_TILE if method == "butterfly" else TILE)
     return f, METHODS[method](f, rho), rho
 
 
@@ -75,22 +77,22 @@ def branches(method: str) -> Callable[[SparkSession, str], DataFrame]:
 
 
 def _prepared(spark: SparkSession, sf_dir: str) -> local.Prepared:
-    return prepare(density(spark, sf_dir), rho_of(sf_dir))
+    return prepare(*with_level(spark, sf_dir))
 
 
 def active_cells(spark, sf_dir):
-    f = density(spark, sf_dir)
-    return active.activate(f.vertices, rho_of(sf_dir)).select("vid", "block", "f", "mass")
+    f, rho = with_level(spark, sf_dir)
+    return active.activate(f.vertices, rho).select("vid", "block", "f", "mass")
 
 
 def candidate_edges(spark, sf_dir):
-    f = density(spark, sf_dir)
-    return active.candidate_edges(active.activate(f.vertices, rho_of(sf_dir)), f)
+    f, rho = with_level(spark, sf_dir)
+    return active.candidate_edges(active.activate(f.vertices, rho), f)
 
 
 def outer_edges(spark, sf_dir):
-    f = density(spark, sf_dir)
-    return active.agree(active.candidate_edges(active.activate(f.vertices, rho_of(sf_dir)), f))
+    f, rho = with_level(spark, sf_dir)
+    return active.agree(active.candidate_edges(active.activate(f.vertices, rho), f))
 
 
 def outer_edges_with_components(spark, sf_dir):
@@ -98,8 +100,8 @@ def outer_edges_with_components(spark, sf_dir):
 
 
 def inner_edges(spark, sf_dir):
-    f = density(spark, sf_dir)
-    return active.inner_edges(active.activate(f.vertices, rho_of(sf_dir)), f)
+    f, rho = with_level(spark, sf_dir)
+    return active.inner_edges(active.activate(f.vertices, rho), f)
 
 
 def block_graph(spark, sf_dir):
@@ -125,8 +127,8 @@ def count_curve(spark, sf_dir):
 
 
 def level_by_level(spark, sf_dir):
-    rho = rho_of(sf_dir)
-    return level_components(density(spark, sf_dir), [rho, rho + 1, rho + 2])
+    f, rho = with_level(spark, sf_dir)
+    return level_components(f, [rho, rho + 1, rho + 2])
 
 
 def volume_of_point(spark, sf_dir):
@@ -169,8 +171,8 @@ def integral(spark, sf_dir):
 
 def integral_fold_all(spark, sf_dir):
     """The same by the older way: the whole graph's tree first, then the threshold."""
-    f = density(spark, sf_dir, (25, 11, 42))
-    return halos.integrate(global_fold(f, None), f.vertices, rho_of(sf_dir))
+    f, rho = with_level(spark, sf_dir, LARGE_TILE)
+    return halos.integrate(global_fold(f, None), f.vertices, rho)
 
 
 def subhalos(spark, sf_dir):
@@ -222,27 +224,48 @@ def orders_path_branches(spark, sf_dir):
     """Branches of orders a day; blocks are months."""
     f = fields.orders_path(table(spark, sf_dir, "orders"))
     f = Field(keep(f.vertices, "field"), edges=keep(f.edges, "edges"))
-    return branch_table(component_relay(f, {3: 10, 18: 75, 1: 2}.get(rho_of(sf_dir), 10)))
+    return branch_table(component_relay(f, measures.level_of_share(f.vertices, 0.1)))
 
 
 def orders_grid_components(spark, sf_dir):
     f = fields.orders_grid(table(spark, sf_dir, "orders"))
     f = Field(keep(f.vertices, "field"), f.dims, f.tile, f.adjacency)
-    rho = {1: 2, 3: 5, 18: 24}.get(rho_of(sf_dir), 5)
+    rho = measures.level_of_share(f.vertices, 0.1)
     return halos.integrate(ring_flood(f, rho), f.vertices, rho)
 
 
 def mesh_cells(spark, sf_dir):
-    return fields.lineitem_mesh(table(spark, sf_dir, "lineitem"), 3).vertices.select("level", "x", "y", "f", "vol", "masked")
+    return fields.lineitem_mesh(table(spark, sf_dir, "lineitem"), 3).vertices.select("level", F.col("x0").alias("x"), F.col("x1").alias("y"), "f", "vol", "masked")
+
+
+def cents() -> F.Column:
+    return F.round(F.col("l_extendedprice") * 100).cast("long")
+
+
+def mesh_field(spark: SparkSession, sf_dir: str, kind: str, levels: int, tile: int = 4) -> Field:
+    """``rows`` and ``revenue``: quantity x ship day, density of lines or of cents; ``solid``: quantity x discount x ship day."""
+    li = table(spark, sf_dir, "lineitem")
+    f = fields.lineitem_mesh3d(li, levels, tile) if kind == "solid" else fields.lineitem_mesh(li, levels, cents() if kind == "revenue" else None)
+    return Field(f.vertices, edges=keep(f.edges, "mesh_edges"))
+
+
+def mesh_components(kind: str, levels: int, share: float, method: str) -> Callable[[SparkSession, str], DataFrame]:
+    """Components of the mesh's upper ``share`` of unmasked cells."""
+
+    def run(spark, sf_dir):
+        f = mesh_field(spark, sf_dir, kind, levels)
+        rho = measures.level_of_share(f.vertices, share)
+        return halos.properties(METHODS[method](f, rho), f.vertices.where(~F.col("masked")), rho).select(F.col("halo").alias("root"), "n", "volume", "total")
+
+    return run
+
 
+def mesh_rounds(method: str) -> Callable[[SparkSession, str], DataFrame]:
+    """Rounds, peers and what travels on the four-level solid mesh, in blocks of one coarse cell."""
 
-def mesh_components(levels: int, rho: int, method: str) -> Callable[[SparkSession, str], DataFrame]:
     def run(spark, sf_dir):
-        f = fields.lineitem_mesh(table(spark, sf_dir, "lineitem"), levels)
-        f = Field(keep(f.vertices, "mesh"), edges=keep(f.edges, "mesh_edges"))
-        at = rho if rho_of(sf_dir) == 3 else rho * 10 if rho_of(sf_dir) == 18 else max(1, rho // 10)
-        t = METHODS[method](f, at)
-        return halos.properties(t, f.vertices.where(~F.col("masked")), at).select(F.col("halo").alias("root"), "n", "volume", "total")
+        f = mesh_field(spark, sf_dir, "solid", 4, 1)
+        return METHODS[method](f, measures.level_of_share(f.vertices, 1 / 6)).log.frame(spark).drop("seconds")
 
     return run
 
@@ -302,7 +325,7 @@ def daily_halos(spark, sf_dir):
     """Halos of each day's user x hour map."""
     from superlevel.streaming.snapshots import catalog
 
-    return catalog(table(spark, sf_dir, "events"), rho_of(sf_dir) if rho_of(sf_dir) != 18 else 4, 1)
+    return catalog(table(spark, sf_dir, "events"), None, 1)
 
 
 def halo_tracks(spark, sf_dir):
@@ -333,20 +356,33 @@ def chain9_relay_rounds(spark, sf_dir):
 
 def round_log(method: str, tile: tuple[int, ...]) -> Callable[[SparkSession, str], DataFrame]:
     def run(spark, sf_dir):
-        t = METHODS[method](density(spark, sf_dir, tile), rho_of(sf_dir))
+        t = METHODS[method](*with_level(spark, sf_dir, tile))
         return t.log.frame(spark).drop("seconds")
 
     return run
 
 
+def flood_rings(spark, sf_dir):
+    """Of the flood in small blocks: blocks that get something, pairs of blocks and unfinished blocks of each round."""
+    return round_log("flood", (3, 2, 3))(spark, sf_dir).select("round", "active_blocks", "peers", "changed")
+
+
 def ring_sizes(spark, sf_dir):
     f = density(spark, sf_dir)
     return measures.ring_sizes(keep(active.block_graph(f), "block_graph"), f.vertices.select("block").distinct(), 2)
 
 
 def percolation(spark, sf_dir):
-    return measures.percolation_report(density(spark, sf_dir), rho_of(sf_dir)).drop("share")
+    return measures.percolation_report(*with_level(spark, sf_dir)).drop("share")
+
 
+#: (kind, levels, share of the cells above the threshold, method)
+MESHES: dict[str, tuple[str, int, float, str]] = {
+    "mesh_components_l3_relay": ("rows", 3, 1 / 6, "relay"), "mesh_components_l3_flood": ("rows", 3, 1 / 6, "flood"),
+    "mesh_components_l4_relay": ("rows", 4, 1 / 6, "relay"), "mesh_components_l4_low": ("rows", 4, 0.3, "relay"),
+    **{f"mesh_revenue_l4_{at}_{m}": ("revenue", 4, share, m) for at, share in (("high", 0.1), ("low", 0.2)) for m in ("relay", "flood")},
+    **{f"mesh3d_components_l{n}_{at}_{m}": ("solid", n, share, m) for n in (3, 4) for at, share in (("high", 0.1), ("low", 1 / 6)) for m in ("relay", "flood")},
+}
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "active_cells": active_cells, "candidate_edges": candidate_edges, "outer_edges": outer_edges, "outer_edges_with_components": outer_edges_with_components,
@@ -357,10 +393,9 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "integral": integral, "integral_fold_all": integral_fold_all, "subhalos": subhalos, "simplified": simplified, "prominence": prominence, "nesting": nesting,
     "top_halos": top_halos, "mass_histogram": mass_histogram, "mass_rollup": mass_rollup, "block_span": block_span,
     "orders_path_branches": orders_path_branches, "orders_grid_components": orders_grid_components, "mesh_cells": mesh_cells,
-    "mesh_components_l3_relay": mesh_components(3, 336, "relay"), "mesh_components_l3_flood": mesh_components(3, 336, "flood"),
-    "mesh_components_l4_relay": mesh_components(4, 448, "relay"), "mesh_components_l4_low": mesh_components(4, 384, "relay"),
+    **{name: mesh_components(*how) for name, how in MESHES.items()}, "rounds_mesh3d_relay": mesh_rounds("relay_rounds"), "rounds_mesh3d_flood": mesh_rounds("flood"),
     "graph_embeddings": graph_embeddings, "graph_suppliers": graph_suppliers, "graph_pages": graph_pages, "graph_conversations": graph_conversations, "graph_documents": graph_documents,
     "daily_halos": daily_halos, "halo_tracks": halo_tracks, "chain9_relay_rounds": chain9_relay_rounds,
     "rounds_relay": round_log("relay_rounds", (3, 2, 3)), "rounds_flood": round_log("flood", (3, 2, 3)), "rounds_fold": round_log("fold", TILE),
-    "ring_sizes": ring_sizes, "percolation": percolation,
+    "flood_rings": flood_rings, "ring_sizes": ring_sizes, "percolation": percolation,
 }

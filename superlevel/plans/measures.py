@@ -9,6 +9,7 @@ from statistics import mean, stdev
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from superlevel.functions.lattice import unpack
 from superlevel.operators import queries
 from superlevel.operators.active import Field, activate, all_edges
 from superlevel.operators.local import Forest
@@ -91,6 +92,44 @@ def diff(a: DataFrame, b: DataFrame) -> int:
     return a.exceptAll(b).count() + b.exceptAll(a).count()
 
 
+def level_of_share(vertices: DataFrame, share: float, total: int | None = None, fan: int = 32) -> float:
+    """The smallest value of f with at most ``share`` of ``total`` (default: all vertices) at or above it; the largest one if even that has more.
+
+    A search by counts: each pass counts the vertices above ``fan`` levels between the last bounds, so nothing is sorted or collected. Nulls, NaN and masked cells don't count.
+    """
+    active = activate(vertices, None)
+    low, high, n = active.agg(F.min("f"), F.max("f"), F.count(F.lit(1))).first()
+    if not n:
+        raise ValueError("a field without values has no level")
+    most, whole = share * (n if total is None else total), isinstance(low, int)
+    too_low = low - 1 if whole else float(low) - 1.0  # has more than ``most`` at or above, or is no value's level
+    for _ in range(40):
+        step = (high - too_low) / fan
+        if step <= 0 or (whole and high - too_low <= 1):
+            break
+        levels = sorted({int(too_low + step * k) for k in range(1, fan + 1)} | {int(too_low) + 1, int(high)}) if whole else [too_low + step * k for k in range(1, fan)] + [high]
+        counts = active.agg(*[F.count(F.when(F.col("f") >= F.lit(a), 1)) for a in levels]).first()
+        fits = [a for a, c in zip(levels, counts, strict=True) if c <= most]
+        upper = fits[0] if fits else levels[-1]
+        below = [a for a in levels if a < upper]
+        bounds = (below[-1] if below else too_low, upper)
+        if bounds == (too_low, high):
+            break
+        too_low, high = bounds
+    return active.where(F.col("f") >= F.lit(high)).agg(F.min("f")).first()[0]
+
+
+def below_percolation(field: Field, share: float = 0.2) -> float:
+    """The smallest level at which at most ``share`` of a lattice's bounding box is active: a fifth is well below the share (near 0.31 in three dimensions,
+    faces only) from which random cells join into one component."""
+    axes = unpack(F.col("vid"), field.dims)
+    box = field.vertices.agg(*[F.max(a) - F.min(a) + 1 for a in axes]).first()
+    cells = 1
+    for b in box:
+        cells *= int(b or 0)
+    return level_of_share(field.vertices, share, cells)
+
+
 def percolation_report(field: Field, rho: float) -> DataFrame:
     """(active, components, largest, share): whether the active part is in many small pieces, which the local methods rely on."""
     active = activate(field.vertices, rho)

@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from superlevel.plans.catalog import MESHES
+
 K1, K2 = 1048576, 1099511627776  # 2**20 and 2**40: a step along y and along x
 CELLS = f"""
 cells AS MATERIALIZED (
@@ -10,7 +12,7 @@ cells AS MATERIALIZED (
                CAST(round(l_extendedprice * 100) AS BIGINT) AS c FROM lineitem) GROUP BY x, y, z)"""
 
 
-def act(rho: float = 3, source: str = "cells") -> str:
+def act(rho: float | str = 3, source: str = "cells") -> str:
     return f"act AS MATERIALIZED (SELECT *, row_number() OVER (ORDER BY f DESC, vid) AS rk FROM {source} WHERE f >= {rho})"
 
 
@@ -52,7 +54,7 @@ LOCAL = w(CELLS, act(), E3, reach("e.bu = e.bw").rsplit(",\nlab AS", 1)[0], INNE
 HALOS = "h AS MATERIALIZED (SELECT root AS halo, count(*) AS n, sum(f)::DOUBLE AS total, sum(mass)::BIGINT AS mass, min(f)::DOUBLE AS low, max(f)::DOUBLE AS peak, min(x) AS min_x, max(x) AS max_x, sum(x)::BIGINT AS sum_x, min(y) AS min_y, max(y) AS max_y, sum(y)::BIGINT AS sum_y, min(z) AS min_z, max(z) AS max_z, sum(z)::BIGINT AS sum_z FROM lab JOIN act USING (vid) GROUP BY root)"
 WITH_HALOS = w(CELLS, act(), E3, reach(), HALOS)
 INTEGRAL = "SELECT root, count(*) AS n, sum(f)::DOUBLE AS total FROM lab JOIN act USING (vid) GROUP BY root"
-METHODS = ("relay", "relay_rounds", "relay_naive", "flood", "flood_unsparsified", "flood_per_block", "fold", "fold_arity4", "peaks", "serial")
+METHODS = ("butterfly", "relay", "relay_rounds", "relay_naive", "flood", "flood_unsparsified", "flood_per_block", "fold", "fold_arity4", "peaks", "serial")
 
 DAYS = "days AS (SELECT CAST(o_orderdate AS DATE) AS day, count(*) AS f FROM orders GROUP BY 1), cells AS MATERIALIZED (SELECT date_diff('day', DATE '1970-01-01', day) AS vid, f FROM days), g AS MATERIALIZED (SELECT vid AS u, lead(vid) OVER (ORDER BY vid) AS w FROM cells QUALIFY w IS NOT NULL)"
 EVENTS = f"""cells AS MATERIALIZED (SELECT (d + 1) * {K2} + (u + 1) * {K1} + h + 1 AS vid, d, u * 24 + h AS cell, count(*) AS f FROM
@@ -60,25 +62,42 @@ EVENTS = f"""cells AS MATERIALIZED (SELECT (d + 1) * {K2} + (u + 1) * {K1} + h +
 E2 = f"e AS MATERIALIZED (SELECT a.vid AS u, b.vid AS w FROM act a, (VALUES (1), (-1), ({K1}), (-{K1})) d(d), act b WHERE b.vid = a.vid + d.d)"
 
 
-def mesh(levels: int) -> str:
-    """Cells of the quadtree; box-touch adjacency of unmasked ones on the finest lattice."""
-    parts = ["pts AS MATERIALIZED (SELECT CAST(l_quantity AS BIGINT) - 1 AS px, date_diff('day', DATE '1995-01-02', CAST(l_shipdate AS DATE)) AS py FROM lineitem)"]
+def mesh(levels: int, kind: str = "rows") -> str:
+    """Cells of the mesh over two axes (``solid``: three), each level counted from the lines; boxes of the unmasked ones on the finest lattice."""
+    axes = [("CAST(l_quantity AS BIGINT) - 1", 8), ("CAST(round(l_discount * 100) AS BIGINT)", 8), ("date_diff('day', DATE '1995-01-02', CAST(l_shipdate AS DATE))", 64)]
+    axes = axes if kind == "solid" else [axes[0], axes[2]]
+    n, names, fine = len(axes), "xyz"[: len(axes)], levels - 1
+    what = "CAST(round(l_extendedprice * 100) AS BIGINT)" if kind == "revenue" else "1"
+    parts = [f"pts AS MATERIALIZED (SELECT {', '.join(f'{e} AS p{x}' for x, (e, _) in zip(names, axes))}, {what} AS w FROM lineitem)"]
     for i in range(levels):
-        sx, sy = max(1, 8 >> i), max(1, 64 >> i)
-        inside = f" WHERE (x // 2, y // 2) IN (SELECT (x, y) FROM m{i - 1} WHERE masked)" if i else ""
-        parts.append(f"n{i} AS MATERIALIZED (SELECT * FROM (SELECT px // {sx} AS x, py // {sy} AS y, count(*) AS n FROM pts GROUP BY 1, 2){inside})")
-        med = f"(SELECT n FROM (SELECT n, row_number() OVER (ORDER BY n, x, y) AS r, count(*) OVER () AS k FROM n{i}) WHERE r = k // 2 + 1)"
-        parts.append(f"m{i} AS MATERIALIZED (SELECT {i} AS level, x, y, n, n * {4**i} AS f, {4 ** (levels - 1 - i)}::BIGINT AS vol, {'n > ' + med if i < levels - 1 else 'false'} AS masked FROM n{i})")
+        at = ", ".join(f"p{x} // {b >> i} AS {x}" for x, (_, b) in zip(names, axes))
+        inside = f" WHERE ({', '.join(f'{x} // 2' for x in names)}) IN (SELECT ({', '.join(names)}) FROM m{i - 1} WHERE masked)" if i else ""
+        parts.append(f"n{i} AS MATERIALIZED (SELECT * FROM (SELECT {at}, count(*) AS n, sum(w)::BIGINT AS w FROM pts GROUP BY {', '.join(map(str, range(1, n + 1)))}){inside})")
+        med = f"(SELECT n FROM (SELECT n, row_number() OVER (ORDER BY n, {', '.join(names)}) AS r, count(*) OVER () AS k FROM n{i}) WHERE r = k // 2 + 1)"
+        parts.append(f"m{i} AS MATERIALIZED (SELECT {i} AS level, {', '.join(names)}, n, w * {2 ** (n * i)} AS f, {2 ** (n * (fine - i))}::BIGINT AS vol, {'n > ' + med if i < fine else 'false'} AS masked FROM n{i})")
     every = " UNION ALL ".join(f"SELECT * FROM m{i}" for i in range(levels))
     parts.append(f"tree AS MATERIALIZED ({every})")
-    fine = levels - 1
-    parts.append(f"cells AS MATERIALIZED (SELECT (level + 1) * {K2} + (x + 1) * {K1} + y + 1 AS vid, f, vol, x << ({fine} - level) AS x0, y << ({fine} - level) AS y0, 1::BIGINT << ({fine} - level) AS side FROM tree WHERE NOT masked)")
+    step = 15 if n == 3 else 20
+    vid = " + ".join(f"({x} + 1) * {1 << (step * (n - k))}" for k, x in enumerate(("level", *names)))
+    parts.append(f"cells AS MATERIALIZED (SELECT {vid} AS vid, f, vol, {', '.join(f'{x} << ({fine} - level) AS {x}0' for x in names)}, 1::BIGINT << ({fine} - level) AS side FROM tree WHERE NOT masked)")
     return ",\n".join(parts)
 
 
-TOUCH = """e AS MATERIALIZED (SELECT a.vid AS u, b.vid AS w FROM act a JOIN act b ON a.vid <> b.vid AND (
-  ((a.x0 + a.side = b.x0 OR b.x0 + b.side = a.x0) AND a.y0 < b.y0 + b.side AND b.y0 < a.y0 + a.side) OR
-  ((a.y0 + a.side = b.y0 OR b.y0 + b.side = a.y0) AND a.x0 < b.x0 + b.side AND b.x0 < a.x0 + a.side)))"""
+def touch(names: str) -> str:
+    """Boxes that meet in one axis and overlap in all others."""
+    one = " OR ".join("(" + " AND ".join([f"(a.{x}0 + a.side = b.{x}0 OR b.{x}0 + b.side = a.{x}0)", *[f"a.{y}0 < b.{y}0 + b.side AND b.{y}0 < a.{y}0 + a.side" for y in names if y != x]]) + ")" for x in names)
+    return f"e AS MATERIALIZED (SELECT a.vid AS u, b.vid AS w FROM act a JOIN act b ON a.vid <> b.vid AND ({one}))"
+
+
+def level_of(share: float) -> str:
+    """The smallest value with at most so large a share of the cells at or above it."""
+    return f"(SELECT min(f) FROM (SELECT f, sum(count(*)) OVER (ORDER BY f DESC) AS n FROM cells GROUP BY f) WHERE n <= {share!r} * (SELECT count(*) FROM cells))"
+
+
+def mesh_oracle(kind: str, levels: int, share: float, method: str) -> str:
+    return w(mesh(levels, kind), act(level_of(share)), touch("xyz" if kind == "solid" else "xy"), reach()) + MESH_OUT
+
+
 MESH_OUT = "SELECT root, count(*) AS n, sum(vol)::BIGINT AS volume, sum(f * vol)::DOUBLE AS total FROM lab JOIN act USING (vid) GROUP BY root"
 
 
@@ -87,7 +106,9 @@ def graph(vertices: str, edges: str, rho: float) -> str:
 
 
 SHINGLES = r"""sh AS MATERIALIZED (SELECT DISTINCT doc_id AS d, array_to_string(wd[i:i + 4], ' ') AS s FROM (SELECT doc_id, wd, unnest(range(1, len(wd) - 3)) AS i FROM (SELECT doc_id, string_split_regex(coalesce(text, ''), '\s+') AS wd FROM documents) WHERE len(wd) >= 5)),
-cm AS MATERIALIZED (SELECT s FROM sh GROUP BY s HAVING count(*) BETWEEN 2 AND 20), hs AS MATERIALIZED (SELECT sh.* FROM sh JOIN cm USING (s))"""
+cm AS MATERIALIZED (SELECT s FROM sh GROUP BY s HAVING count(*) >= 2), hs AS MATERIALIZED (SELECT sh.* FROM sh JOIN cm USING (s))"""
+
+BLOCKS = f"bl AS MATERIALIZED (SELECT DISTINCT block FROM cells), bg AS MATERIALIZED (SELECT DISTINCT a.block AS a, b.block AS b FROM bl a, (SELECT x * {K2} + y * {K1} + z AS d FROM range(-1, 2) t(x), range(-1, 2) s(y), range(-1, 2) q(z)) o, bl b WHERE b.block = a.block + o.d AND o.d <> 0)"
 
 ORACLE: dict[str, str] = {
     "active_cells": w(CELLS) + "SELECT vid, block, f, mass FROM cells WHERE f >= 3",
@@ -132,7 +153,7 @@ ORACLE: dict[str, str] = {
         """sp AS (SELECT sd.rk, sd.m, (SELECT min(q.rk) FROM run q, run s WHERE s.rk = sd.m AND q.run = s.run AND q.rk <= sd.m AND NOT EXISTS (SELECT 1 FROM run z WHERE z.run = s.run AND z.i BETWEEN least(q.i, s.i) AND greatest(q.i, s.i) AND z.rk > sd.m)) AS v FROM sd)""") + "SELECT p.vid AS u, p.f::DOUBLE AS birth, s.vid AS s, s.f::DOUBLE AS death, v.vid AS v FROM pk p LEFT JOIN sp ON sp.rk = p.rk LEFT JOIN act s ON s.rk = sp.m LEFT JOIN act v ON v.rk = sp.v",
     "orders_grid_components": w(f"cells AS MATERIALIZED (SELECT (x + 1) * {K1} + y + 1 AS vid, count(*) AS f FROM (SELECT date_diff('day', DATE '1992-01-01', CAST(o_orderdate AS DATE)) // 7 AS x, CAST(floor(o_totalprice / 25000) AS BIGINT) AS y FROM orders) GROUP BY x, y)", act(5), E2, reach()) + INTEGRAL,
     "mesh_cells": w(mesh(3)) + "SELECT level, x, y, f, vol, masked FROM tree",
-    **{f"mesh_components_{k}": w(mesh(n), act(rho), TOUCH, reach()) + MESH_OUT for k, n, rho in (("l3_relay", 3, 336), ("l3_flood", 3, 336), ("l4_relay", 4, 448), ("l4_low", 4, 384))},
+    **{name: mesh_oracle(*how) for name, how in MESHES.items()},
     "graph_embeddings": graph("SELECT vid, count(*) AS f FROM (SELECT unnest([u, w]) AS vid FROM pr) GROUP BY vid", "SELECT u, w FROM pr", 8).replace("WITH RECURSIVE ", "WITH RECURSIVE pr AS MATERIALIZED (SELECT a.vec_id AS u, b.vec_id AS w FROM embeddings a, embeddings b WHERE a.vec_id < b.vec_id AND list_dot_product(a.embedding::DOUBLE[], b.embedding::DOUBLE[]) >= 0.3),\n", 1),
     "graph_suppliers": graph("SELECT l_suppkey AS vid, count(*) AS f FROM lineitem GROUP BY 1", "SELECT a.s AS u, b.s AS w FROM (SELECT DISTINCT l_suppkey AS s, l_orderkey AS o FROM lineitem) a JOIN (SELECT DISTINCT l_suppkey AS s, l_orderkey AS o FROM lineitem) b ON a.o = b.o AND a.s < b.s GROUP BY 1, 2 HAVING count(*) >= 35", 1),
     "graph_pages": graph("SELECT page AS vid, count(*) AS f FROM lk GROUP BY 1 UNION ALL SELECT vid, f FROM tk", "SELECT page AS u, vid AS w FROM lk JOIN tk USING (token)", 8).replace("WITH RECURSIVE ", "WITH RECURSIVE lk AS MATERIALIZED (SELECT DISTINCT page_id AS page, unnest(regexp_extract_all(html, 'href=\"([^\"]*)\"', 1)) AS token FROM pages), tk AS MATERIALIZED (SELECT token, count(*) AS f, 1000000000 + row_number() OVER (ORDER BY token) AS vid FROM lk GROUP BY token),\n", 1),
@@ -142,5 +163,15 @@ ORACLE: dict[str, str] = {
     "halo_tracks": w(EVENTS, act(1), E2, reach(), "z AS MATERIALIZED (SELECT d, cell, root FROM lab JOIN act USING (vid))") + "SELECT a.root AS halo_before, b.root AS halo_after, count(*) AS shared FROM z a JOIN z b ON b.d = a.d + 1 AND b.cell = a.cell GROUP BY 1, 2",
     "chain9_relay_rounds": "SELECT * FROM (VALUES (0, 2, 1, 16), (1, 3, 2, 14), (2, 5, 3, 22), (3, 9, 5, 20)) t(exchange, known, held, tree_msgs)",
     "ring_sizes": w(CELLS, f"bg AS MATERIALIZED (SELECT DISTINCT a.block AS a, b.block AS b FROM (SELECT DISTINCT block FROM cells) a, (SELECT x * {K2} + y * {K1} + z AS d FROM range(-1, 2) t(x), range(-1, 2) s(y), range(-1, 2) q(z)) o, (SELECT DISTINCT block FROM cells) b WHERE b.block = a.block + o.d AND o.d <> 0)", "two AS MATERIALIZED (SELECT DISTINCT x.a, y.b FROM bg x JOIN bg y ON x.b = y.a WHERE x.a <> y.b AND (x.a, y.b) NOT IN (SELECT (a, b) FROM bg))") + "SELECT 1::BIGINT AS ring, sum(n)::BIGINT AS pairs, max(n) AS most FROM (SELECT count(*) AS n FROM bg GROUP BY a) UNION ALL SELECT 2, sum(n)::BIGINT, max(n) FROM (SELECT count(*) AS n FROM two GROUP BY a)",
+    # block i of n gives its tree away in round r if bit r - 1 of i is set
+    "rounds_fold": GRID + """, nb AS MATERIALIZED (SELECT block, count(*) AS c, row_number() OVER (ORDER BY block) - 1 AS i, count(*) OVER () AS n FROM act GROUP BY block)
+        SELECT 'global_fold/tree/restricted' AS method, r AS round, ceil(any_value(n) / (1::BIGINT << r))::BIGINT AS active_blocks, 0::BIGINT AS peers, any_value(n) AS tree_msgs, 0::BIGINT AS set_msgs,
+               sum(c) FILTER ((i >> (r - 1)) % 2 = 1)::BIGINT AS payload_rows, ((1::BIGINT << r) < any_value(n))::BIGINT AS changed
+        FROM nb, range(1, 64) t(r) WHERE (1::BIGINT << (r - 1)) < n GROUP BY r""".strip(),
+    # the ring at distance t is what a breadth-first search of the block graph finds; a block is unfinished while a component of its own lies in blocks further away
+    "flood_rings": w(CELLS.replace("x // 10", "x // 3").replace("y // 4", "y // 2").replace("z // 12", "z // 3"), act(), E3, reach(), BLOCKS, """ball(a, b, t) AS (SELECT block, block, 0 FROM bl UNION SELECT ball.a, h.b, ball.t + 1 FROM ball JOIN bg h ON h.a = ball.b WHERE ball.t < 5)""", "dist AS MATERIALIZED (SELECT a, b, min(t) AS t FROM ball GROUP BY a, b)",
+        "held AS (SELECT DISTINCT root, block FROM lab JOIN act USING (vid))", "far AS MATERIALIZED (SELECT p.block, max(d.t) AS t FROM held p JOIN held q USING (root) JOIN dist d ON d.a = p.block AND d.b = q.block GROUP BY p.block)") + """
+        SELECT t AS round, count(DISTINCT a) AS active_blocks, count(*) AS peers, (SELECT count(*) FROM far WHERE far.t > dist.t) AS changed
+        FROM dist WHERE t >= 1 AND t <= greatest(1, (SELECT max(t) FROM far)) GROUP BY t""",
     "percolation": LABELLED + "SELECT sum(n)::BIGINT AS active, count(*) AS components, max(n) AS largest FROM (SELECT root, count(*) AS n FROM lab GROUP BY root)",
 }

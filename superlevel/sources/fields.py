@@ -59,56 +59,72 @@ def graph(vertices: DataFrame, edges: DataFrame, blocks: int = 8) -> Field:
     return Field(vertices, edges=canonical)
 
 
-def mesh(df: DataFrame, axes: list[Column], base: tuple[int, ...], levels: int) -> Field:
-    """A quadtree over two axes: a cell with more rows than the upper median of its level is refined by two in each axis and masked.
+def mesh(df: DataFrame, axes: list[Column], base: tuple[int, ...], levels: int, weight: Column | None = None, tile: int = 4) -> Field:
+    """An adaptive mesh over two or three axes: a cell with more rows than the upper median of its level is refined by two in each axis and masked.
 
-    f: rows as a density comparable between levels (count * 4**level), vol in cells of the finest level, mass: the rows. Unmasked cells are adjacent if their boxes on the
-    finest lattice share a face of positive length. Blocks: cells of the coarsest level for the two coarsest, of the next for the rest.
+    f: rows (or the sum of ``weight``) as a density comparable between levels (times 2**axes for each level), vol in cells of the finest level, mass: the rows. Unmasked
+    cells are adjacent if their boxes on the finest lattice share a face of positive size. Blocks: ``tile`` cells in each axis of the coarsest level for the two
+    coarsest, of the next for the rest. The rows are read once, into counts on the finest lattice. Coordinates are not negative.
     """
-    size = [b for b in base]
-    points = df.select(axes[0].cast("long").alias("px"), axes[1].cast("long").alias("py"))
+    names, n, fine = [f"x{i}" for i in range(len(axes))], len(axes), levels - 1
+    if n not in (2, 3) or any(b % (1 << fine) for b in base):
+        raise ValueError("two or three axes, and a base that halves to whole numbers at each level")
+    at = [F.floor(a.cast("long") / (b >> fine)).cast("long").alias(x) for a, b, x in zip(axes, base, names, strict=True)]
+    points = df.select(*at, (weight if weight is not None else F.lit(1)).cast("long").alias("w"))
+    finest = keep(points.groupBy(*names).agg(F.count(F.lit(1)).alias("n"), F.sum("w").alias("w")), "finest")
     parents, cells = None, None
     for level in range(levels):
-        step = [max(1, b >> level) for b in size]
-        here = points.select(F.floor(F.col("px") / step[0]).alias("x"), F.floor(F.col("py") / step[1]).alias("y"))
-        counted = here.groupBy("x", "y").agg(F.count(F.lit(1)).alias("n"))
+        counted = finest.groupBy(*[F.expr(f"{x} div {1 << (fine - level)}").alias(x) for x in names]).agg(F.sum("n").alias("n"), F.sum("w").alias("w"))
         if parents is not None:
-            counted = counted.join(parents.select(F.col("x").alias("ppx"), F.col("y").alias("ppy")), (F.expr("x div 2") == F.col("ppx")) & (F.expr("y div 2") == F.col("ppy")), "left_semi")
+            above = parents.select(*[F.col(x).alias("p" + x) for x in names])
+            counted = counted.join(above, [F.expr(f"{x} div 2") == F.col("p" + x) for x in names], "left_semi")
+        counted = keep(counted, "level")
         by_count = counted.groupBy("n").agg(F.count(F.lit(1)).alias("c"))  # one row for each distinct count
         running = Window.orderBy("n").rowsBetween(Window.unboundedPreceding, Window.currentRow)
         ranked = by_count.withColumn("upto", F.sum("c").over(running)).crossJoin(by_count.agg(F.sum("c").alias("k")))
         median = ranked.where(F.col("upto") >= F.expr("k div 2 + 1")).agg(F.min("n").alias("median"))
-        refined = counted.crossJoin(F.broadcast(median)).withColumn("masked", (F.col("n") > F.col("median")) if level < levels - 1 else F.lit(False)).drop("median")
+        refined = counted.crossJoin(F.broadcast(median)).withColumn("masked", (F.col("n") > F.col("median")) if level < fine else F.lit(False)).drop("median")
         parents = refined.where("masked")
-        one = refined.select(F.lit(level).alias("level"), "x", "y", F.col("n").alias("mass"), (F.col("n") * 4**level).alias("f"), F.lit(4 ** (levels - 1 - level)).cast("long").alias("vol"), "masked")
+        one = refined.select(F.lit(level).alias("level"), *names, F.col("n").alias("mass"), (F.col("w") * 2 ** (n * level)).alias("f"), F.lit(2 ** (n * (fine - level))).cast("long").alias("vol"), "masked")
         cells = one if cells is None else cells.unionByName(one)
-    fine = levels - 1
-    cells = cells.withColumn("vid", pack(F.col("level").cast("long"), F.col("x"), F.col("y")))
-    coarse = F.greatest(F.col("level") - 1, F.lit(0))
-    cells = cells.withColumn("block", pack(coarse.cast("long"), F.expr("x div cast(power(2, level - greatest(level - 1, 0)) as bigint) div 4"), F.expr("y div cast(power(2, level - greatest(level - 1, 0)) as bigint) div 4")))
-    return Field(cells, edges=mesh_edges(cells.where(~F.col("masked")), fine))
+    up = "cast(power(2, level - greatest(level - 1, 0)) as bigint)"
+    cells = cells.withColumn("vid", pack(F.col("level").cast("long"), *[F.col(x) for x in names]))
+    cells = cells.withColumn("block", pack(F.greatest(F.col("level") - 1, F.lit(0)).cast("long"), *[F.expr(f"{x} div {up} div {tile}") for x in names]))
+    cells = keep(cells, "mesh")
+    return Field(cells, edges=mesh_edges(cells.where(~F.col("masked")), names, fine))
 
 
-def mesh_edges(cells: DataFrame, fine: int) -> DataFrame:
-    """Face adjacency across levels: each cell looks up the finest-lattice places just outside its faces in every level's cells."""
+def mesh_edges(cells: DataFrame, names: list[str], fine: int) -> DataFrame:
+    """Face adjacency across levels: each cell looks up the finest-lattice places just outside its upper faces among the cells of all levels, in one join."""
     span = F.expr(f"cast(power(2, {fine} - level) as bigint)")
-    box = cells.select("vid", "level", (F.col("x") * span).alias("x0"), (F.col("y") * span).alias("y0"), span.alias("side"))
+    box = cells.select("vid", span.alias("side"), *[(F.col(x) * span).alias(x) for x in names])
     along = F.sequence(F.lit(0).cast("long"), F.col("side") - 1)
-    right = box.select("vid", (F.col("x0") + F.col("side")).alias("px"), F.explode(F.transform(along, lambda k: F.col("y0") + k)).alias("py"))
-    up = box.select("vid", F.explode(F.transform(along, lambda k: F.col("x0") + k)).alias("px"), (F.col("y0") + F.col("side")).alias("py"))
-    probes = right.unionByName(up)
-    found = None
-    for level in range(fine + 1):
-        k = 2 ** (fine - level)
-        own = cells.where(F.col("level") == level).select(F.col("vid").alias("w"), F.col("x").alias("cx"), F.col("y").alias("cy"))
-        met = probes.select("vid", F.expr(f"px div {k}").alias("cx"), F.expr(f"py div {k}").alias("cy")).join(own, ["cx", "cy"]).select(F.least("vid", "w").alias("u"), F.greatest("vid", "w").alias("w"))
-        found = met if found is None else found.unionByName(met)
-    return found.where("u <> w").distinct()
-
-
-def lineitem_mesh(lineitem: DataFrame, levels: int = 3) -> Field:
+    probes = None
+    for out in names:
+        face = box.withColumn(out, F.col(out) + F.col("side"))
+        for x in names:
+            if x != out:
+                face = face.withColumn("step", F.explode(along)).withColumn(x, F.col(x) + F.col("step")).drop("step")
+        face = face.select("vid", *names)
+        probes = face if probes is None else probes.unionByName(face)
+    levels = F.explode(F.array(*[F.struct(F.lit(k).alias("level"), *[F.expr(f"{x} div {1 << (fine - k)}").alias(x) for x in names]) for k in range(fine + 1)]))
+    probes = probes.select("vid", levels.alias("c")).select("vid", "c.*").distinct()
+    met = probes.join(cells.select(F.col("vid").alias("w"), "level", *names), ["level", *names])
+    return met.select(F.least("vid", "w").alias("u"), F.greatest("vid", "w").alias("w")).where("u <> w").distinct()
+
+
+def ship_day() -> Column:
+    return F.datediff("l_shipdate", F.lit("1995-01-02").cast("date"))
+
+
+def lineitem_mesh(lineitem: DataFrame, levels: int = 3, weight: Column | None = None) -> Field:
     """Quantity x ship day, coarsest cells of 8 x 64."""
-    return mesh(lineitem, [F.col("l_quantity").cast("int") - 1, F.datediff("l_shipdate", F.lit("1995-01-02").cast("date"))], (8, 64), levels)
+    return mesh(lineitem, [F.col("l_quantity").cast("int") - 1, ship_day()], (8, 64), levels, weight)
+
+
+def lineitem_mesh3d(lineitem: DataFrame, levels: int = 3, tile: int = 4) -> Field:
+    """Quantity x discount x ship day, coarsest cells of 8 x 8 x 64."""
+    return mesh(lineitem, [F.col("l_quantity").cast("int") - 1, F.round(F.col("l_discount") * 100), ship_day()], (8, 8, 64), levels, tile=tile)
 
 
 def similarity(df: DataFrame, min_cos: float, id_col: str = "vec_id", vec_col: str = "embedding", blocks: int = 64) -> DataFrame:

@@ -9,18 +9,20 @@ from superlevel.functions.lattice import unpack
 from superlevel.operators import halos, queries
 from superlevel.operators.active import Field
 from superlevel.operators.relay import component_relay
+from superlevel.plans.measures import level_of_share
 from superlevel.plans.rounds import keep
 from superlevel.sources.fields import events_grid, grid
 
 
-def _labels(events: DataFrame, rho: float) -> tuple[Field, DataFrame]:
+def _labels(events: DataFrame, rho: float | None) -> tuple[Field, DataFrame]:
     f = events_grid(events)
     f = Field(keep(f.vertices, "field"), f.dims, f.tile, f.adjacency, still=f.still)
+    rho = level_of_share(f.vertices, 0.05) if rho is None else rho
     return f, queries.label(component_relay(f, rho), rho)
 
 
-def catalog(events: DataFrame, rho: float, rho_hi: float) -> DataFrame:
-    """(snapshot, halo, n, total, peak): halos of all days at once; days never touch, so this is one run of the method."""
+def catalog(events: DataFrame, rho: float | None, rho_hi: float) -> DataFrame:
+    """(snapshot, halo, n, total, peak): halos of all days at once; days never touch, so this is one run of the method. ``rho`` None: at most a twentieth of the cells is active."""
     f, labels = _labels(events, rho)
     found = labels.groupBy(F.col("root").alias("halo")).agg(F.count(F.lit(1)).alias("n"), F.sum("f").alias("total"), F.max("f").alias("peak")).where(F.col("peak") > rho_hi)
     return found.select(unpack(F.col("halo"), 3)[0].alias("snapshot"), "halo", "n", "total", "peak")
@@ -48,10 +50,14 @@ def sessions(events: DataFrame, gap: str = "30 minutes", late: str = "2 hours")
     return events.withColumn("ts", F.col("ts").cast("timestamp")).withWatermark("ts", late).groupBy("user_id", F.session_window("ts", gap).alias("w")).agg(F.count(F.lit(1)).alias("n"))
 
 
-def analyse(counts: DataFrame, rho: float, rho_hi: float) -> DataFrame:
-    """The halo catalog of closed windows: (snapshot, halo, n, total, peak); snapshot is the window's first day since 1970."""
-    day = F.datediff(F.to_date("w.start"), F.lit("1970-01-01").cast("date"))
-    f = grid(counts, [day, F.col("user"), F.col("hour")], (1, 10, 6), F.sum("n"), "face", still=1)
+def analyse(counts: DataFrame, rho: float, rho_hi: float, every: int = 86400) -> DataFrame:
+    """The halo catalog of closed windows: (snapshot, halo, n, total, peak).
+
+    snapshot: the window's start in units of ``every`` seconds since 1970, so by default its day. For sliding windows ``every`` is the slide: each window is a
+    snapshot of its own, and windows that share rows aren't added up. Starts of windows are multiples of ``every``.
+    """
+    start = F.floor(F.unix_seconds("w.start") / every)
+    f = grid(counts, [start, F.col("user"), F.col("hour")], (1, 10, 6), F.sum("n"), "face", still=1)
     f = Field(keep(f.vertices, "field"), f.dims, f.tile, f.adjacency, still=1)
     labels = queries.label(component_relay(f, rho), rho)
     found = labels.groupBy(F.col("root").alias("halo")).agg(F.count(F.lit(1)).alias("n"), F.sum("f").alias("total"), F.max("f").alias("peak")).where(F.col("peak") > rho_hi)
