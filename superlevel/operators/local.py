@@ -115,7 +115,7 @@ class Prepared:
 
 def prepare(field: Field, rho: float | None) -> Prepared:
     """Activates, builds local trees and agrees on outer edges with the components at their ends."""
-    active = keep(activate(field.vertices, rho), "active")
+    active = activate(field.vertices, rho)  # a filter on the field, which is written already
     triplets = keep(local_trees(active, field), "local")
     outer = keep(agree(candidate_edges(active, field), triplets.select(F.col("u").alias("vid"), "comp")), "outer")
     return Prepared(field, rho, active, triplets, outer)

@@ -1,7 +1,7 @@
 """component_relay: each connected piece of a block's tree travels by itself, to the blocks that hold a piece connected to it.
 
 ``rounds`` keeps the three sets of every component (blocks to send to, blocks sent to, components known to be connected) and lets them grow until no known set
-changes. ``plan`` finds the components of the graph of components first, on names alone, and ships each piece once. Both ship the same pieces.
+changes. ``plan`` finds the components of the graph of components first, on names alone, lets each one's pieces meet once, and gives each block its own part back.
 """
 
 from __future__ import annotations
@@ -11,8 +11,9 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from superlevel.functions.kernel import components as connect
+from superlevel.functions.kernel import merge, normalise
 from superlevel.operators.active import Field
-from superlevel.operators.local import Forest, Prepared, assemble, prepare, sparsified
+from superlevel.operators.local import FOREST, TRIPLETS, Forest, Prepared, assemble, prepare, rows_of, sparsified, tree_of
 from superlevel.plans.components import label
 from superlevel.plans.rounds import RoundLog, keep
 
@@ -43,25 +44,34 @@ def announce(known: DataFrame) -> DataFrame:
     return to.join(news.select("block", "comp", "peer_block", "peer_comp"), ["block", "comp"]).select("to", "comp", "peer_block", "peer_comp")
 
 
-def receive(known: DataFrame, held: DataFrame, edges: DataFrame, news: DataFrame, naive: bool = False) -> DataFrame:
+def receive(known: DataFrame, held: DataFrame, edges: DataFrame, news: DataFrame, values: DataFrame, naive: bool = False) -> DataFrame:
     """The known sets after a round. held: (block, comp) pieces at each block, its own included.
 
-    Components are connected at a block if the edges of what it holds connect them; all in one piece then share what any of them knows. The table is keyed by one
-    component of each piece (``naive``: every pair of components is tested instead).
+    Components are connected at a block if the edges of what it holds connect them; all in one piece then share what any of them knows. The table is keyed by the
+    deepest vertex of each piece, which is the deepest of the vertices that name its components (``naive``: every pair of components is tested instead).
+    ``values``: (comp, f) of these vertices.
     """
     at = held.select("block", F.col("comp").alias("a"))
     touching = edges.join(at, "a").select("block", F.lit("edge").alias("kind"), "a", "b", F.col("bb"))
     rows = (
         known.select("block", F.lit("known").alias("kind"), F.col("comp").alias("a"), F.col("peer_comp").alias("b"), F.col("peer_block").alias("bb"))
-        .unionByName(at.select("block", F.lit("held").alias("kind"), "a", F.col("a").alias("b"), F.lit(0).cast("long").alias("bb")))
         .unionByName(touching)
         .unionByName(news.select(F.col("to").alias("block"), F.lit("news").alias("kind"), F.col("comp").alias("a"), F.col("peer_comp").alias("b"), F.col("peer_block").alias("bb")))
+        .withColumn("f", F.lit(None).cast("double"))
+        .unionByName(at.join(values.withColumnRenamed("comp", "a"), "a").select("block", F.lit("held").alias("kind"), "a", F.col("a").alias("b"), F.lit(0).cast("long").alias("bb"), "f"))
     )
 
     def absorb(pdf: pd.DataFrame) -> pd.DataFrame:
         by = {k: list(g[["a", "b", "bb"]].itertuples(index=False, name=None)) for k, g in pdf.groupby("kind")}
         names = {a for a, _, _ in by.get("held", [])}
-        piece = connect([(a, b) for a, b, _ in by.get("edge", []) if a in names and b in names], names)
+        part = connect([(a, b) for a, b, _ in by.get("edge", []) if a in names and b in names], names)
+        height = dict(pdf.loc[pdf["kind"] == "held", ["a", "f"]].itertuples(index=False, name=None))
+        deepest: dict[int, int] = {}
+        for c in names:
+            other = deepest.setdefault(part[c], c)
+            if (height[c], -c) > (height[other], -other):
+                deepest[part[c]] = c
+        piece = {c: deepest[part[c]] for c in names}
         mine: dict[int, set] = {}
         for a, b, bb in by.get("known", []):
             mine.setdefault(a, set()).add((b, bb))
@@ -94,7 +104,8 @@ def relay_rounds(p: Prepared, log: RoundLog, payload: DataFrame, naive: bool = F
     sent = keep(known.select("block", "comp", F.col("block").alias("to")).distinct(), "sent")
     edges = keep(component_edges(p), "comp_edges")
     held = keep(known.select("block", "comp").distinct(), "held")
-    size = keep(payload.groupBy("comp").agg(F.count(F.lit(1)).alias("n")), "sizes")
+    size = keep(payload.groupBy("comp").agg(F.count(F.lit(1)).alias("n"), F.max(F.when(F.col("u") == F.col("comp"), F.col("fu"))).alias("f")), "sizes")
+    values = size.select("comp", "f")
     for _ in range(most_rounds):
         if history is not None:
             history.append((known, held))
@@ -103,7 +114,7 @@ def relay_rounds(p: Prepared, log: RoundLog, payload: DataFrame, naive: bool = F
         moved = shipped.join(size, "comp").agg(F.count(F.lit(1)), F.sum("n"), F.countDistinct("to"), F.countDistinct("block", "to")).first()
         sent = keep(sent.unionByName(shipped), "sent")
         held = keep(held.unionByName(shipped.select(F.col("to").alias("block"), "comp")), "held")
-        known = keep(receive(known, held, edges, news, naive), "known")
+        known = keep(receive(known, held, edges, news, values, naive), "known")
         changed = known.where("changed").select("block", "comp").distinct().count()
         log.add(active_blocks=moved[2], peers=moved[3], tree_msgs=moved[0], set_msgs=news.select("to", "comp").distinct().count(), payload_rows=moved[1] or 0, changed=changed)
         if not changed:
@@ -114,23 +125,55 @@ def relay_rounds(p: Prepared, log: RoundLog, payload: DataFrame, naive: bool = F
     return keep(held.join(own, ["block", "comp"], "left_anti"), "received")
 
 
-def relay_plan(p: Prepared, log: RoundLog, payload: DataFrame) -> DataFrame:
-    """The same pieces from connected components of the graph of components, and one transfer."""
-    comps = p.triplets.select("block", "comp").distinct()
-    joined = label(comps.select(F.col("comp").alias("node")), p.outer.where("u < w").select(F.col("cu").alias("a"), F.col("cw").alias("b"))).withColumnsRenamed({"node": "comp", "label": "whole"})
-    placed = comps.join(joined, "comp")
-    needing = placed.select("block", "whole").distinct()
-    received = keep(placed.select(F.col("block").alias("home"), "comp", "whole").join(needing, "whole").where("home <> block").select("block", "comp"), "received")
-    size = payload.groupBy("comp").agg(F.count(F.lit(1)).alias("n"))
-    moved = received.join(size, "comp").agg(F.count(F.lit(1)), F.sum("n"), F.countDistinct("block")).first()
-    log.add(active_blocks=moved[2], tree_msgs=moved[0], payload_rows=moved[1] or 0, changed=0)
-    return received
+def relay_plan(p: Prepared, log: RoundLog, bins: int | None = None) -> DataFrame:
+    """The same trees from connected components of the graph of components (wholes), with each piece moved once.
 
-
-def component_relay(field: Field, rho: float, mode: str = "plan", sparsify: bool = False, naive: bool = False, prepared: Prepared | None = None) -> Forest:
-    """Local-global trees by sending components only where they are needed. ``mode``: ``plan`` or ``rounds``."""
+    A piece without outer edges is done. The pieces of a whole meet in one place, are glued there once, and each block gets back its own vertices and what these point to;
+    nothing is sent from block to block, so a whole over many blocks costs no more than its vertices. Wholes are dealt to ``bins`` groups
+    (by default one for each block that has outer edges).
+    """
+    touching = p.outer.select(F.col("cu").alias("node")).distinct()
+    wholes = label(touching, p.outer.where("u < w").select(F.col("cu").alias("a"), F.col("cw").alias("b"))).withColumnsRenamed({"node": "comp", "label": "whole"})
+    bins = bins or max(1, p.outer.select("bu").distinct().count())
+    dealt = F.pmod(F.xxhash64("whole"), F.lit(bins))
+    binned = wholes.select("comp", dealt.alias("bin"))
+    names = [x.split()[0] for x in TRIPLETS.split(", ")]
+    pieces = p.triplets.join(binned, "comp").select("bin", *names)
+    edges = p.outer.where("u < w").join(wholes.select(F.col("comp").alias("cu"), dealt.alias("at")), "cu").select("at", "u", "w")
+
+    def glue(pdf: pd.DataFrame, edge: pd.DataFrame) -> pd.DataFrame:
+        home = dict(zip(pdf["u"].tolist(), pdf["block"].tolist(), strict=True))
+        tree, f = tree_of(pdf)
+        tree = normalise(merge([tree], f, sorted(zip(edge["u"].tolist(), edge["w"].tolist(), strict=True))), f)
+        seen = {(home[u], u) for u in tree}
+        foreign = []
+        for u, block in home.items():
+            x = tree[u][1]
+            while (block, x) not in seen:
+                seen.add((block, x))
+                foreign.append((block, x))
+                x = tree[x][1]
+        out = rows_of(tree, f, 0)
+        at = {u: i for i, u in enumerate(out["u"].tolist())}
+        out["block"], out["own"] = [home[u] for u in out["u"].tolist()], True
+        if not foreign:
+            return out
+        extra = out.iloc[[at[x] for _, x in foreign]].copy()
+        extra["block"], extra["own"] = [b for b, _ in foreign], False
+        return pd.concat([out, extra])
+
+    glued = keep(pieces.groupBy("bin").cogroup(edges.groupBy("at")).applyInPandas(glue, FOREST), "glued")
+    alone = p.triplets.join(wholes, "comp", "left_anti").select(*names, F.lit(True).alias("own"))
+    moved = glued.agg(F.count(F.lit(1)), F.countDistinct("block"), F.coalesce(F.sum(F.when(F.col("own"), 0).otherwise(1)), F.lit(0))).first()
+    log.add(active_blocks=moved[1], tree_msgs=wholes.count(), payload_rows=moved[0], changed=0)
+    return alone.unionByName(glued)
+
+
+def component_relay(field: Field, rho: float, mode: str = "plan", sparsify: bool = True, naive: bool = False, prepared: Prepared | None = None) -> Forest:
+    """Local-global trees by sending components only where they are needed. ``mode``: ``plan`` or ``rounds``; ``sparsify`` and ``naive`` are for ``rounds``."""
     log = RoundLog(f"component_relay/{mode}")
     p = prepared or prepare(field, rho)
+    if mode == "plan":
+        return Forest(keep(relay_plan(p, log), "forest"), rho, log.method, log)
     payload = keep(sparsified(p.triplets, p.outer), "payload") if sparsify else p.triplets
-    received = relay_rounds(p, log, payload, naive) if mode == "rounds" else relay_plan(p, log, payload)
-    return Forest(keep(assemble(p, received, payload), "forest"), rho, log.method, log)
+    return Forest(keep(assemble(p, relay_rounds(p, log, payload, naive), payload), "forest"), rho, log.method, log)

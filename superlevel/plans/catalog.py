@@ -36,7 +36,7 @@ def density(spark: SparkSession, sf_dir: str, tile: tuple[int, ...] = TILE, days
 
 METHODS: dict[str, Callable[[Field, float], Forest]] = {
     "relay": lambda f, rho: component_relay(f, rho),
-    "relay_rounds": lambda f, rho: component_relay(f, rho, "rounds", sparsify=True),
+    "relay_rounds": lambda f, rho: component_relay(f, rho, "rounds"),
     "relay_naive": lambda f, rho: component_relay(f, rho, "rounds", naive=True),
     "flood": lambda f, rho: ring_flood(f, rho),
     "flood_unsparsified": lambda f, rho: ring_flood(f, rho, sparsify=False),
