@@ -51,9 +51,9 @@ def keyed(docs: DataFrame, *columns: Column) -> DataFrame:
         return stash(docs.select(*columns), "rows").select("*", key)
 
 
-def only(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """(doc_id, text) of a table that may have further columns; a null text counts as empty."""
-    return docs.select(*_columns(id_col, text_col))
+def only(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", key_col: str | None = None) -> DataFrame:
+    """(doc_id, text and, from ``key_col``, row_key) of a table that may have further columns; a null text counts as empty."""
+    return docs.select(*_columns(id_col, text_col), *([F.col(key_col).alias("row_key")] if key_col else []))
 
 
 def only_keyed(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:

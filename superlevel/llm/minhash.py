@@ -24,7 +24,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from superlevel.llm.components import connected_components
-from superlevel.llm.frames import discard, only_keyed, slices, stash, text_buffers
+from superlevel.llm.frames import discard, only, only_keyed, slices, stash, text_buffers
 from superlevel.llm.words import SECOND, WIDE, find_words, mix, windows
 
 
@@ -83,7 +83,7 @@ def band_keys(places: int, chunks: int, errors: int):
     return F.array(*keys)
 
 
-def near_duplicates(docs: DataFrame, shingle: int = 5, percent: int = 80, id_col: str = "doc_id", text_col: str = "text", places: int = 32, chunks: int = 8, errors: int = 1, near: int = 20, cell: int = 2000) -> DataFrame:
+def near_duplicates(docs: DataFrame, shingle: int = 5, percent: int = 80, id_col: str = "doc_id", text_col: str = "text", places: int = 32, chunks: int = 8, errors: int = 1, near: int = 20, cell: int = 2000, key_col: str | None = None) -> DataFrame:
     """doc_id, n_shingles, component_id, kept of every row.
 
     Texts are linked if 100 * intersection >= ``percent`` * union of their sets of ``shingle``-word shingles (A-Z lower-cased; fewer words: the whole
@@ -92,7 +92,7 @@ def near_duplicates(docs: DataFrame, shingle: int = 5, percent: int = 80, id_col
     Repeated rows share a component, and those with its id are all kept. Other columns are left out; an empty table gives an empty result.
 
     ``near``: largest number of differing places of a pair in step 2 (more than 20 of 32 happen once in 10**8 pairs at similarity 0.8). ``cell``: classes in a part
-    of a large group.
+    of a large group. ``key_col``: a column (long) that names rows and that every scan of ``docs`` agrees on; it is returned too. Without it rows are named by ``keyed``.
     """
 
     def sign(batches):
@@ -104,7 +104,7 @@ def near_duplicates(docs: DataFrame, shingle: int = 5, percent: int = 80, id_col
             sig[some] = [s.tobytes() for s in signatures(sets, offsets, places)]
             yield pa.RecordBatch.from_arrays([batch.column("doc_id"), batch.column("row_key"), pa.array(np.diff(offsets), pa.int64()), pa.array(a), pa.array(b), pa.array(sig, pa.binary())], ["doc_id", "row_key", "n", "f1", "f2", "sig"])
 
-    texts = only_keyed(docs, id_col, text_col)
+    texts = only(docs, id_col, text_col, key_col) if key_col else only_keyed(docs, id_col, text_col)
     signed = stash(texts.mapInArrow(sign, "doc_id long, row_key long, n long, f1 long, f2 long, sig binary"), "signed")
     classes = signed.where("n > 0").groupBy("f1", "f2", "n").agg(F.min("doc_id").alias("first_id"), F.min("row_key").alias("row_key"), F.first("sig").alias("sig"))
     classes = stash(classes.withColumn("cid", F.monotonically_increasing_id()), "classes")
@@ -122,9 +122,10 @@ def near_duplicates(docs: DataFrame, shingle: int = 5, percent: int = 80, id_col
     smallest = grouped.groupBy("component").agg(F.min("first_id").alias("component_id"))
     named = stash(grouped.join(smallest, "component").select("f1", "f2", "n", "component_id"), "named")
     discard(members, sets, links, more)
-    joined = signed.select("doc_id", "n", "f1", "f2").join(named, ["f1", "f2", "n"], "left")
+    joined = signed.select("doc_id", "n", "f1", "f2", "row_key").join(named, ["f1", "f2", "n"], "left")
     own = F.when(F.col("n") > 0, F.col("component_id")).otherwise(F.col("doc_id"))
-    return joined.select("doc_id", F.col("n").alias("n_shingles"), own.alias("component_id")).withColumn("kept", F.coalesce(F.col("doc_id") == F.col("component_id"), F.col("component_id").isNull()))
+    key = [F.col("row_key").alias(key_col)] if key_col else []
+    return joined.select("doc_id", F.col("n").alias("n_shingles"), own.alias("component_id"), *key).withColumn("kept", F.coalesce(F.col("doc_id") == F.col("component_id"), F.col("component_id").isNull()))
 
 
 def small_batches(batches):

@@ -85,6 +85,7 @@ def evolve(lengths: list[int], size: int, strangers: list[Bins], seed: int, popu
         return people[0]
     while len(people) < population:
         people.append(best_fit([], sorted(lengths, key=lambda x: -x * rng.uniform(0.8, 1.25)), size))
+    people += [s for s in strangers if Counter(x for b in s for x in b) == total]  # the island's own best lives on
     people += [crossover(s, people[0], total, size, rng) for s in strangers]
     for _ in range(generations):
         people.sort(key=lambda b: fitness(b, size), reverse=True)
@@ -179,7 +180,7 @@ def token_pieces(docs: DataFrame, vocabulary: str, size: int, end_id: int, id_co
     return only(docs, id_col, text_col).mapInArrow(run, "doc_id long, piece int, start long, length long, ids_crc32 long" + ", ids array<int>" * with_ids)
 
 
-def pack(docs: DataFrame, vocabulary: str, size: int = 4096, end_id: int = 1, id_col: str = "doc_id", text_col: str = "text", with_ids: bool = False, island_pieces: int = 8192, epochs: int = 2, lasting_words: bool = False) -> DataFrame:
+def pack(docs: DataFrame, vocabulary: str, size: int = 4096, end_id: int = 1, id_col: str = "doc_id", text_col: str = "text", with_ids: bool = False, island_pieces: int = 8192, epochs: int = 3, lasting_words: bool = False) -> DataFrame:
     """One row for each piece: doc_id, piece, start, length, ids_crc32, sequence_id, offset (and ids with ``with_ids``).
 
     A text's ids are those of the vocabulary, then ``end_id``; only texts of more than ``size`` ids are cut, into pieces of that length and a last one. A sequence holds at
@@ -189,7 +190,9 @@ def pack(docs: DataFrame, vocabulary: str, size: int = 4096, end_id: int = 1, id
     ``lasting_words``: workers keep known words (a million at most) from task to task: a third less time for some hundreds of megabytes.
     """
     pieces = stash(token_pieces(docs, vocabulary, size, end_id, id_col, text_col, with_ids, lasting_words).withColumn("rid", F.monotonically_increasing_id()), "pieces")
-    out = ["doc_id", "piece", "start", "length", "ids_crc32", "sequence_id", "offset", *["ids"] * with_ids]
+    ids = pieces.select("rid", "ids") if with_ids else None  # they join again at the end and don't travel to the islands
+    pieces = pieces.drop("ids")
+    out = ["doc_id", "piece", "start", "length", "ids_crc32", "sequence_id", "offset", *["rid"] * with_ids]
     full = pieces.where(F.col("length") == size).withColumn("sequence_id", -1 - F.col("rid")).withColumn("offset", F.lit(0).cast("long"))
     rest, result = pieces.where(F.col("length") < size), [full.select(out)]
     for level in range(2):
@@ -206,4 +209,4 @@ def pack(docs: DataFrame, vocabulary: str, size: int = 4096, end_id: int = 1, id
     whole = result[0]
     for r in result[1:]:
         whole = whole.unionByName(r)
-    return whole
+    return whole.join(ids, "rid").drop("rid") if with_ids else whole
