@@ -8,7 +8,7 @@ import numpy as np
 from tokenizers import Tokenizer
 
 import corpus_pipeline
-from superlevel.llm import quality
+from superlevel.llm import packing, quality
 from superlevel.llm.frames import stash
 from superlevel.llm.queries import vocabulary
 from tests.llm.test_tokens_and_scores import brute_fit, brute_measures
@@ -94,7 +94,7 @@ def test_stages(spark):
     packed = corpus_pipeline.STAGES[-1][1](spark, docs, SF)
     tokenizer = Tokenizer.from_file(vocabulary("word_bpe_49k.json"))
     places, found = {}, {}
-    for r in packed.collect():
+    for r in packing.pack(docs, vocabulary("word_bpe_49k.json"), 4096, 1, with_ids=True).collect():
         found.setdefault(r.doc_id, {})[r.piece] = r.ids
         places.setdefault(r.sequence_id, []).append((r.offset, len(r.ids)))
         assert r.length == len(r.ids) and r.ids_crc32 == zlib.crc32(np.array(r.ids, "<u4").tobytes())
