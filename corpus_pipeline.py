@@ -46,8 +46,8 @@ def repeated_passages(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Data
 
 
 def packed_sequences(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Sequences of at most 4096 ids: each piece's place in its sequence and checksum of its ids (``pack`` with ``with_ids`` gives these as well). A null or empty text is one id, its end; rows with one id are packed apart."""
-    return packing.pack(docs.select(COLUMNS), vocabulary("word_bpe_49k.json"), 4096, 1)
+    """Sequences of at most 4096 ids: each piece's ids, their checksum and its place in its sequence. A null or empty text is one id, its end; rows with one id are packed apart."""
+    return packing.pack(docs.select(COLUMNS), vocabulary("word_bpe_49k.json"), 4096, 1, with_ids=True)
 
 
 STAGES: list[tuple[str, Callable[[SparkSession, DataFrame, str], DataFrame]]] = [
