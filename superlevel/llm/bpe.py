@@ -244,7 +244,7 @@ def without_collector() -> Iterator[None]:
         gc.enable()
 
 
-def pieces(batches: Iterator[pa.RecordBatch], most: int = 8_000_000) -> Iterator[pa.RecordBatch]:
+def pieces(batches: Iterator[pa.RecordBatch], most: int = 2_000_000) -> Iterator[pa.RecordBatch]:
     """Batches of at most about ``most`` bytes of text."""
     for batch in batches:
         for s, e in slices(batch, "text", most):
