@@ -83,6 +83,10 @@ def band_keys(places: int, chunks: int, errors: int):
     return F.array(*keys)
 
 
+#: Rows and items of a matrix of sets that are worked on at a time.
+ROWS, ITEMS = 256, 1024
+
+
 def near_duplicates(docs: DataFrame, shingle: int = 5, percent: int = 80, id_col: str = "doc_id", text_col: str = "text", places: int = 32, chunks: int = 8, errors: int = 1, near: int = 20, cell: int = 2000, key_col: str | None = None) -> DataFrame:
     """doc_id, n_shingles, component_id, kept of every row.
 
@@ -194,8 +198,11 @@ def across(members: DataFrame, components: DataFrame, classes: DataFrame, sets:
         shingles = table.column("shingles").combine_chunks() if isinstance(table.column("shingles"), pa.ChunkedArray) else table.column("shingles")
         size = pc.list_value_length(shingles).to_numpy(zero_copy_only=False).astype(np.int32)
         both = intersections(np.repeat(np.arange(len(cid)), size), shingles.flatten().to_numpy(), len(cid))
-        alike = 100 * both >= percent * (size[:, None] + size[None, :] - both)
-        alike &= component[:, None] != component[None, :]
+        alike = np.zeros(both.shape, bool)
+        for s in range(0, len(cid), ROWS):  # some rows at a time: no further matrix of numbers
+            t = slice(s, s + ROWS)
+            alike[t] = (100 * both[t] >= percent * (size[t, None] + size[None, :] - both[t])) & (component[t, None] != component[None, :])
+        del both
         a, b = np.nonzero(np.triu(alike, 1))
         _, which = np.unique(component, return_inverse=True)
         use = joining(which[a], which[b])
@@ -236,11 +243,12 @@ def intersections(row: np.ndarray, item: np.ndarray, n: int, often: int = 16) ->
     place = np.full(len(count), -1)
     place[many] = np.arange(len(many))
     own = place[which]
-    for s in range(0, len(many), 4096):
-        use = (own >= s) & (own < s + 4096)
-        part = np.zeros((n, min(4096, len(many) - s)), np.float32)
+    for s in range(0, len(many), ITEMS):
+        use = (own >= s) & (own < s + ITEMS)
+        part = np.zeros((n, min(ITEMS, len(many) - s)), np.float32)
         part[row[use], own[use] - s] = 1
-        out += (part @ part.T).astype(np.int32)
+        for r in range(0, n, ROWS):
+            out[r : r + ROWS] += (part[r : r + ROWS] @ part.T).astype(np.int32)
     few = (count[which] > 1) & (own < 0)
     order = np.argsort(which[few], kind="stable")
     r, w = row[few][order], which[few][order]
