@@ -162,7 +162,7 @@ def token_pieces(docs: DataFrame, vocabulary: str, size: int, end_id: int, id_co
     def run(batches):
         table = lasting(vocabulary) if lasting_words else ChunkTable(load(vocabulary))
         end = array("I", [end_id]).tobytes()
-        for part in pieces(batches):
+        for part in pieces(batches, 8_000_000 if lasting_words else 2_000_000):  # who saves memory takes small slices as well
             with without_collector():
                 rows: list[tuple] = []
                 for doc_id, found in zip(part.column("doc_id").to_pylist(), table.encode(part.column("text").to_pylist()), strict=True):
