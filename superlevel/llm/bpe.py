@@ -32,6 +32,10 @@ from superlevel.llm.frames import only, slices
 ODD_SPACES = ("\x1c", "\x1d", "\x1e", "\x1f")
 
 
+#: Positions that are looked up at a time when words are laid out.
+STEP = 250_000
+
+
 def byte_symbols() -> list[str]:
     """The printable character that stands for each byte in byte-level vocabularies."""
     plain = {*range(ord("!"), ord("~") + 1), *range(0xA1, 0xAC + 1), *range(0xAE, 0xFF + 1)}
@@ -73,7 +77,7 @@ class WordBpe:
 
     def ranks(self, a: np.ndarray, b: np.ndarray) -> np.ndarray:
         """Rank of each pair, -1 where there is none."""
-        keys = a * self.size + b
+        keys = a.astype(np.int64) * self.size + b
         at = np.minimum(np.searchsorted(self.keys, keys), len(self.keys) - 1)
         return np.where((self.keys[at] == keys) & (a >= 0) & (b >= 0), self.order[at], -1)
 
@@ -101,15 +105,15 @@ class WordBpe:
         data = np.frombuffer(b"".join(raw), np.uint8)
         ends = np.cumsum(lengths)
         n = len(data)
-        sym = np.empty(n + 1, np.int64)  # the last place stands for "no neighbour"
+        sym = np.empty(n + 1, np.int32)  # the last place stands for "no neighbour"
         sym[:n] = self.inner[data]
         sym[ends - 1] = self.last[data[ends - 1]]
         sym[n] = -1
-        following = np.arange(1, n + 2)
+        following = np.arange(1, n + 2, dtype=np.int32)
         following[ends - 1] = n
-        before = np.arange(-1, n)
+        before = np.arange(-1, n + 1, dtype=np.int32)
         before[ends - lengths] = n
-        before = np.append(before, n)
+        before[n] = n
         index: dict[int, list[np.ndarray]] = {}
         heap: list[int] = []
 
@@ -128,8 +132,9 @@ class WordBpe:
                     heapq.heappush(heap, rank)
                 index[rank].append(positions[s:e])
 
-        first = np.arange(n)
-        enlist(first, self.ranks(sym[:n], sym[following[:n]]))
+        for s in range(0, n, STEP):  # some positions at a time: ranks and orders of all of them take several times the arrays above
+            first = np.arange(s, min(s + STEP, n), dtype=np.int32)
+            enlist(first, self.ranks(sym[first], sym[following[first]]))
         left, right, merged = self.left, self.right, self.merged
         while heap:
             rank = heapq.heappop(heap)
@@ -158,7 +163,7 @@ class WordBpe:
             ranks = self.ranks(sym[fresh], np.concatenate((sym[at], sym[after])))
             enlist(fresh, ranks)
         alive = np.flatnonzero(sym[:n] >= 0)
-        counts = np.add.reduceat((sym[:n] >= 0).astype(np.int64), ends - lengths)
+        counts = np.add.reduceat(sym[:n] >= 0, ends - lengths, dtype=np.int64)
         return sym[alive], counts.tolist()
 
     def encode_chunks(self, chunks: list[str]) -> list[bytes]:

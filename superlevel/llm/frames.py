@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import ctypes
 import tempfile
 import uuid
 
@@ -105,3 +106,11 @@ def slices(batch: pa.RecordBatch | pa.Table, column: str, most: int = 4_000_000)
         stop = max(at + 1, int(np.searchsorted(ends, base + most, side="right")))
         yield at, stop
         at = stop
+
+
+def give_back() -> None:
+    """Returns freed memory of this worker to the system (where the C library can): workers wait for their next task with what they have, beside others."""
+    pa.default_memory_pool().release_unused()
+    trim = getattr(ctypes.CDLL(None), "malloc_trim", None)
+    if trim is not None:
+        trim(0)

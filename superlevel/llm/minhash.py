@@ -24,7 +24,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from superlevel.llm.components import connected_components
-from superlevel.llm.frames import discard, only, only_keyed, slices, stash, text_buffers
+from superlevel.llm.frames import discard, give_back, only, only_keyed, slices, stash, text_buffers
 from superlevel.llm.words import SECOND, WIDE, find_words, mix, windows
 
 
@@ -107,6 +107,7 @@ def near_duplicates(docs: DataFrame, shingle: int = 5, percent: int = 80, id_col
             some = np.flatnonzero(np.diff(offsets) > 0)
             sig[some] = [s.tobytes() for s in signatures(sets, offsets, places)]
             yield pa.RecordBatch.from_arrays([batch.column("doc_id"), batch.column("row_key"), pa.array(np.diff(offsets), pa.int64()), pa.array(a), pa.array(b), pa.array(sig, pa.binary())], ["doc_id", "row_key", "n", "f1", "f2", "sig"])
+        give_back()
 
     texts = only(docs, id_col, text_col, key_col) if key_col else only_keyed(docs, id_col, text_col)
     signed = stash(texts.mapInArrow(sign, "doc_id long, row_key long, n long, f1 long, f2 long, sig binary"), "signed")
@@ -148,6 +149,7 @@ def full_sets(texts: DataFrame, classes: DataFrame, wanted: DataFrame, shingle:
             a, b = names(sets, offsets)
             shingles = pa.ListArray.from_arrays(pa.array(offsets.astype(np.int32)), pa.array(sets.view(np.int64)))
             yield pa.RecordBatch.from_arrays([pa.array(a), pa.array(b), shingles], ["f1", "f2", "shingles"])
+        give_back()
 
     needed = classes.join(wanted, "cid", "left_semi").select("cid", "f1", "f2", "row_key")
     found = texts.join(needed.select("row_key"), "row_key", "left_semi").select("text").mapInArrow(run, "f1 long, f2 long, shingles array<long>")
@@ -182,6 +184,7 @@ def across(members: DataFrame, components: DataFrame, classes: DataFrame, sets:
     dealt = dealt.withColumn("cell", F.xxhash64("lead", "c.i", "c.j")).select("cell", "cid", "component")
 
     def close(table: pa.Table) -> pa.Table:
+        give_back()
         component = table.column("component").to_numpy()
         sig = np.frombuffer(b"".join(table.column("sig").to_pylist()), np.uint16).reshape(-1, places)
         n, some = len(component), np.zeros(len(component), bool)
@@ -194,6 +197,7 @@ def across(members: DataFrame, components: DataFrame, classes: DataFrame, sets:
         return table.select(["cell", "cid", "component"]).filter(pa.array(some))
 
     def compare(table: pa.Table) -> pa.Table:
+        give_back()
         cid, component = table.column("cid").to_numpy(), table.column("component").to_numpy()
         shingles = table.column("shingles").combine_chunks() if isinstance(table.column("shingles"), pa.ChunkedArray) else table.column("shingles")
         size = pc.list_value_length(shingles).to_numpy(zero_copy_only=False).astype(np.int32)

@@ -21,7 +21,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from superlevel.llm.bpe import ChunkTable, lasting, load, pieces, without_collector
-from superlevel.llm.frames import only, stash
+from superlevel.llm.frames import give_back, only, stash
 
 Bins = list[list[int]]
 
@@ -176,6 +176,10 @@ def token_pieces(docs: DataFrame, vocabulary: str, size: int, end_id: int, id_co
                 if with_ids:
                     arrays.append(pa.array([np.frombuffer(p, np.uint32).astype(np.int32) for p in columns[5]], pa.list_(pa.int32())))
                 yield pa.RecordBatch.from_arrays(arrays, ["doc_id", "piece", "start", "length", "ids_crc32", *["ids"] * with_ids])
+                del rows, columns, arrays
+        if not lasting_words:
+            del table
+        give_back()
 
     return only(docs, id_col, text_col).mapInArrow(run, "doc_id long, piece int, start long, length long, ids_crc32 long" + ", ids array<int>" * with_ids)
 

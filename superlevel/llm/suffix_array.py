@@ -24,7 +24,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from superlevel.llm.exchange import ASK, FAN, as_table, ask, asking, distinct_counts, heard
-from superlevel.llm.frames import in_blocks, keyed, n_blocks, stash, text_buffers
+from superlevel.llm.frames import give_back, in_blocks, keyed, n_blocks, stash, text_buffers
 from superlevel.llm.words import SECOND, WIDE, Words, covered, find_words, mix, powers, windows
 
 GRAM = 10
@@ -156,6 +156,7 @@ def repeats(docs: DataFrame, window: int, finish, schema: str, block_mb: float =
         return table.take(pc.sort_indices(table, [("doc_id", "ascending"), ("text", "ascending")])) if table.num_rows > 1 else table
 
     def tell(table: pa.Table) -> pa.Table:
+        give_back()
         _, grams, _, _ = anchors(find_words(*text_buffers(table.column("text"))), window)
         names, counts = np.unique(mix(grams), return_counts=True)  # minimisers are small numbers, so they are spread anew
         return as_table(asking(table.column("block")[0].as_py(), names, [names, np.minimum(counts, 2).astype(np.uint8)], few, fan), ASK)
@@ -207,6 +208,7 @@ def repeats(docs: DataFrame, window: int, finish, schema: str, block_mb: float =
         return every
 
     def mark(table: pa.Table, told: pa.Table) -> pa.Table:
+        give_back()
         table = sorted_rows(table)
         kind = told.column("kind").to_numpy()
         words, at, grams, low, high, _, _, first, which, ids, pos = surrounded(table, told.filter(pa.array(kind == 0)))
