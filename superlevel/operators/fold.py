@@ -6,9 +6,8 @@ import pandas as pd
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from superlevel.functions import kernel
 from superlevel.operators.active import Field
-from superlevel.operators.local import FOREST, TRIPLETS, Forest, Prepared, prepare, rows_of, tree_of
+from superlevel.operators.local import FOREST, TRIPLETS, Forest, Prepared, glued, prepare
 from superlevel.plans.rounds import RoundLog, keep
 
 
@@ -24,11 +23,7 @@ def merge_groups(state: DataFrame, edges: DataFrame) -> DataFrame:
     def fold(pdf: pd.DataFrame, edge: pd.DataFrame) -> pd.DataFrame:
         if not len(pdf):
             return pd.DataFrame({"g": pd.Series(dtype="int64")} | {n: pd.Series(dtype="int64" if n[0] != "f" else "float64") for n in names})
-        tree, f = tree_of(pdf)
-        home = dict(zip(pdf["u"].tolist(), pdf["block"].tolist(), strict=True))
-        tree = kernel.normalise(kernel.merge([tree], f, zip(edge["u"].tolist(), edge["w"].tolist(), strict=True)), f)
-        out = rows_of(tree, f, 0)
-        out["block"] = [home[u] for u in out["u"]]
+        out, _ = glued(pdf, edge, pdf["block"].to_numpy())
         out.insert(0, "g", int(pdf["g"].iloc[0]))
         return out
 

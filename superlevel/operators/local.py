@@ -4,11 +4,12 @@ from __future__ import annotations
 
 from dataclasses import dataclass
 
+import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from superlevel.functions import kernel
+from superlevel.functions import arrays
 from superlevel.operators.active import Field, activate, agree, candidate_edges, inner_edges
 from superlevel.plans.rounds import RoundLog, keep
 
@@ -39,25 +40,31 @@ class Forest:
             raise ValueError(f"a tree for {self.rho} can't answer at {level}")
 
 
-def rows_of(tree: kernel.Tree, f: kernel.Values, block: int, comp: dict[int, int] | None = None, own: set[int] | None = None) -> pd.DataFrame:
-    """A tree as triplet rows; ``comp`` defaults to each vertex's deepest."""
-    us = list(tree)
-    ss, vs = [tree[u][0] for u in us], [tree[u][1] for u in us]
-    if comp is None:
-        comp = {}
-        for u in sorted(us, key=lambda x: (-f[x], x)):  # what u points to is deeper and so comes first
-            comp[u] = u if tree[u][1] == u else comp[tree[u][1]]
-    out = {"block": block, "comp": [comp[u] for u in us], "u": us, "s": ss, "v": vs, "fu": [f[u] for u in us], "fs": [f[s] for s in ss], "fv": [f[v] for v in vs]}
-    if own is not None:
-        out["own"] = [u in own for u in us]
-    return pd.DataFrame(out)
+def rows_of(u: np.ndarray, fu: np.ndarray, s: np.ndarray, fs: np.ndarray, v: np.ndarray, block: int | np.ndarray) -> pd.DataFrame:
+    """A tree, ``v`` as places in ``u``, as triplet rows; comp is each vertex's deepest."""
+    return pd.DataFrame({"block": block, "comp": u[arrays.tops(v)], "u": u, "s": s, "v": u[v], "fu": fu, "fs": fs, "fv": fu[v]})
 
 
-def tree_of(rows: pd.DataFrame) -> tuple[kernel.Tree, kernel.Values]:
-    """Triplet rows as a tree and the values of all vertices they name."""
-    u, s, v = rows["u"].tolist(), rows["s"].tolist(), rows["v"].tolist()
-    f = dict(zip(s, rows["fs"].tolist(), strict=True)) | dict(zip(v, rows["fv"].tolist(), strict=True)) | dict(zip(u, rows["fu"].tolist(), strict=True))
-    return dict(zip(u, zip(s, v, strict=True), strict=True)), f
+def swept(cells: pd.DataFrame, a: np.ndarray, b: np.ndarray, block: int | np.ndarray) -> pd.DataFrame:
+    """Triplet rows of the graph on ``cells`` (vid, f) with edges between the places a and b."""
+    vid, f = cells["vid"].to_numpy(), cells["f"].to_numpy()
+    s, v = arrays.sweep(vid, f, a, b)
+    return rows_of(vid, f, vid[s], f[s], v, block)
+
+
+def swept_graph(cells: pd.DataFrame, edges: pd.DataFrame, block: int | np.ndarray) -> pd.DataFrame:
+    """Likewise with edges (u, w) by number; those with an end that isn't there are left out."""
+    vid = cells["vid"].to_numpy()
+    a, b = arrays.places(vid, edges["u"].to_numpy()), arrays.places(vid, edges["w"].to_numpy())
+    both = (a >= 0) & (b >= 0)
+    return swept(cells, a[both], b[both], block)
+
+
+def glued(rows: pd.DataFrame, edges: pd.DataFrame, block: int | np.ndarray) -> tuple[pd.DataFrame, np.ndarray]:
+    """Triplet rows of several trees glued along ``edges`` (u, w), in the order of ``rows``, and where each one's v is."""
+    u, fu = rows["u"].to_numpy(), rows["fu"].to_numpy()
+    s, fs, v = arrays.glue(u, fu, rows["s"].to_numpy(), rows["fs"].to_numpy(), rows["v"].to_numpy(), edges["u"].to_numpy(), edges["w"].to_numpy())
+    return rows_of(u, fu, s, fs, v, block), v
 
 
 def local_trees(active: DataFrame, field: Field) -> DataFrame:
@@ -67,18 +74,12 @@ def local_trees(active: DataFrame, field: Field) -> DataFrame:
         deltas = field.deltas()
 
         def grow(pdf: pd.DataFrame) -> pd.DataFrame:
-            f = dict(zip(pdf["vid"].tolist(), pdf["f"].tolist(), strict=True))
-            return rows_of(kernel.sweep(f, lambda x: [x + d for d in deltas]), f, int(pdf["block"].iloc[0]))
+            return swept(pdf, *arrays.lattice_edges(pdf["vid"].to_numpy(), deltas), int(pdf["block"].iloc[0]))
 
         return cells.groupBy("block").applyInPandas(grow, TRIPLETS)
 
     def grow_graph(pdf: pd.DataFrame, edges: pd.DataFrame) -> pd.DataFrame:
-        f = dict(zip(pdf["vid"].tolist(), pdf["f"].tolist(), strict=True))
-        near: dict[int, list[int]] = {}
-        for u, w in zip(edges["u"].tolist(), edges["w"].tolist(), strict=True):
-            near.setdefault(u, []).append(w)
-            near.setdefault(w, []).append(u)
-        return rows_of(kernel.sweep(f, lambda x: near.get(x, [])), f, int(pdf["block"].iloc[0]))
+        return swept_graph(pdf, edges, int(pdf["block"].iloc[0]))
 
     return cells.groupBy("block").cogroup(inner_edges(active, field).groupBy("block")).applyInPandas(grow_graph, TRIPLETS)
 
@@ -95,9 +96,8 @@ def sparsified(triplets: DataFrame, outer: DataFrame) -> DataFrame:
     def thin(pdf: pd.DataFrame, edge: pd.DataFrame) -> pd.DataFrame:
         if not len(pdf):
             return pdf
-        tree, f = tree_of(pdf)
-        comp = dict(zip(pdf["u"].tolist(), pdf["comp"].tolist(), strict=True))
-        return rows_of(kernel.sparsify(tree, f, set(edge["vid"].tolist())), f, int(pdf["block"].iloc[0]), comp)
+        u, v = pdf["u"].to_numpy(), pdf["v"].to_numpy()
+        return pdf[arrays.reached(arrays.places(u, v), (u == v) | np.isin(u, edge["vid"].to_numpy()))]
 
     return triplets.groupBy("block").cogroup(ends.groupBy("block")).applyInPandas(thin, TRIPLETS)
 
@@ -139,18 +139,8 @@ def assemble(p: Prepared, received: DataFrame, payload: DataFrame, own_only: boo
         if not len(pdf):
             return pd.DataFrame({c: pd.Series(dtype="int64") for c in ("block", "comp", "u", "s", "v")} | {c: pd.Series(dtype="float64") for c in ("fu", "fs", "fv")} | {"own": pd.Series(dtype="bool")})
         block = int(pdf["to"].iloc[0])
-        tree, f = tree_of(pdf)
-        mine = set(pdf["u"][pdf["block"] == block].tolist())
-        tree = kernel.normalise(kernel.merge([tree], f, sorted(zip(edge["u"].tolist(), edge["w"].tolist(), strict=True))), f)
-        if own_only:
-            needed = set(mine)
-            for x in mine:
-                while tree[x][1] != x:
-                    x = tree[x][1]
-                    if x in needed:
-                        break
-                    needed.add(x)
-            tree = {u: tree[u] for u in tree if u in needed}
-        return rows_of(tree, f, block, own=mine)
+        out, v = glued(pdf, edge, block)
+        out["own"] = (pdf["block"] == block).to_numpy()
+        return out[arrays.reached(v, out["own"].to_numpy())] if own_only else out
 
     return inbox.groupBy("to").cogroup(glue.groupBy("to")).applyInPandas(grow, FOREST)

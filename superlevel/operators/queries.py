@@ -2,12 +2,13 @@
 
 from __future__ import annotations
 
+import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from superlevel.functions import kernel
-from superlevel.operators.local import Forest, tree_of
+from superlevel.functions import arrays
+from superlevel.operators.local import Forest
 from superlevel.plans.rounds import keep
 
 
@@ -53,9 +54,10 @@ def label(forest: Forest, b: float) -> DataFrame:
         return _label_by_jumps(forest, b)
 
     def follow(pdf: pd.DataFrame) -> pd.DataFrame:
-        tree, f = tree_of(pdf)
-        own = pdf["u"][pdf["own"] & (pdf["fu"] >= b)].tolist()
-        return pd.DataFrame({"block": int(pdf["block"].iloc[0]), "vid": own, "f": [f[x] for x in own], "root": [kernel.at_level(tree, f, x, b) for x in own]})
+        u, fs = pdf["u"].to_numpy(), pdf["fs"].to_numpy()
+        own = np.flatnonzero(pdf["own"].to_numpy() & (pdf["fu"].to_numpy() >= b))
+        root = arrays.climb(own, np.full(len(own), b), np.arange(len(u)), arrays.places(u, pdf["v"].to_numpy()), fs)
+        return pd.DataFrame({"block": int(pdf["block"].iloc[0]), "vid": u[own], "f": pdf["fu"].to_numpy()[own], "root": u[root]})
 
     return forest.triplets.groupBy("block").applyInPandas(follow, "block long, vid long, f double, root long")
 

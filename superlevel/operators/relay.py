@@ -6,14 +6,14 @@ changes. ``plan`` finds the components of the graph of components first, on name
 
 from __future__ import annotations
 
+import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from superlevel.functions.kernel import components as connect
-from superlevel.functions.kernel import merge, normalise
 from superlevel.operators.active import Field
-from superlevel.operators.local import FOREST, TRIPLETS, Forest, Prepared, assemble, prepare, rows_of, sparsified, tree_of
+from superlevel.operators.local import FOREST, TRIPLETS, Forest, Prepared, assemble, glued, prepare, sparsified
 from superlevel.plans.components import label
 from superlevel.plans.rounds import RoundLog, keep
 
@@ -142,31 +142,29 @@ def relay_plan(p: Prepared, log: RoundLog, bins: int | None = None) -> DataFrame
     edges = p.outer.where("u < w").join(wholes.select(F.col("comp").alias("cu"), dealt.alias("at")), "cu").select("at", "u", "w")
 
     def glue(pdf: pd.DataFrame, edge: pd.DataFrame) -> pd.DataFrame:
-        home = dict(zip(pdf["u"].tolist(), pdf["block"].tolist(), strict=True))
-        tree, f = tree_of(pdf)
-        tree = normalise(merge([tree], f, sorted(zip(edge["u"].tolist(), edge["w"].tolist(), strict=True))), f)
-        seen = {(home[u], u) for u in tree}
-        foreign = []
-        for u, block in home.items():
-            x = tree[u][1]
-            while (block, x) not in seen:
-                seen.add((block, x))
-                foreign.append((block, x))
-                x = tree[x][1]
-        out = rows_of(tree, f, 0)
-        at = {u: i for i, u in enumerate(out["u"].tolist())}
-        out["block"], out["own"] = [home[u] for u in out["u"].tolist()], True
-        if not foreign:
-            return out
-        extra = out.iloc[[at[x] for _, x in foreign]].copy()
-        extra["block"], extra["own"] = [b for b, _ in foreign], False
-        return pd.concat([out, extra])
-
-    glued = keep(pieces.groupBy("bin").cogroup(edges.groupBy("at")).applyInPandas(glue, FOREST), "glued")
+        home = pdf["block"].to_numpy()
+        out, v = glued(pdf, edge, home)
+        out["own"] = True
+        names, code = np.unique(home, return_inverse=True)
+        n = len(v)
+        front, found = np.arange(n), [np.empty(0, np.int64)]  # found: what own vertices of a block point to elsewhere, as block * n + place
+        holder, seen = code, np.empty(0, np.int64)
+        while len(front):
+            ask = np.unique(holder * n + v[front])
+            ask = ask[(code[ask % n] != ask // n) & ~np.isin(ask, seen)]
+            found.append(ask)
+            seen = np.concatenate((seen, ask))
+            holder, front = ask // n, ask % n
+        extra = np.concatenate(found)
+        foreign = out.iloc[extra % n].copy() if n else out
+        foreign["block"], foreign["own"] = names[extra // n] if n else [], False
+        return pd.concat([out, foreign]) if len(extra) else out
+
+    whole_trees = keep(pieces.groupBy("bin").cogroup(edges.groupBy("at")).applyInPandas(glue, FOREST), "glued")
     alone = p.triplets.join(wholes, "comp", "left_anti").select(*names, F.lit(True).alias("own"))
-    moved = glued.agg(F.count(F.lit(1)), F.countDistinct("block"), F.coalesce(F.sum(F.when(F.col("own"), 0).otherwise(1)), F.lit(0))).first()
+    moved = whole_trees.agg(F.count(F.lit(1)), F.countDistinct("block"), F.coalesce(F.sum(F.when(F.col("own"), 0).otherwise(1)), F.lit(0))).first()
     log.add(active_blocks=moved[1], tree_msgs=wholes.count(), payload_rows=moved[0], changed=0)
-    return alone.unionByName(glued)
+    return alone.unionByName(whole_trees)
 
 
 def component_relay(field: Field, rho: float, mode: str = "plan", sparsify: bool = True, naive: bool = False, prepared: Prepared | None = None) -> Forest:

@@ -6,9 +6,8 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from superlevel.functions import kernel
 from superlevel.operators.active import Field, activate, all_edges
-from superlevel.operators.local import FOREST, Forest, rows_of
+from superlevel.operators.local import FOREST, Forest, swept_graph
 from superlevel.plans.components import label
 from superlevel.plans.rounds import RoundLog, keep
 
@@ -21,15 +20,7 @@ def serial_sweep(field: Field, rho: float | None, most_rows: int = 5_000_000) ->
     edges = all_edges(active, field).withColumn("g", F.lit(0))
 
     def grow(pdf: pd.DataFrame, edge: pd.DataFrame) -> pd.DataFrame:
-        f = dict(zip(pdf["vid"].tolist(), pdf["f"].tolist(), strict=True))
-        home = dict(zip(pdf["vid"].tolist(), pdf["block"].tolist(), strict=True))
-        near: dict[int, list[int]] = {}
-        for u, w in zip(edge["u"].tolist(), edge["w"].tolist(), strict=True):
-            near.setdefault(u, []).append(w)
-            near.setdefault(w, []).append(u)
-        out = rows_of(kernel.sweep(f, lambda x: near.get(x, [])), f, 0, own=set(f))
-        out["block"] = [home[u] for u in out["u"]]
-        return out
+        return swept_graph(pdf, edge, pdf["block"].to_numpy()).assign(own=True)
 
     cells = active.select(F.lit(0).alias("g"), "block", "vid", F.col("f").cast("double").alias("f"))
     log = RoundLog("serial_sweep")

@@ -2,9 +2,10 @@
 
 import random
 
+import numpy as np
 import pytest
 
-from superlevel.functions import kernel
+from superlevel.functions import arrays, kernel
 
 
 def line(values):
@@ -89,3 +90,38 @@ def test_disconnected_parts_are_a_disjoint_union():
     parts = [kernel.sweep({0: 3.0, 1: 2.0}, near), kernel.sweep({10: 5.0, 11: 4.0}, near)]
     assert kernel.merge(parts, f, []) == kernel.sweep(f, near)
     assert kernel.deepest(kernel.sweep(f, near), 11) == 10
+
+
+@pytest.mark.parametrize("seed", range(40))
+def test_array_kernel_gives_the_same_trees(seed):
+    rng = random.Random(seed)
+    f, near = random_field(rng, 9, 7, rng.choice([2, 5, 1000]))
+    for x in rng.sample(sorted(f), 12):
+        del f[x]
+    vid = np.array(rng.sample(sorted(f), len(f)))
+    values = np.array([f[x] for x in vid.tolist()])
+    a, b = arrays.lattice_edges(vid, [1, -1, 100, -100])
+    s, v = arrays.sweep(vid, values, a, b)
+    assert dict(zip(vid.tolist(), zip(vid[s].tolist(), vid[v].tolist(), strict=True), strict=True)) == whole(f, near)
+
+    parts = [kernel.sweep({x: y for x, y in f.items() if (x < 400) == left}, near) for left in (True, False)]
+    edges = [(x, x + 100) for x in f if x < 400 <= x + 100 and x + 100 in f]
+    ends = {x for e in edges for x in e}
+    thin = [kernel.sparsify(t, f, ends) for t in parts]
+    u, s, v = (np.array(c) for c in zip(*[(u, s, v) for t in thin for u, (s, v) in t.items()], strict=True))
+    value = lambda c: np.array([f[x] for x in c.tolist()])
+    p, q = (np.array(c) for c in zip(*edges, (10**6, int(u[0])), strict=True))  # an edge to what isn't there
+    s2, fs, v2 = arrays.glue(u, value(u), s, value(s), v, p, q)
+    assert dict(zip(u.tolist(), zip(s2.tolist(), u[v2].tolist(), strict=True), strict=True)) == kernel.normalise(kernel.merge(thin, f, edges), f)
+    assert fs.tolist() == value(s2).tolist()
+
+    own = parts[0]
+    names = np.array(sorted(own))
+    kept = arrays.reached(arrays.places(names, np.array([own[x][1] for x in names.tolist()])), np.array([x in ends or own[x][1] == x for x in names.tolist()]))
+    assert set(names[kept].tolist()) == set(kernel.sparsify(own, f, ends))
+
+
+def test_array_kernel_on_nothing():
+    none = np.empty(0, np.int64)
+    assert len(arrays.lattice_edges(none, [1])[0]) == 0 and len(arrays.places(none, none)) == 0
+    assert [len(x) for x in arrays.sweep(none, np.empty(0), none, none)] == [0, 0]
