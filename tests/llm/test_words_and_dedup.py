@@ -1,8 +1,10 @@
 """Substring, suffix-array, exact and near deduplication against brute force, on small tables with every odd case."""
 
 import hashlib
+import os
 import random
 import re
+import time
 from collections import Counter, defaultdict
 
 import numpy as np
@@ -210,6 +212,31 @@ def test_repeated_rows_spread_over_blocks(spark):
     assert sorted(tuple(r) for r in got) == [(0, 1), (40, 99_999)]
 
 
+def shuffle_files(spark):
+    """Sizes of the shuffle files that this process (driver and executor in one) holds."""
+    folders = spark._jvm.org.apache.spark.SparkEnv.get().blockManager().diskBlockManager().localDirsString()
+    found = (os.path.join(at, f) for top in folders for at, _, files in os.walk(top) for f in files if f.startswith("shuffle_") and f.endswith(".data"))
+    return {f: os.path.getsize(f) for f in found}
+
+
+def test_substring_dedup_leaves_no_shuffles_of_its_steps(spark):
+    """Blocks, questions, suffixes and trees are written to the shared folder, so what was shuffled for them goes at once and not with the next garbage collection."""
+    setting = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
+    rng = random.Random(7)
+    rows = [(k, " ".join(f"w{rng.randrange(50_000)}" for _ in range(500))) for k in range(400)]
+    docs = table(spark, rows + [(k + 1000, t) for k, t in rows[:40]])
+    before, was = set(shuffle_files(spark)), spark.conf.get(setting, None)
+    out = suffix_tree.remove_repeats(docs, 35, with_text=False, block_mb=0.3, group_mb=0.05)
+    for _ in range(20):  # executors delete in the background
+        left = sum(n for f, n in shuffle_files(spark).items() if f not in before)
+        if left < 20_000:
+            break
+        time.sleep(0.5)
+    assert left < 20_000  # counts and sums; the text has a megabyte
+    assert spark.conf.get(setting, None) == was
+    assert out.agg(F.sum("n_removed")).first()[0] == 2 * 40 * 500
+
+
 def test_near_duplicates_odd_rows(spark):
     """Null ids, repeated rows, one id with different texts, a very long text, columns with clashing names."""
     long = " ".join(f"w{i % 5003}x{i}" for i in range(60_000))
