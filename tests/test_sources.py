@@ -81,3 +81,42 @@ def test_shingles_of_large_groups(spark, tmp_path):
     assert sorted((r["n"], r["total"]) for r in got) == want
     edges = fields.shingles(spark.read.parquet(str(tmp_path / "documents.parquet")), 5, 10).collect()
     assert all(len(sets[e["u"]] & sets[e["w"]]) >= 10 for e in edges)
+
+
+def test_shingles_write_less_than_the_texts(spark):
+    """What goes to the shared folder is smaller than the texts, though hashes of all their shingles aren't."""
+    import random
+    from pathlib import Path
+
+    rng = random.Random(6)
+    texts = [(k, " ".join("w%d" % rng.randrange(10**6) for _ in range(1500))) for k in range(200)]
+    df = spark.createDataFrame(texts, "doc_id long, text string").coalesce(1)
+    folder = Path(spark.conf.get("spark.checkpoint.dir").removeprefix("file://"))
+    before = set(folder.rglob("*.parquet"))
+    assert fields.shingles(df, 5, 10).count() == 0
+    assert sum(p.stat().st_size for p in set(folder.rglob("*.parquet")) - before) < sum(len(t) for _, t in texts)
+
+
+def test_hashes_of_words():
+    """Words are split as by the regular expression, and equal ones, sequences and runs have equal hashes."""
+    import re
+
+    import pyarrow as pa
+
+    from superlevel.functions import words
+
+    texts = ["", " ", "a", " a", "a ", "a  b\tc", "é ü é", "c b a", "a b c", "x" * 50 + " \n y", "a b c", "b a b a b a b a"]
+    split = [re.split(r"[ \t\n\x0b\f\r]+", t) for t in texts]
+    for most in (1, 9, 10**6):
+        w, names = [], []
+        for at, data, offsets in words.text_slices(pa.array(texts), most):
+            h, counts = words.word_hashes(data, offsets)
+            assert list(counts) == [len(s) for s in split[at : at + len(counts)]]
+            names += words.text_names(h, counts).tolist()
+            w += h.tolist()
+        flat = [x for s in split for x in s]
+        assert len(set(w)) == len(set(flat)) == len(set(zip(w, flat, strict=True)))
+        assert len(set(names)) == len(set(map(tuple, split))) and names[8] == names[10]
+    g, text = words.grams(h, counts, 2)
+    assert [int((text == k).sum()) for k in range(len(texts))] == [max(0, len(s) - 1) for s in split]
+    assert (words.gram_rows(g, text, 2)[1] == 11).sum() == 6 and (words.gram_rows(g, text, 3)[1] == 11).sum() == 0
