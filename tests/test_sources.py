@@ -120,3 +120,18 @@ def test_hashes_of_words():
     g, text = words.grams(h, counts, 2)
     assert [int((text == k).sum()) for k in range(len(texts))] == [max(0, len(s) - 1) for s in split]
     assert (words.gram_rows(g, text, 2)[1] == 11).sum() == 6 and (words.gram_rows(g, text, 3)[1] == 11).sum() == 0
+
+
+def test_close_pairs_in_tiles():
+    """All pairs are found without the products of all of them at once (288 MB here)."""
+    import tracemalloc
+
+    import numpy as np
+
+    x = np.random.default_rng(7).normal(size=(6000, 8))
+    x /= np.linalg.norm(x, axis=1)[:, None]
+    tracemalloc.start()
+    found = sum(len(p) for p, _ in fields.close_pairs(x, x, 0.9))
+    peak = tracemalloc.get_traced_memory()[1]
+    tracemalloc.stop()
+    assert peak < 64e6 and found == sum(int((x @ row >= 0.9).sum()) for row in x)
